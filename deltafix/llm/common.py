@@ -2,12 +2,7 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-import zipfile
 from collections.abc import Iterator
-from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -16,6 +11,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from deltafix.session import discard, fresh_path, ship, written  # noqa: F401
+
 #: Bytes of text that a Python worker turns into Python strings at once.
 CHUNK_BYTES = 4 << 20
 
@@ -24,49 +21,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: `spark.checkpoint.dir`.
-
-    Only where that is unset (tests, one machine) a temporary folder is made.
-    """
-    sc = spark.sparkContext
-    known = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    if not known:
-        held = sc._jsc.sc().getCheckpointDir()
-        if held.isEmpty():
-            sc.setCheckpointDir(tempfile.mkdtemp(prefix="deltafix-"))
-            held = sc._jsc.sc().getCheckpointDir()
-        known = held.get()
-    return known.rstrip("/")
-
-
-def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/deltafix-{name}-{uuid.uuid4().hex}"
-
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """`df`, written as a table in the shared folder and read again: later jobs
-    depend on the files, not on executors that may be lost."""
-    spark = df.sparkSession
-    path = fresh_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def ship(spark: SparkSession) -> None:
-    """Give the executors this package, once for a Spark application."""
-    sc = spark.sparkContext
-    if getattr(sc, "_deltafix_shipped", False):
-        return
-    root = Path(__file__).resolve().parents[1]
-    out = Path(tempfile.mkdtemp(prefix="deltafix-")) / "deltafix_package.zip"
-    with zipfile.ZipFile(out, "w") as z:
-        for p in sorted(root.rglob("*.py")):
-            z.write(p, os.path.join(root.name, p.relative_to(root)))
-    sc.addPyFile(str(out))
-    sc._deltafix_shipped = True
-
-
 def fold(column: str, folds: int):
     """crc32 of a column's text, modulo `folds`; null counts as the text ''."""
     return F.pmod(F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")), F.lit(folds))
