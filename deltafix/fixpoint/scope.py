@@ -55,7 +55,9 @@ def ordered(spec: Spec, graph: PropertyGraph, state: DataFrame, change: DataFram
 
     A pass recomputes the queued ones from inputs settled before them in the old
     run; inputs raised so far count as initial. Whoever is better than that is
-    raised, and those that it may have held up are queued. Raised rows keep their
+    raised, and those that it may have held up at their present value (a raised
+    one's is the repaired value, which may rest on an input raised only later)
+    are queued. Raised rows keep their
     stamp: only the step writes stamps.
     """
     from .engine import counted
@@ -79,7 +81,7 @@ def ordered(spec: Spec, graph: PropertyGraph, state: DataFrame, change: DataFram
             break
         metrics.raised += n
         raised = newly if raised is None else written(raised.join(newly.select(*spec.keys), spec.keys, "left_anti").unionByName(newly), "raised-all")
-        queued, n = counted(spec.supported(graph, state, newly), "queued")
+        queued, n = counted(spec.supported(graph, state, newly, raised), "queued")
     if raised is None:
         repaired = state
     else:
@@ -118,7 +120,7 @@ def ordered_serial(spec: Spec, graph: PropertyGraph, state: DataFrame, change: D
         hit = F.lit(True)
         for k, v in zip(spec.keys, key, strict=True):
             hit = hit & (F.col(k) == v)
-        woken = {tuple(r) for r in spec.supported(graph, state, one).collect()}
+        woken = {tuple(r) for r in spec.supported(graph, state, one, now.select(*spec.keys, F.col("x").alias("g")).limit(0)).collect()}
         queue |= {k for k in woken if k not in done}
         now = written(now.withColumn("x", F.when(hit, F.lit(value).cast("long")).otherwise(F.col("x"))).where("x IS NOT NULL"), "serial")
     kind = ", ".join(f"{k} {dict(state.dtypes)[k]}" for k in spec.keys)

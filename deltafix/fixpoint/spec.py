@@ -63,8 +63,9 @@ class Spec:
         g is nothing have null there."""
         raise NotImplementedError
 
-    def supported(self, graph: PropertyGraph, state: DataFrame, newly: DataFrame) -> DataFrame:
-        """keys of readers that a newly raised row may have held up."""
+    def supported(self, graph: PropertyGraph, state: DataFrame, newly: DataFrame, raised: DataFrame) -> DataFrame:
+        """keys of readers that a newly raised row may have held up at the value
+        that they have now: that of the old run, or of the repair if raised."""
         raise NotImplementedError
 
     def better(self, new: Column, old: Column) -> Column:
@@ -155,11 +156,11 @@ class LeastOf(Spec):
         own = queued.select(*self.keys).join(self._own(graph).withColumnRenamed("own", "g"), self.keys, "left")
         return got.unionByName(own).groupBy(*self.keys).agg(F.min("g").alias("g"))
 
-    def supported(self, graph: PropertyGraph, state: DataFrame, newly: DataFrame) -> DataFrame:
+    def supported(self, graph: PropertyGraph, state: DataFrame, newly: DataFrame, raised: DataFrame) -> DataFrame:
         old = state.select(*self._with, F.col("v").alias("src"), F.col("x").alias("y"), F.col(self._order).alias("y_at"))
         gone = newly.select(*self._with, F.col("v").alias("src")).join(old, [*self._with, "src"])
         out = gone.join(self.arcs(graph), "src").withColumnRenamed("dst", "v")
-        theirs = state.select(*self.keys, F.col("x").alias("z"), F.col(self._order).alias("z_at"))
+        theirs = state.select(*self.keys, F.col("x"), F.col(self._order).alias("z_at")).join(raised.select(*self.keys, "g", F.lit(True).alias("up")), self.keys, "left").withColumn("z", F.when(F.col("up"), F.col("g")).otherwise(F.col("x")))
         held = (F.col("y_at") <= F.col("z_at")) & (self._value(F.col("y"), F.col("w")) <= F.col("z"))
         return out.join(theirs, self.keys).where(held).select(*self.keys).distinct()
 

@@ -56,6 +56,17 @@ DEFINITIONS: dict[str, Definition] = {
         f"SELECT p_partkey AS id, {_PART_LABEL} AS label FROM part",
         False,
     ),
+    # the same pairs as arcs both ways, for patterns with cycles
+    "month_arcs": Definition(
+        ("lineitem", "orders", "part"),
+        """SELECT a.l_partkey AS src, b.l_partkey AS dst, CAST(1 AS BIGINT) AS w, CAST(NULL AS VARCHAR(10)) AS label
+           FROM orders o JOIN lineitem a ON o.o_orderkey = a.l_orderkey
+                JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey <> b.l_partkey
+           WHERE o.o_orderdate >= TIMESTAMP '1998-03-01 00:00:00' AND o.o_orderdate < TIMESTAMP '1998-04-01 00:00:00'
+           GROUP BY a.l_partkey, b.l_partkey""",
+        f"SELECT p_partkey AS id, {_PART_LABEL} AS label FROM part",
+        True,
+    ),
     # customer -> part -> supplier -> nation -> region
     "purchase_flow": Definition(
         ("lineitem", "orders", "customer", "part", "supplier", "nation", "region"),

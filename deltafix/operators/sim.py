@@ -95,7 +95,7 @@ class SimSpec(Spec):
         full = false.join(F.broadcast(total), "u", "left").join(got, ["v", "u"], "left")
         return full.where(F.coalesce("got", F.lit(0)) >= F.coalesce("need", F.lit(0))).select("v", "u", F.lit(1).cast("long").alias("g"))
 
-    def supported(self, graph: PropertyGraph, state: DataFrame, newly: DataFrame) -> DataFrame:
+    def supported(self, graph: PropertyGraph, state: DataFrame, newly: DataFrame, raised: DataFrame) -> DataFrame:
         times = newly.select("v", "u").join(state.select("v", "u", "ts"), ["v", "u"]).withColumnRenamed("ts", "y_at")
         need = self.pattern.arcs_table(graph.edges.sparkSession)
         back = times.select(F.col("v").alias("dst"), F.col("u").alias("u2"), "y_at").join(need, "u2").join(graph.edges.select("src", "dst"), "dst").select(F.col("src").alias("v"), "u", "y_at")
