@@ -36,7 +36,7 @@ def features(df: DataFrame) -> dict[str, int]:
 
 
 def pushed_filters(df: DataFrame) -> list[str]:
-    return re.findall(r"PushedFilters: \[([^\]]*)\]", physical(df))
+    return re.findall(r"PushedFilters: \[([^\]\n]*)", physical(df))
 
 
 def broadcast_if_small(df: DataFrame, rows: int = 200_000) -> DataFrame:
