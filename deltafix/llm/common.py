@@ -17,6 +17,18 @@ from deltafix.session import discard, fresh_path, ship, written  # noqa: F401
 CHUNK_BYTES = 4 << 20
 
 
+_owner: list = []
+
+
+def own_memory(name: str, forget) -> None:
+    """Let one operator's cache live in a worker process at a time: the one before
+    is forgotten when a task of another operator begins."""
+    if not _owner or _owner[0] != name:
+        if _owner:
+            _owner[1]()
+        _owner[:] = [name, forget]
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -49,6 +49,7 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """(hash of each word, number of words of each text)."""
     from xxhash import xxh64_digest
 
+    common.own_memory("decontaminate", _memo.clear)
     out, counts = [], []
     get = _memo.get
     for t in texts:
@@ -61,7 +62,7 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         whole = b"".join(got)
         out.append(whole)
         counts.append(len(whole) // 8)
-    if len(_memo) > 500_000:
+    if len(_memo) > 400_000:
         _memo.clear()
     return np.frombuffer(b"".join(out), "<u8"), np.array(counts, np.int64)
 

@@ -53,6 +53,7 @@ def gram_hashes(texts: list[str], sizes: tuple[int, ...] = (3, 4)) -> tuple[np.n
     Texts are lower-cased; runs of other characters are one blank; an n-gram has
     blanks only at its ends.
     """
+    common.own_memory("langid", lambda: None)
     low = [t.lower() for t in texts]
     lengths = np.array([len(t) for t in low], np.int64) + 1
     codes = np.frombuffer((" ".join(low) + " ").encode("utf-32-le", "surrogatepass"), np.uint32)

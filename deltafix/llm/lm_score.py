@@ -43,6 +43,7 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """(signed 64-bit hash of each word, number of words of each text)."""
     from xxhash import xxh64_digest
 
+    common.own_memory("lm_score", _memo.clear)
     out, counts = [], []
     get = _memo.get
     for t in texts:
@@ -55,7 +56,7 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
                     got[i] = _memo[w] = xxh64_digest(w.strip(_EDGES).encode("utf-8", "surrogatepass"))[::-1]
         out.append(b"".join(got))
         counts.append(len(words))
-    if len(_memo) > 500_000:
+    if len(_memo) > 400_000:
         _memo.clear()
     return np.frombuffer(b"".join(out), "<i8"), np.array(counts, np.int64)
 

@@ -139,6 +139,7 @@ def fingerprints(docs: DataFrame, words: int = 4) -> DataFrame:
     out = pa.schema([("doc_id", pa.int64()), ("fp", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        common.own_memory("simhash", lambda: None)
         for batch in batches:
             for part in common.slices(batch, "text"):
                 fps = np.array([fingerprint(shingle_hashes(t, words)) for t in common.texts_of(part, "text")], np.uint64)

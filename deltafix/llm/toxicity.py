@@ -95,6 +95,7 @@ class Model:
 
     def scores(self, tokens: list[str]) -> list[float]:
         memo = self.memo
+        common.own_memory("toxicity", memo.clear)
         out = list(map(memo.get, tokens))
         if None in out:
             for i, x in enumerate(out):
