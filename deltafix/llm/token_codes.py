@@ -170,7 +170,7 @@ def segments(spark: SparkSession, path: str) -> DataFrame:
     df = spark.read.schema(SEGMENT_SCHEMA).parquet(path)
     before = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
     base = df.groupBy("shard").agg(F.sum("n_tokens").alias("shard_tokens")).select("shard", F.coalesce(F.sum("shard_tokens").over(before), F.lit(0)).alias("shard_start"))
-    return df.join(base, "shard").withColumn("start", F.col("shard_start") + F.col("start_in_shard"))
+    return df.join(F.broadcast(base), "shard").withColumn("start", F.col("shard_start") + F.col("start_in_shard"))
 
 
 def documents(spark: SparkSession, path: str) -> DataFrame:
