@@ -166,7 +166,7 @@ def captures_of(pages: DataFrame) -> DataFrame:
 def digest(resolved: DataFrame) -> DataFrame:
     """Resolved revisits with their headers as sorted text."""
     text = F.array_join(F.transform(F.array_sort(F.map_keys("headers")), lambda k: F.concat(k, F.lit("="), F.element_at("headers", k))), ";")
-    return resolved.select("record_id", "canonical_url", F.unix_seconds("ts").alias("at"), "outcome", "refers_to", "status", text.alias("headers"))
+    return resolved.select("record_id", "canonical_url", F.unix_seconds("ts").alias("seconds"), "outcome", "refers_to", "status", text.alias("headers"))
 
 
 ORACLE = r"""
@@ -192,7 +192,7 @@ revisits AS (
 ranked AS (
   SELECT v.*, r.rid, r.tag, r.size, row_number() OVER (PARTITION BY v.record_id ORDER BY r.t DESC, r.rid DESC) AS n
   FROM revisits v LEFT JOIN responses r ON v.canonical_url = r.canonical_url AND r.t < v.t)
-SELECT record_id, canonical_url, CAST(t AS BIGINT) AS at,
+SELECT record_id, canonical_url, CAST(t AS BIGINT) AS seconds,
        CASE WHEN rid IS NULL THEN 'no_earlier' WHEN replace(asked, 'W/', '') = tag THEN 'resolved' ELSE 'mismatch' END AS outcome,
        CASE WHEN replace(asked, 'W/', '') = tag THEN rid END AS refers_to,
        CASE WHEN replace(asked, 'W/', '') = tag THEN 200 ELSE 304 END AS status,

@@ -68,7 +68,7 @@ def test_packing(docs, empty):
 
 
 def test_languages(docs, empty):
-    filters = langid.fit(docs)
+    filters = langid.fit(docs, least_docs=1)
     got = {(r.doc_id, r.lang_pred) for r in langid.annotate(docs, filters).collect()}
     assert {(2, "und"), (3, "und"), (4, "und"), (7, "fr"), (1, "en")} <= got
     assert langid.annotate(docs, filters).columns.count("score") == 1
@@ -236,8 +236,8 @@ def test_secrets(spark, docs, empty):
 def test_revisits_equal_sql(spark, sf_dir):
     con = duckdb.connect()
     con.execute(f"CREATE VIEW pages AS SELECT * FROM '{sf_dir}/pages.parquet'")
-    want = con.execute(f"SELECT record_id, canonical_url, at, outcome, refers_to, status, headers FROM ({warc.ORACLE}) x").fetchall()
-    got = [tuple(r) for r in queries.op2_warc_revisits(spark, sf_dir).select("record_id", "canonical_url", "at", "outcome", "refers_to", "status", "headers").collect()]
+    want = con.execute(f"SELECT record_id, canonical_url, seconds, outcome, refers_to, status, headers FROM ({warc.ORACLE}) x").fetchall()
+    got = [tuple(r) for r in queries.op2_warc_revisits(spark, sf_dir).select("record_id", "canonical_url", "seconds", "outcome", "refers_to", "status", "headers").collect()]
     assert sorted(map(repr, got)) == sorted(map(repr, want))
 
 
