@@ -151,7 +151,7 @@ def fit(docs: DataFrame, fit_rows: int = 20_000, share: float = 0.5, least_docs:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in common.slices(batch, "text"):
+            for part in common.slices(batch, "text", 1 << 20):
                 grams, owner, _ = gram_hashes(common.texts_of(part, "text"), sizes)
                 order = np.lexsort((grams, owner))
                 grams, owner = grams[order], owner[order]
@@ -184,7 +184,7 @@ def annotate(docs: DataFrame, filters: Filters) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in common.slices(batch, "text"):
+            for part in common.slices(batch, "text", 1 << 20):
                 names, score = held.value.predict(common.texts_of(part, "text"))
                 yield common.with_arrays(part, schema, {"lang_pred": pa.array(names, pa.string()), "score": pa.array(score, pa.float64())})
 

@@ -2,18 +2,19 @@
 
 Three patterns give the base spans. Beyond them, every run of 16 or more of the
 characters that keys are made of is scored by two first-order Markov models over
-character classes-and-cases: one of random strings, one of ordinary identifiers.
+characters: one of random strings, one of ordinary identifiers.
 The score is the mean log-likelihood ratio of its transitions; a run counts if
-it reaches `margin`, mixes letters with digits (or is long), and overlaps no
+it reaches `margin`, mixes letters with digits, and overlaps no
 base span. The models are trained from labelled samples in the table itself: the
-values of base matches are random strings, the words of other texts ordinary
-ones; transition counts have one pseudo-count each.
+values of base matches are random strings, with one drawn from the base64
+alphabet for each sampled row, as a table may hold keys of few kinds; words are
+ordinary ones. A transition is smoothed by the frequency of its second character.
 
 Places are code points, ends exclusive. A run of the pattern that fails its
 length is dropped after matching, so nothing is found inside it.
 
 Defined results: null texts count as empty and have no span; a table without
-base matches or words has models of pseudo-counts only, which find nothing;
+base matches or words has models of equal rates only, which find nothing;
 rows are independent, so repeated rows repeat; other columns pass through
 `masked` and are ignored by `scan`.
 """
@@ -62,20 +63,18 @@ def base_spans(text: Column) -> Column:
     return F.array_sort(F.concat(_spans(text, ASSIGN, 0, values, 6), _spans(text, ACCESS, 1), _spans(text, HEX, 2)))
 
 
-def _code(run: Column, i: Column) -> Column:
-    """Place of the i-th character (from 1) in the alphabet."""
-    at = F.locate  # locate() takes a plain substring only, instr() a column
-    del at
-    return F.when(F.instr(F.lit(ALPHABET), F.substring(run, i, F.lit(1))) > 0, F.instr(F.lit(ALPHABET), F.substring(run, i, F.lit(1))) - 1).otherwise(SIZE - 1)
-
-
 def _transitions(run: Column) -> Column:
     """array<int>: one number for each neighbouring pair of characters."""
     codes = F.transform(F.split(run, ""), lambda c: F.when(F.instr(F.lit(ALPHABET), c) > 0, F.instr(F.lit(ALPHABET), c) - 1).otherwise(SIZE - 1))
     return F.zip_with(F.slice(codes, F.lit(1), F.size(codes) - 1), F.slice(codes, F.lit(2), F.size(codes) - 1), lambda a, b: a * SIZE + b)
 
 
-def train(docs: DataFrame, fit_rows: int = 20_000) -> list[float]:
+def _drawn(text: Column) -> Column:
+    """A random string of the base64 alphabet for each sampled row, from its digest."""
+    return F.rtrim(F.base64(F.unhex(F.sha2(text, 256))), F.lit("="))
+
+
+def train(docs: DataFrame, fit_rows: int = 20_000, lean: float = 8.0) -> list[float]:
     """Log-likelihood ratios of all transitions, random over ordinary.
 
     fit_rows bounds the sample of rows (picked by the hash of the text) that the
@@ -83,19 +82,20 @@ def train(docs: DataFrame, fit_rows: int = 20_000) -> list[float]:
     """
     text = docs.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     some = common.sampled(text, "text", text.count(), fit_rows)
-    random = F.concat(F.filter(F.regexp_extract_all("text", F.lit(ASSIGN), F.lit(2)), lambda v: (F.char_length(v) >= 16) & F.regexp_like(v, F.lit("[0-9]"))), F.regexp_extract_all("text", F.lit(ACCESS), F.lit(0)), F.regexp_extract_all("text", F.lit(HEX), F.lit(0)))
+    random = F.concat(F.filter(F.regexp_extract_all("text", F.lit(ASSIGN), F.lit(2)), lambda v: (F.char_length(v) >= 16) & F.regexp_like(v, F.lit("[0-9]"))), F.regexp_extract_all("text", F.lit(ACCESS), F.lit(0)), F.regexp_extract_all("text", F.lit(HEX), F.lit(0)), F.array(_drawn(F.col("text"))))
     plain = F.regexp_extract_all("text", F.lit(r"(?<![A-Za-z0-9+/_=.-])[A-Za-z][A-Za-z_-]{5,}(?![A-Za-z0-9+/_=])"), F.lit(0))
     samples = some.select(F.explode(F.concat(F.transform(random, lambda v: F.struct(v.alias("run"), F.lit(1).alias("label"))), F.transform(plain, lambda v: F.struct(v.alias("run"), F.lit(0).alias("label"))))).alias("x")).select("x.run", "x.label")
     distinct = samples.groupBy("run", "label").count()
     pairs = distinct.select("label", F.explode(_transitions(F.col("run"))).alias("pair")).groupBy("pair").agg(F.sum("label").alias("random"), F.sum(1 - F.col("label")).alias("plain"))
     counts = {r.pair: (r.random, r.plain) for r in pairs.collect()}
-    out = []
-    for a in range(SIZE):
-        rows = [counts.get(a * SIZE + b, (0, 0)) for b in range(SIZE)]
-        # one pseudo-count: the models agree where neither has seen anything
-        r, p = sum(x for x, _ in rows) + SIZE, sum(x for _, x in rows) + SIZE
-        out += [math.log((x + 1) / r) - math.log((y + 1) / p) for x, y in rows]
-    return out
+    tables = []
+    for k in (0, 1):
+        c = [[counts.get(a * SIZE + b, (0, 0))[k] for b in range(SIZE)] for a in range(SIZE)]
+        total = sum(map(sum, c))
+        # a transition leans on how common its second character is in its kind of string
+        one = [(sum(row[b] for row in c) + 0.5) / (total + 0.5 * SIZE) for b in range(SIZE)]
+        tables.append([[(c[a][b] + lean * one[b]) / (sum(c[a]) + lean) for b in range(SIZE)] for a in range(SIZE)])
+    return [math.log(tables[0][a][b]) - math.log(tables[1][a][b]) for a in range(SIZE) for b in range(SIZE)]
 
 
 def all_spans(text: Column, weights: Column, margin: float) -> Column:
@@ -115,7 +115,7 @@ def all_spans(text: Column, weights: Column, margin: float) -> Column:
     return F.when(F.regexp_like(text, F.lit(RUN)), F.array_sort(F.concat(base, free))).otherwise(base)
 
 
-def with_spans(docs: DataFrame, weights: list[float], margin: float = 0.5, name: str = "spans") -> DataFrame:
+def with_spans(docs: DataFrame, weights: list[float], margin: float = 2.5, name: str = "spans") -> DataFrame:
     """`docs` with an array of (start, kind, end) structs."""
     table = F.array(*[F.lit(float(w)) for w in weights])
     # held as one constant array; the spans are computed once and then only read
@@ -128,7 +128,7 @@ def _listed(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", F.element_at(names, s["kind"] + 1), s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
-def scan(docs: DataFrame, weights: list[float], margin: float = 0.5) -> DataFrame:
+def scan(docs: DataFrame, weights: list[float], margin: float = 2.5) -> DataFrame:
     """(doc_id, n_assign, n_access, n_hex, base_sha256, spans, n_markov)."""
     found = with_spans(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), weights, margin).select("doc_id", "spans")
     of = lambda k: F.size(F.filter("spans", lambda s: s["kind"] == k)).cast("long")
@@ -136,7 +136,7 @@ def scan(docs: DataFrame, weights: list[float], margin: float = 0.5) -> DataFram
     return found.select("doc_id", of(0).alias("n_assign"), of(1).alias("n_access"), of(2).alias("n_hex"), F.sha2(_listed(base), 256).alias("base_sha256"), _listed(F.col("spans")).alias("spans"), of(3).alias("n_markov"))
 
 
-def masked(docs: DataFrame, weights: list[float], margin: float = 0.5, mask: str = "[SECRET]") -> DataFrame:
+def masked(docs: DataFrame, weights: list[float], margin: float = 2.5, mask: str = "[SECRET]") -> DataFrame:
     """`docs` with each span, or union of spans that meet, replaced by the mask."""
     columns = docs.columns
     held = with_spans(docs, weights, margin, "__spans")
