@@ -24,8 +24,8 @@ than doc_id and text are ignored; an empty table gives no rows.
 from __future__ import annotations
 
 import zlib
-from collections import deque
 from collections.abc import Iterator
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -43,67 +43,76 @@ def padding(n: int, capacity: int) -> int:
     return 0 if n & (n - 1) == 0 else capacity - n
 
 
-def cuts(ends: list[int], prices: list[int], capacity: int = 1024, cut_cost: int = 24, sequence_cost: int = 4) -> list[int]:
+def places_to_cut(ends: np.ndarray, capacity: int, slack: int) -> np.ndarray:
+    """The ends, and places inside sentences where a sequence from some place is
+    full and no end lies at most `slack` before that."""
+    total = int(ends[-1])
+    new, found = np.concatenate([[0], ends]), [ends]
+    while len(new):
+        full = new + capacity
+        full = full[: np.searchsorted(full, total)]
+        k = np.searchsorted(ends, full, side="right") - 1
+        new = full[(k < 0) | (ends[np.maximum(k, 0)] < full - slack)]
+        found.append(new)
+    return np.unique(np.concatenate(found))
+
+
+def cuts(ends: np.ndarray, prices: np.ndarray, capacity: int = 1024, cut_cost: int = 96, sequence_cost: int = 4, least_power: int = 64) -> list[int]:
     """Ends of the best sequences of a line of tokens.
 
     ends: ascending places where a cut has the price beside it; the last one is
-    the line's end. Between them a cut costs `cut_cost`, and is tried one
-    capacity after each reached place that has no cheap end shortly before that.
+    the line's end. `places_to_cut` adds places that cost `cut_cost`. Lengths
+    without padding are tried from `least_power` on, and below it for the rest
+    at the line's end.
     """
-    total = ends[-1]
-    powers = [1 << k for k in range(capacity.bit_length()) if 1 << k <= capacity]
-    price = dict(zip(ends, prices, strict=True))
-    best, came = {0: 0}, {}
-    window: deque[tuple[int, int]] = deque([(0, 0)])  # (best[i] + i, i), ascending in both
-    forced: deque[int] = deque([capacity] if total > capacity else [])
-    k, n = 0, len(ends)
-    while k < n:
-        j = ends[k]
-        if forced and forced[0] < j:
-            j = forced.popleft()
-        else:
-            k += 1
-            if forced and forced[0] == j:
-                forced.popleft()
-        while window and window[0][1] < j - capacity:
-            window.popleft()
-        least, at = None, 0
-        if window:
-            value, at = window[0]
-            least = value + capacity - j
-        for p in powers:
-            if (x := best.get(j - p)) is not None and (least is None or x <= least):
-                least, at = x, j - p
-        if least is None:
-            continue
-        value = least + sequence_cost + price.get(j, cut_cost)
-        best[j], came[j] = value, at
-        key = value + j
-        while window and window[-1][0] > key:
+    ends = np.asarray(ends, np.int64)
+    places = places_to_cut(ends, capacity, cut_cost)
+    price = np.full(len(places), cut_cost + sequence_cost, np.int64)
+    price[np.searchsorted(places, ends)] = np.asarray(prices) + sequence_cost
+    places = np.concatenate([[0], places])
+    exact: dict[int, list[int]] = {}
+    for k in range(capacity.bit_length()):
+        p = 1 << k
+        at = np.searchsorted(places, places - p) if p >= least_power else np.searchsorted(places, places[-1:] - p)
+        j = np.flatnonzero((places[at] == places - p) & (places >= p)) if p >= least_power else np.array([len(places) - 1])[(places[at] == places[-1:] - p)]
+        i = at[j] if p >= least_power else at[: len(j)]
+        for x, y in zip(j.tolist(), i.tolist(), strict=True):
+            exact.setdefault(x, []).append(y)
+    pos, price = places.tolist(), [0, *price.tolist()]
+    key = [0] * len(pos)  # best[i] + pos[i]
+    came = [0] * len(pos)
+    window, head = [0], 0  # keys ascend in it; its first is the least in reach
+    for j in range(1, len(pos)):
+        at = pos[j]
+        low = at - capacity
+        while pos[window[head]] < low:
+            head += 1
+        i = window[head]
+        least = key[i] + capacity - at
+        if j in exact:
+            for x in exact[j]:
+                if key[x] - pos[x] < least:
+                    i, least = x, key[x] - pos[x]
+        came[j] = i
+        key[j] = mine = least + price[j] + at
+        while len(window) > head and key[window[-1]] > mine:
             window.pop()
-        window.append((key, j))
-        if j + capacity < total and not (k < n and _near(ends, k, j + capacity, cut_cost)):
-            forced.append(j + capacity)
-    out, j = [], total
+        window.append(j)
+    out, j = [], len(pos) - 1
     while j:
-        out.append(j)
+        out.append(pos[j])
         j = came[j]
     return out[::-1]
 
 
-def _near(ends: list[int], k: int, at: int, slack: int) -> bool:
-    """Whether some end lies at most `slack` before `at`."""
-    from bisect import bisect_right
-
-    i = bisect_right(ends, at, k) - 1
-    return i >= k and ends[i] >= at - slack
-
-
 def sentence_ends(ids: np.ndarray, closing: np.ndarray) -> np.ndarray:
-    """Places right after a token that closes a sentence."""
-    return np.flatnonzero(closing[ids]) + 1
+    """Places right after a token that closes a sentence, the last of several in a row."""
+    last = closing[ids]
+    last[:-1] &= ~last[1:]
+    return np.flatnonzero(last) + 1
 
 
+@cache
 def closing_tokens(file: str) -> np.ndarray:
     """For each id of the vocabulary, whether it ends in . ! ? or a new line."""
     from tokenizers import Tokenizer
@@ -115,14 +124,18 @@ def closing_tokens(file: str) -> np.ndarray:
     return out
 
 
-def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int = 0, run_tokens: int = 1 << 20, sentence_cost: int = 2, cut_cost: int = 24, sequence_cost: int = 4) -> DataFrame:
-    """One row for each piece of a document in a sequence; see the module."""
+def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int = 0, run_tokens: int = 1 << 20, sentence_cost: int = 2, cut_cost: int = 96, sequence_cost: int = 4, cache_pieces: int = 1_500_000, chunk_bytes: int = 12 << 20) -> DataFrame:
+    """One row for each piece of a document in a sequence; see the module.
+
+    cache_pieces bounds what a worker remembers of the tokenizer's answers,
+    chunk_bytes the text that it encodes at once.
+    """
     common.ship(docs.sparkSession)
     file = wordcache.tokenizer_file(tokenizer)
     end = np.array([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        code, closing = wordcache.encoder(file), closing_tokens(file)
+        code, closing = wordcache.encoder(file, cache_pieces), closing_tokens(file)
         sequence = TaskContext.get().partitionId() << 40
         held: list[tuple[int | None, bytes]] = []
         tokens = 0
@@ -136,7 +149,7 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int = 0,
             places = np.union1d(inner, doc_ends)
             prices = np.full(len(places), sentence_cost)
             prices[np.searchsorted(places, doc_ends)] = 0
-            seq_ends = np.array(cuts(places.tolist(), prices.tolist(), capacity, cut_cost, sequence_cost))
+            seq_ends = np.array(cuts(places, prices, capacity, cut_cost, sequence_cost))
             piece_ends = np.union1d(doc_ends, seq_ends)
             starts = np.concatenate([[0], piece_ends[:-1]])
             d, s = np.searchsorted(doc_ends, piece_ends), np.searchsorted(seq_ends, piece_ends)
@@ -150,7 +163,7 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int = 0,
             return out
 
         for batch in batches:
-            for part in common.slices(batch, "text"):
+            for part in common.slices(batch, "text", chunk_bytes):
                 for name, x in zip(part.column("doc_id").to_pylist(), code.encode(common.texts_of(part, "text")), strict=True):
                     held.append((name, x + end))
                     tokens += len(x) // 4 + 1

@@ -9,17 +9,21 @@ shape encode whole texts directly.
 
 from __future__ import annotations
 
+import gc
 import json
 import re
 
 import numpy as np
 
+from . import common
+
 #: White space as Unicode's property has it (what `\s` means to the tokenizers).
-_WS = "\t\n\x0b\x0c\r \x85\xa0  -     　"
+_WS = "\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 _CUTS = re.compile(f"[{_WS}]*[^{_WS}]+|[{_WS}]+")
-_RARE_BEFORE_SPACE = re.compile("[\x85\xa0  -     　] ")
-_STOPS = re.compile(r"[.,](?<=[^\W_\u0130].)(?=[ \n]|\Z)")
-_BEFORE_LINE = re.compile(f"[{_WS}]\n")
+#: White space in which a cut needs a closer look: two in a row, or any but blank and line break.
+_RUNS = ("  ", "\n ", " \n", "\n\n", "\t", "\r", "\x0b", "\x0c")
+_RARE = re.compile("[\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
+_SIMPLE = re.compile(r" ?\S+\Z")
 _GROUP = 1000
 
 
@@ -41,10 +45,10 @@ class PieceEncoder:
     """ids of whole texts as little-endian unsigned 32-bit bytes.
 
     Special tokens that occur in a text are ordinary text. `limit` bounds the
-    number of cached pieces; beyond it the cache starts anew.
+    number of cached pieces (about 200 bytes each); beyond it the cache starts anew.
     """
 
-    def __init__(self, path: str, limit: int = 900_000):
+    def __init__(self, path: str, limit: int = 1_200_000):
         from tokenizers import Tokenizer
 
         with open(path, encoding="utf-8") as f:
@@ -53,58 +57,60 @@ class PieceEncoder:
         self.plain = Tokenizer.from_file(path)
         self.plain.encode_special_tokens = True
         self.limit, self.cache = limit, {}
-        special = [t for t in spec.get("added_tokens", []) if t.get("special") and not t.get("normalized")]
-        if not special:
-            self.shape = ""
+        # a piece that is one token and ends any other: pieces are joined by it to be encoded
+        self.mark, self.between = {"lead": ("\n", "\n"), "drop": ("\x01", " \x01 ")}.get(self.shape, ("", ""))
         if self.shape:
-            self.marked = Tokenizer.from_file(path)
-            self.marked.encode_special_tokens = False
-            self.mark, self.mark_id = special[-1]["content"], special[-1]["id"]
-            self.guard = {t["content"][:2] for t in spec["added_tokens"]}
+            ids = self.plain.encode(self.mark, add_special_tokens=False).ids
+            self.mark_id = ids[0]
+            if len(ids) != 1:
+                self.shape = ""
 
     def _direct(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, dtype="<u4").tobytes() for e in self.plain.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _cut(self, text: str) -> list[str] | None:
-        """Keys of the pieces of a text; None: to be encoded as a whole.
+    def _prepared(self, text: str) -> str | None:
+        """A text whose pieces are what lies between blanks; None: to be encoded
+        piece by piece (`_odd`).
 
-        A full stop or comma that ends a word is a piece of its own to either
-        kind of tokenizer, so the many forms of a word share one key. Where
-        white space leads, a key stands for a blank and itself, or without the
-        blank if it begins with NUL.
+        Where white space leads, a piece stands for a blank and itself, or
+        without the blank if it begins with NUL.
         """
         if "\x00" in text:
             return None
         if self.shape == "drop":
-            text = _STOPS.sub(r" \g<0>", text)
             try:
                 text.encode("latin-1")
-                text = text.lower()
+                text = text.lower()  # beyond that, cases are the tokenizer's own affair
             except UnicodeEncodeError:
                 pass
-            return text.replace("\n", " ").split(" ")
-        odd = "  " in text or "\n " in text or "\t " in text or "\r " in text or "\x0b " in text or "\x0c " in text
-        if odd or not text.isascii() and _RARE_BEFORE_SPACE.search(text):
-            return [c[1:] if c[0] == " " else "\x00" + c for c in _CUTS.findall(text)]
-        text = _STOPS.sub(" \x00\\g<0>", text)
-        if "\n" in text and not _BEFORE_LINE.search(text):
-            text = text.replace("\n", " \x00\n")
-        keys = text.split(" ")
-        keys[0] = "\x00" + keys[0]
-        return keys
+            return text.replace("\n", " ")
+        if any(w in text for w in _RUNS) or not text.isascii() and _RARE.search(text):
+            return None
+        # a line break alone is a piece, and the word after it has no blank
+        return "\x00" + text.replace("\n", " \x00\n \x00")
+
+    def _odd(self, text: str) -> bytes:
+        if "\x00" in text or self.shape == "drop":
+            return self._direct([text])[0]
+        keys = [c[1:] if c[0] == " " else "\x00" + c for c in _CUTS.findall(text)]
+        self._learn([k for k in set(keys) if k not in self.cache])
+        return b"".join([self.cache[k] for k in keys])
 
     def _learn(self, keys: list[str]) -> None:
         if self.shape == "lead":
             pieces = [k[1:] if k[:1] == "\x00" else " " + k for k in keys]
         else:
             pieces = keys
-        odd = [i for i, p in enumerate(pieces) if any(g in p for g in self.guard)]
+        if self.shape == "lead":  # the mark must not meet other white space
+            odd = [i for i, p in enumerate(pieces) if not _SIMPLE.match(p)]
+        else:
+            odd = [i for i, p in enumerate(pieces) if self.mark in p]
         for i, ids in zip(odd, self._direct([pieces[i] for i in odd]), strict=True):
             self.cache[keys[i]] = ids
         skip = set(odd)
         rest = [i for i in range(len(keys)) if i not in skip] if skip else range(len(keys))
         groups = [rest[i : i + _GROUP] for i in range(0, len(rest), _GROUP)]
-        coded = self.marked.encode_batch_fast([self.mark.join([pieces[i] for i in g]) for g in groups], add_special_tokens=False)
+        coded = self.plain.encode_batch_fast([self.between.join([pieces[i] for i in g]) for g in groups], add_special_tokens=False)
         for g, e in zip(groups, coded, strict=True):
             ids = np.array(e.ids, dtype="<u4")
             buf, ends = ids.tobytes(), (np.flatnonzero(ids == self.mark_id) * 4).tolist() + [len(ids) * 4]
@@ -116,21 +122,44 @@ class PieceEncoder:
     def encode(self, texts: list[str]) -> list[bytes]:
         if not self.shape:
             return self._direct(texts)
-        known = self.cache.get
-        cut = [self._cut(t) for t in texts]
-        found = [None if keys is None else list(map(known, keys)) for keys in cut]
-        gaps = [() if ids is None else [i for i, x in enumerate(ids) if x is None] for ids in found]
-        need = {keys[i] for keys, holes in zip(cut, gaps, strict=True) for i in holes}
-        if need:
-            self._learn(list(need))
-        out = []
-        for text, keys, ids, holes in zip(texts, cut, found, gaps, strict=True):
-            if keys is None:
-                out.append(self._direct([text])[0])
-                continue
-            for i in holes:
-                ids[i] = self.cache[keys[i]]
-            out.append(b"".join(ids))
+        was = gc.isenabled()
+        gc.disable()  # the many strings in here hold no cycles
+        try:
+            return self._encode(texts)
+        finally:
+            if was:
+                gc.enable()
+
+    def _encode(self, texts: list[str]) -> list[bytes]:
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        out = [self._prepared(t) for t in texts]
+        odd = [i for i, t in enumerate(out) if t is None]
+        # each distinct piece of these texts is looked up once
+        parts = pc.split_pattern(pa.array(out, pa.large_string()), " ")
+        coded = parts.values.dictionary_encode()
+        pieces, at = coded.dictionary.to_pylist(), coded.indices.to_numpy()
+        ids = list(map(self.cache.get, pieces))
+        gaps = [i for i, x in enumerate(ids) if x is None]
+        if gaps:
+            self._learn([pieces[i] for i in gaps])
+            for i in gaps:
+                ids[i] = self.cache[pieces[i]]
+        each = np.frombuffer(b"".join(ids), "<u4")
+        size = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
+        start = np.cumsum(size) - size
+        sizes = size[at]
+        ends = np.concatenate([[0], np.cumsum(sizes)])
+        kind = np.int32 if max(ends[-1], len(each)) < 1 << 31 else np.int64
+        place = np.arange(ends[-1], dtype=kind)
+        place += np.repeat((start[at] - ends[:-1]).astype(kind), sizes)
+        flat = memoryview(each[place].tobytes())
+        bounds = (ends[parts.offsets.to_numpy()] * 4).tolist()
+        for i in range(len(out)):
+            out[i] = bytes(flat[bounds[i] : bounds[i + 1]])
+        for i in odd:
+            out[i] = self._odd(texts[i])
         if len(self.cache) > self.limit:
             self.cache.clear()
         return out
@@ -139,13 +168,15 @@ class PieceEncoder:
 _held: dict[str, PieceEncoder] = {}
 
 
-def encoder(path: str) -> PieceEncoder:
-    """One encoder for each tokenizer file and worker process."""
+def encoder(path: str, limit: int = 1_200_000) -> PieceEncoder:
+    """The worker process's encoder for a tokenizer file; it keeps one at a time."""
+    common.own_memory(f"encoder {path}", _held.clear)
     if path not in _held:
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         _held[path] = PieceEncoder(path)
+    _held[path].limit = limit
     return _held[path]
 
 
