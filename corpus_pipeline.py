@@ -34,7 +34,8 @@ def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack(docs, "byte_bpe_50k.json", capacity=1024, end_id=0)
+    # less memory than alone: the executors' JVMs have grown in the stages before
+    return packing.pack(docs, "byte_bpe_50k.json", capacity=1024, end_id=0, cache_pieces=250_000, chunk_bytes=4 << 20)
 
 
 STAGES = [
