@@ -41,24 +41,27 @@ _memo: dict[str, bytes] = {}
 
 def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """(signed 64-bit hash of each word, number of words of each text)."""
+    import pyarrow.compute as pc
     from xxhash import xxh64_digest
 
     common.own_memory("lm_score", _memo.clear)
-    out, counts = [], []
-    get = _memo.get
-    for t in texts:
-        words = t.lower().split()
-        got = list(map(get, words))
-        if None in got:
-            for i, x in enumerate(got):
-                if x is None:
-                    w = words[i]
-                    got[i] = _memo[w] = xxh64_digest(w.strip(_EDGES).encode("utf-8", "surrogatepass"))[::-1]
-        out.append(b"".join(got))
-        counts.append(len(words))
+    # each distinct word of these texts is hashed or looked up once
+    parts = pc.utf8_split_whitespace(pa.array([t.lower() for t in texts], pa.large_string()))
+    coded = parts.values.dictionary_encode()
+    words, at = coded.dictionary.to_pylist(), coded.indices.to_numpy()
+    got = list(map(_memo.get, words))
+    for i, x in enumerate(got):
+        if x is None:
+            w = words[i]
+            got[i] = _memo[w] = xxh64_digest(w.strip(_EDGES).encode("utf-8", "surrogatepass"))[::-1]
     if len(_memo) > 400_000:
         _memo.clear()
-    return np.frombuffer(b"".join(out), "<i8"), np.array(counts, np.int64)
+    hashes = np.frombuffer(b"".join(got), "<i8")
+    # white space at a text's ends leaves empty pieces, which are no words
+    real = np.fromiter((w != "" for w in words), bool, len(words))[at]
+    before = np.concatenate([[0], np.cumsum(real)])
+    offsets = parts.offsets.to_numpy()
+    return hashes[at[real]], before[offsets[1:]] - before[offsets[:-1]]
 
 
 def _flagged(docs: DataFrame, target_ids: DataFrame) -> DataFrame:

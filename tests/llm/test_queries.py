@@ -227,7 +227,7 @@ def test_secrets(spark, docs, empty):
         named = ",".join(f"{secret_scan.KINDS[k]}:{a}:{b}" for a, k, b in base)
         assert got[i].base_sha256 == hashlib.sha256(named.encode()).hexdigest(), t
         assert [got[i].n_assign, got[i].n_access, got[i].n_hex] == [sum(x[1] == k for x in base) for k in range(3)]
-        assert set(named.split(",")) <= set(got[i].spans.split(","))
+        assert not base or set(named.split(",")) <= set(got[i].spans.split(","))
     assert got[7].n_markov == 1 and got[8].n_markov == 0
     clean = {r.doc_id: r.text for r in secret_scan.masked(df, w).collect()}
     assert clean[7] == "see [SECRET] there" and clean[8] == texts[8] and clean[0] == texts[0]
