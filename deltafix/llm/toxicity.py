@@ -1,7 +1,7 @@
 """Toxic passages as maximal scoring segments of token log-odds.
 
 A token scores its log-odds of standing in a toxic document, less the log-odds
-of any token there. The rates have Dirichlet priors in two steps: the prior of a
+of any token there, less half a standard deviation. The rates have Dirichlet priors in two steps: the prior of a
 word is the rate of its first letters, whose own prior is the rate of all
 documents; so a word that was seen once moves little, and an unseen one scores
 as its beginning does. Every segment of a text that no shorter or longer one
@@ -110,10 +110,16 @@ class Model:
 
     def segments(self, text: str) -> tuple[int, list[tuple[int, int, float]]]:
         """(number of tokens, maximal segments); runs of negative tokens are summed first."""
-        values = np.array(self.scores(words_of(text)))
+        tokens = words_of(text)
+        values = np.array(self.scores(tokens))
         up = np.flatnonzero(values > 0)
         if not len(up):
             return len(values), []
+        # rates are of documents, so a token's n-th occurrence in one weighs 1/n
+        times: Counter = Counter()
+        for i in up.tolist():
+            times[tokens[i]] += 1
+            values[i] /= times[tokens[i]]
         sums = np.concatenate([[0.0], np.cumsum(values)])
         cuts = np.unique(np.concatenate([up, up + 1]))
         runs = np.diff(sums[cuts])
@@ -131,8 +137,9 @@ class Model:
 
 
 def _log_odds(toxic: float, n: float, prior: float, mass: float) -> float:
-    p = (toxic + mass * prior) / (n + mass)
-    return math.log(p / (1 - p))
+    """Log-odds under the prior, less half a standard deviation."""
+    a, b = toxic + mass * prior, n - toxic + mass * (1 - prior)
+    return math.log(a / b) - 0.5 * math.sqrt(1 / a + 1 / b)
 
 
 def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = 40_000, mass: float = 4.0, most_terms: int = 100_000) -> Model:
