@@ -160,3 +160,23 @@ def build(spark: SparkSession, sf_dir: str, name: str) -> PropertyGraph:
         return spark.sql(marked, **{t: v for t, v in views.items() if f"{{{t}}}" in marked})
 
     return PropertyGraph(run(d.vertices), run(d.edges).select("src", "dst", "w", "label"), d.directed)
+
+
+def _trade(day: str, arcs: bool) -> Definition:
+    """The customer - part graph as it lives on a day; as arcs both ways with finer labels."""
+    live = f"""FROM orders o JOIN lineitem l ON o.o_orderkey = l.l_orderkey
+            WHERE l.l_shipdate <= TIMESTAMP '{day} 00:00:00'
+              AND (l.l_returnflag <> 'R' OR l.l_shipdate + INTERVAL 30 DAY > TIMESTAMP '{day} 00:00:00')
+            GROUP BY o.o_custkey, l.l_partkey"""
+    one = f"SELECT o.o_custkey AS src, {KIND} + l.l_partkey AS dst, CAST(1 AS BIGINT) AS w, CAST(NULL AS VARCHAR(10)) AS label {live}"
+    back = f" UNION ALL SELECT {KIND} + l.l_partkey, o.o_custkey, CAST(1 AS BIGINT), CAST(NULL AS VARCHAR(10)) {live}" if arcs else ""
+    labels = ("c_mktsegment", _PART_LABEL) if arcs else ("'customer'", "'part'")
+    vertices = f"SELECT CAST(c_custkey AS BIGINT) AS id, {labels[0]} AS label FROM customer UNION ALL SELECT {KIND} + p_partkey, {labels[1]} FROM part"
+    return Definition(("lineitem", "orders", "customer", "part"), one + back, vertices, arcs)
+
+
+#: Days at which the temporal graph is looked at: the start and the five months after it.
+DAYS = ("2001-01-01", "2001-02-01", "2001-03-01", "2001-04-01", "2001-05-01", "2001-06-01")
+for _i, _day in enumerate(DAYS):
+    DEFINITIONS[f"trade_{_i}"] = _trade(_day, False)
+    DEFINITIONS[f"trade_arcs_{_i}"] = _trade(_day, True)
