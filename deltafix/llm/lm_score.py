@@ -39,8 +39,9 @@ _EDGES = "".join(map(chr, range(33, 48))) + ":;<=>?@[\\]^_`{|}~¡¿«»“”„
 _memo: dict[str, bytes] = {}
 
 
-def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """(signed 64-bit hash of each word, number of words of each text)."""
+def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(signed 64-bit hash of each distinct word, place of each token among them,
+    number of words of each text)."""
     import pyarrow.compute as pc
     from xxhash import xxh64_digest
 
@@ -61,7 +62,7 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     real = np.fromiter((w != "" for w in words), bool, len(words))[at]
     before = np.concatenate([[0], np.cumsum(real)])
     offsets = parts.offsets.to_numpy()
-    return hashes[at[real]], before[offsets[1:]] - before[offsets[:-1]]
+    return hashes, at[real], before[offsets[1:]] - before[offsets[:-1]]
 
 
 def _flagged(docs: DataFrame, target_ids: DataFrame) -> DataFrame:
@@ -80,8 +81,12 @@ class Models:
     codes: np.ndarray  # sorted h * ids + w
     explicit: np.ndarray  # (2, codes) log2 p(w | h)
 
-    def ids(self, hashes: np.ndarray) -> np.ndarray:
-        return word_ids(self.words, hashes)
+    def __post_init__(self):
+        self.lookup = Lookup(self.codes)
+
+    def ids(self, hashes: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """ids of tokens hashes[at]."""
+        return word_ids(self.words, hashes)[at]
 
     def losses(self, ids: np.ndarray, first: np.ndarray) -> np.ndarray:
         """(2, tokens): -log2 p of each token under target and background."""
@@ -90,13 +95,45 @@ class Models:
         before[first] = n - 1
         out = -(self.unigram[:, ids] + self.back[:, before])
         if len(self.codes):
-            code = before * n + ids
-            at = np.minimum(np.searchsorted(self.codes, code), len(self.codes) - 1)
-            hit = self.codes[at] == code
+            at = self.lookup.find(before * n + ids)
+            hit = at >= 0
             out[:, hit] = -self.explicit[:, at[hit]]
         return out
 
 
+class Lookup:
+    """Place of each of some distinct codes (>= 0), by open addressing in arrays."""
+
+    def __init__(self, codes: np.ndarray):
+        size = 1 << max(4, (3 * len(codes)).bit_length())
+        self.mask = np.uint64(size - 1)
+        self.keys, self.places = np.full(size, -1, np.int64), np.zeros(size, np.int32)
+        left, step = np.arange(len(codes)), 0
+        while len(left):
+            slot = self._slot(codes[left], step)
+            free = self.keys[slot] == -1
+            self.keys[slot[free]] = codes[left[free]]
+            put = self.keys[slot] == codes[left]
+            self.places[slot[put]] = left[put]
+            left, step = left[~put], step + 1
+
+    def _slot(self, codes: np.ndarray, step: int) -> np.ndarray:
+        h = codes.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+        return ((h >> np.uint64(32)) + np.uint64(step) & self.mask).astype(np.int64)
+
+    def find(self, codes: np.ndarray) -> np.ndarray:
+        """Places; -1 for a code that is not there."""
+        out, left, step = np.full(len(codes), -1, np.int64), np.arange(len(codes)), 0
+        while len(left):
+            mine = codes[left]
+            slot = self._slot(mine, step)
+            have = self.keys[slot]
+            hit = have == mine
+            out[left[hit]] = self.places[slot[hit]]
+            left, step = left[~hit & (have != -1)], step + 1
+        return out
+
+
 def word_ids(words: np.ndarray, hashes: np.ndarray) -> np.ndarray:
     if not len(words):
         return np.zeros(len(hashes), np.int64)
@@ -109,8 +146,8 @@ def starts_of(counts: np.ndarray) -> np.ndarray:
     return (np.cumsum(counts) - counts)[counts > 0]
 
 
-def bigram_codes(words: np.ndarray, hashes: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    ids, n = word_ids(words, hashes), len(words) + 2
+def bigram_codes(words: np.ndarray, hashes: np.ndarray, at: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    ids, n = word_ids(words, hashes)[at], len(words) + 2
     if not len(ids):
         return ids
     before = np.concatenate([[n - 1], ids[:-1]])
@@ -122,7 +159,7 @@ _COUNTS = pa.schema([("key", pa.int64()), ("n", pa.int64()), ("wanted", pa.int64
 
 
 def _counted(rows: DataFrame, keys, hold: int = 6_000_000) -> DataFrame:
-    """(key, n, wanted): keys(hashes, counts) of all rows and of wanted rows, summed."""
+    """(key, n, wanted): keys(hashes, at, counts) of all rows and of wanted rows, summed."""
 
     def flush(all_keys: list[np.ndarray], wanted: list[np.ndarray]) -> pa.RecordBatch:
         every = np.concatenate(all_keys)
@@ -134,8 +171,8 @@ def _counted(rows: DataFrame, keys, hold: int = 6_000_000) -> DataFrame:
         held, flags, size = [], [], 0
         for batch in batches:
             for part in common.slices(batch, "text"):
-                hashes, counts = word_hashes(common.texts_of(part, "text"))
-                k, keep = keys(hashes, counts)
+                hashes, at, counts = word_hashes(common.texts_of(part, "text"))
+                k, keep = keys(hashes, at, counts)
                 flag = np.repeat(part.column("wanted").to_numpy(zero_copy_only=False), counts)
                 held.append(k)
                 flags.append(flag[keep] if keep is not None else flag)
@@ -158,7 +195,7 @@ def fit(docs: DataFrame, target_ids: DataFrame, most_words: int = 1 << 16, most_
     spark = docs.sparkSession
     common.ship(spark)
     rows = _flagged(docs, target_ids)
-    counts = common.written(_counted(rows, lambda h, c: (h, None)), "words")
+    counts = common.written(_counted(rows, lambda h, at, c: (h[at], None)), "words")
     whole = counts.agg(F.sum("n").alias("n"), F.sum("wanted").alias("wanted")).first()
     top = counts.orderBy(F.desc("n"), "key").limit(most_words).toArrow()
     order = np.argsort(top.column("key").to_numpy())
@@ -171,23 +208,20 @@ def fit(docs: DataFrame, target_ids: DataFrame, most_words: int = 1 << 16, most_
     p[:, -1] = 1.0  # the start is never a token
     shared = spark.sparkContext.broadcast(words)
 
-    def pairs(h: np.ndarray, counts: np.ndarray):
-        return bigram_codes(shared.value, h, counts), None
+    def pairs(h: np.ndarray, at: np.ndarray, counts: np.ndarray):
+        return bigram_codes(shared.value, h, at, counts), None
 
     likely = _counted(rows.where("wanted"), pairs).orderBy(F.desc("wanted"), "key").limit(most_bigrams).toArrow()
     codes = np.sort(likely.column("key").to_numpy())
-    listed = spark.sparkContext.broadcast(codes)
+    listed = spark.sparkContext.broadcast(Lookup(codes))
 
-    def known(h: np.ndarray, counts: np.ndarray):
-        code = bigram_codes(shared.value, h, counts)
-        if not len(listed.value):
-            return code[:0], np.zeros(0, np.int64)
-        at = np.minimum(np.searchsorted(listed.value, code), len(listed.value) - 1)
-        keep = np.flatnonzero(listed.value[at] == code)
-        return code[keep], keep
+    def known(h: np.ndarray, at: np.ndarray, counts: np.ndarray):
+        place = listed.value.find(bigram_codes(shared.value, h, at, counts))
+        keep = np.flatnonzero(place >= 0)
+        return place[keep], keep
 
     got = _counted(rows, known).toArrow()
-    at = np.searchsorted(codes, got.column("key").to_numpy())
+    at = got.column("key").to_numpy()
     c2 = np.zeros((2, len(codes)))
     c2[0, at], c2[1, at] = got.column("wanted").to_numpy(), got.column("n").to_numpy()
     h, w = codes // n, codes % n
@@ -206,9 +240,9 @@ def annotate(docs: DataFrame, models: Models) -> DataFrame:
         m = held.value
         for batch in batches:
             for part in common.slices(batch, "text"):
-                hashes, counts = word_hashes(common.texts_of(part, "text"))
+                hashes, at, counts = word_hashes(common.texts_of(part, "text"))
                 owner = np.repeat(np.arange(len(counts)), counts)
-                loss = m.losses(m.ids(hashes), starts_of(counts))
+                loss = m.losses(m.ids(hashes, at), starts_of(counts))
                 mean = [np.bincount(owner, weights=x, minlength=len(counts)) / np.maximum(counts, 1) for x in loss]
                 none = counts == 0
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(counts), *(pa.array(x, pa.float64(), mask=none) for x in (*mean, mean[0] - mean[1]))], schema=out)

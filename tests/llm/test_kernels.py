@@ -197,12 +197,19 @@ def test_quantisation_bounds_hold():
     assert (np.abs(u @ u.T - about) <= e[:, None] + n[:, None] * e[None, :] + 1e-12).all()
 
 
-def test_language_models_sum_to_one():
+def test_words_and_lookup():
     texts = ["a b a b c", "a c c", "b a"]
-    h, c = lm_score.word_hashes(texts)
+    h, at, c = lm_score.word_hashes(texts)
+    assert c.tolist() == [5, 3, 2] and len(h) == 3 and len(at) == 10
     words = np.unique(h)[:2]
-    ids = lm_score.word_ids(words, h)
+    ids = lm_score.word_ids(words, h)[at]
     assert set(ids.tolist()) <= {0, 1, 2}
+    codes = np.sort(np.random.default_rng(4).choice(1 << 30, 5000, replace=False))
+    table = lm_score.Lookup(codes)
+    assert (table.find(codes) == np.arange(5000)).all()
+    asked = np.arange(20000) * 53687
+    assert (table.find(asked) >= 0).tolist() == np.isin(asked, codes).tolist()
+    assert lm_score.Lookup(codes[:0]).find(asked[:3]).tolist() == [-1] * 3
     assert lm_score.starts_of(np.array([2, 0, 3])).tolist() == [0, 2]
 
 
