@@ -1,22 +1,28 @@
 """Documents scored by the cross-entropy difference of two n-gram models.
 
 The target model counts documents of the wanted kind, the background model all
-documents. Both have one vocabulary (the `most_words` commonest words of the
-corpus; others are one unknown word), one set of explicit bigrams (the
-`most_bigrams` commonest of the target) and one form:
+documents. Both have one vocabulary (every word of the corpus), one set of
+explicit bigrams (all of the corpus, or only those of the target) and one form:
 
-    p(w)     = (c(w) + 1) / (tokens + words)
+    p(w)     = (c(w) + 1) / (tokens + words + 1)
     p(w | h) = (c(h, w) + back_off * p(w)) / (c(h) + back_off)
 
 where c(h) counts h before the explicit bigrams only, so every p(. | h) sums to
-one. A document's score is the mean over its tokens of
+one (with one part for words that the corpus lacks). A document's score is the
+mean over its tokens of
 
     log2 p_background - log2 p_target, subtracted from zero:
     score = cross-entropy under target - cross-entropy under background,
 
-lower for documents nearer to the target. Words are counted over the whole
-corpus in one shuffle of (word hash, count); the model that is broadcast is
-bounded by its two sizes whatever the corpus.
+lower for documents nearer to the target.
+
+Nothing is cut by size: both models are a table of hash partitions that grows
+with the corpus. Texts are tokenized once, into slices of some million tokens
+with a dictionary of their own. A slice sends its distinct keys (words, pairs)
+with their counts to the partitions, which sum them; to score, it asks the
+partitions for its keys and gets the counts in the order it asked (at once with
+the sums, if the slices that are counted are those that are scored). No task
+holds more than one partition or one slice.
 
 Defined results: null and texts without words have 0 tokens and null scores;
 rows of a repeated doc_id are scored each; columns other than doc_id and text
@@ -65,40 +71,16 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return hashes, at[real], before[offsets[1:]] - before[offsets[:-1]]
 
 
-def _flagged(docs: DataFrame, target_ids: DataFrame) -> DataFrame:
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    marked = target_ids.select(F.col("doc_id").cast("long").alias("doc_id"), F.lit(True).alias("wanted")).distinct()
-    return base.join(F.broadcast(marked), "doc_id", "left").withColumn("wanted", F.coalesce("wanted", F.lit(False)))
+def flagged(docs: DataFrame, target_ids: DataFrame) -> DataFrame:
+    marked = target_ids.select(F.col("doc_id").cast("long").alias("doc_id"), F.lit(True).alias("wanted")).where("doc_id IS NOT NULL").distinct()
+    # moves ids to the texts as long as they fit, texts to the ids beyond that
+    if marked.count() <= 5_000_000:
+        marked = F.broadcast(marked)
+    return _texts(docs).join(marked, "doc_id", "left").withColumn("wanted", F.coalesce("wanted", F.lit(False)))
 
 
-@dataclass
-class Models:
-    """Both models over one vocabulary; ids: 0 unknown, 1.. words, last: the start."""
-
-    words: np.ndarray  # sorted hashes
-    unigram: np.ndarray  # (2, ids) log2 p(w)
-    back: np.ndarray  # (2, ids) log2 back_off / (c(h) + back_off)
-    codes: np.ndarray  # sorted h * ids + w
-    explicit: np.ndarray  # (2, codes) log2 p(w | h)
-
-    def __post_init__(self):
-        self.lookup = Lookup(self.codes)
-
-    def ids(self, hashes: np.ndarray, at: np.ndarray) -> np.ndarray:
-        """ids of tokens hashes[at]."""
-        return word_ids(self.words, hashes)[at]
-
-    def losses(self, ids: np.ndarray, first: np.ndarray) -> np.ndarray:
-        """(2, tokens): -log2 p of each token under target and background."""
-        n = len(self.words) + 2
-        before = np.concatenate([[n - 1], ids[:-1]])
-        before[first] = n - 1
-        out = -(self.unigram[:, ids] + self.back[:, before])
-        if len(self.codes):
-            at = self.lookup.find(before * n + ids)
-            hit = at >= 0
-            out[:, hit] = -self.explicit[:, at[hit]]
-        return out
+def _texts(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
 
 
 class Lookup:
@@ -146,111 +128,348 @@ def starts_of(counts: np.ndarray) -> np.ndarray:
     return (np.cumsum(counts) - counts)[counts > 0]
 
 
-def bigram_codes(words: np.ndarray, hashes: np.ndarray, at: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    ids, n = word_ids(words, hashes)[at], len(words) + 2
-    if not len(ids):
-        return ids
-    before = np.concatenate([[n - 1], ids[:-1]])
-    before[starts_of(counts)] = n - 1
-    return before * n + ids
+#: What stands before a text's first word; greater than any word's hash.
+START = np.uint64(2**64 - 1)
+#: Tokens of a slice, and tokens of the corpus for each hash partition.
+SLICE_TOKENS, PART_TOKENS = 1_500_000, 500_000
+WORDS, PAIRS = 0, 1
+_WIDTH = {WORDS: 4, PAIRS: 2}  # of all and of target documents: itself, for words also as the word before
 
+_CODED = pa.schema([("slice", pa.int64()), ("words", pa.binary()), ("tokens", pa.binary()), ("lengths", pa.binary()), ("ids", pa.binary()), ("named", pa.binary()), ("wanted", pa.binary()), ("n", pa.int64())])
+_CODED_SQL = "slice long, words binary, tokens binary, lengths binary, ids binary, named binary, wanted binary, n long"
+_SENT = pa.schema([("kind", pa.int32()), ("part", pa.int32()), ("slice", pa.int64()), ("keys", pa.binary()), ("counts", pa.binary())])
+_SENT_SQL = "kind int, part int, slice long, keys binary, counts binary"
 
-_COUNTS = pa.schema([("key", pa.int64()), ("n", pa.int64()), ("wanted", pa.int64())])
 
-
-def _counted(rows: DataFrame, keys, hold: int = 6_000_000) -> DataFrame:
-    """(key, n, wanted): keys(hashes, at, counts) of all rows and of wanted rows, summed."""
-
-    def flush(all_keys: list[np.ndarray], wanted: list[np.ndarray]) -> pa.RecordBatch:
-        every = np.concatenate(all_keys)
-        key, at, n = np.unique(every, return_inverse=True, return_counts=True)
-        mine = np.bincount(at[np.concatenate(wanted)], minlength=len(key))
-        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(n, pa.int64()), pa.array(mine, pa.int64())], schema=_COUNTS)
+def coded(rows: DataFrame, slice_tokens: int = SLICE_TOKENS) -> DataFrame:
+    """(doc_id, text, wanted) as a written table of slices: distinct hashes of words,
+    and each token's place among them."""
+    common.ship(rows.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, flags, size = [], [], 0
+        from pyspark import TaskContext
+
+        task, done = TaskContext.get().partitionId() << 32, 0
+        held, size = [], 0
+
+        def flush() -> pa.RecordBatch:
+            hashes, at, counts, ids, flags = zip(*held, strict=True)
+            words, place = np.unique(np.concatenate(hashes).view(np.uint64), return_inverse=True)
+            before = np.cumsum([0, *map(len, hashes)])
+            tokens = np.concatenate([place[x + b] for x, b in zip(at, before, strict=False)])
+            used = np.bincount(tokens, minlength=len(words)) > 0
+            tokens = (np.cumsum(used) - 1)[tokens]
+            ids = pa.concat_arrays(ids)
+            parts = (words[used], tokens, np.concatenate(counts).astype("<i4"), ids.fill_null(0).to_numpy(), ids.is_valid().to_numpy(zero_copy_only=False), np.concatenate(flags))
+            return pa.RecordBatch.from_arrays([pa.array([task | done]), *(pa.array([packed(x.astype("<i4")) if x is tokens else x.tobytes()], pa.binary()) for x in parts), pa.array([len(tokens)])], schema=_CODED)
+
         for batch in batches:
             for part in common.slices(batch, "text"):
                 hashes, at, counts = word_hashes(common.texts_of(part, "text"))
-                k, keep = keys(hashes, at, counts)
-                flag = np.repeat(part.column("wanted").to_numpy(zero_copy_only=False), counts)
-                held.append(k)
-                flags.append(flag[keep] if keep is not None else flag)
-                size += len(k)
-                if size >= hold:
-                    yield flush(held, flags)
-                    held, flags, size = [], [], 0
-        if size:
-            yield flush(held, flags)
-
-    return rows.select("text", "wanted").mapInArrow(run, "key long, n long, wanted long").groupBy("key").agg(F.sum("n").alias("n"), F.sum("wanted").alias("wanted"))
-
-
-def fit(docs: DataFrame, target_ids: DataFrame, most_words: int = 1 << 16, most_bigrams: int = 500_000, back_off: float = 50.0) -> Models:
-    """Count the corpus and build both models.
-
-    target_ids must be of bounded size (it is broadcast); everything that is
-    counted is counted over all documents.
-    """
-    spark = docs.sparkSession
-    common.ship(spark)
-    rows = _flagged(docs, target_ids)
-    counts = common.written(_counted(rows, lambda h, at, c: (h[at], None)), "words")
-    whole = counts.agg(F.sum("n").alias("n"), F.sum("wanted").alias("wanted")).first()
-    top = counts.orderBy(F.desc("n"), "key").limit(most_words).toArrow()
-    order = np.argsort(top.column("key").to_numpy())
-    words = top.column("key").to_numpy()[order]
-    both = np.stack([top.column("wanted").to_numpy()[order], top.column("n").to_numpy()[order]]).astype(np.float64)
-    total = np.array([whole.wanted or 0, whole.n or 0], np.float64)
-    n = len(words) + 2
-    c = np.concatenate([(total - both.sum(axis=1))[:, None], both, np.zeros((2, 1))], axis=1)
-    p = (c + 1) / (total[:, None] + n - 1)
-    p[:, -1] = 1.0  # the start is never a token
-    shared = spark.sparkContext.broadcast(words)
-
-    def pairs(h: np.ndarray, at: np.ndarray, counts: np.ndarray):
-        return bigram_codes(shared.value, h, at, counts), None
-
-    likely = _counted(rows.where("wanted"), pairs).orderBy(F.desc("wanted"), "key").limit(most_bigrams).toArrow()
-    codes = np.sort(likely.column("key").to_numpy())
-    listed = spark.sparkContext.broadcast(Lookup(codes))
-
-    def known(h: np.ndarray, at: np.ndarray, counts: np.ndarray):
-        place = listed.value.find(bigram_codes(shared.value, h, at, counts))
-        keep = np.flatnonzero(place >= 0)
-        return place[keep], keep
-
-    got = _counted(rows, known).toArrow()
-    at = got.column("key").to_numpy()
-    c2 = np.zeros((2, len(codes)))
-    c2[0, at], c2[1, at] = got.column("wanted").to_numpy(), got.column("n").to_numpy()
-    h, w = codes // n, codes % n
-    context = np.stack([np.bincount(h, weights=x, minlength=n) for x in c2])
-    explicit = (c2 + back_off * p[:, w]) / (context[:, h] + back_off)
-    return Models(words, np.log2(p), np.log2(back_off / (context + back_off)), codes, np.log2(explicit))
+                held.append((hashes, at, counts, part.column("doc_id"), part.column("wanted").to_numpy(zero_copy_only=False)))
+                size += len(at)
+                if size >= slice_tokens:
+                    yield flush()
+                    held, size, done = [], 0, done + 1
+        if held:
+            yield flush()
+
+    return common.written(rows.select("doc_id", "text", "wanted").mapInArrow(run, _CODED_SQL), "slices")
+
+
+def packed(x: np.ndarray, differences: bool = False) -> bytes:
+    """The bytes by place, so that the codecs of files and shuffles meet the leading
+    zeros together; of ascending numbers their differences."""
+    if differences:
+        x = np.diff(x, prepend=x.dtype.type(0))
+    return np.ascontiguousarray(x).view(np.uint8).reshape(-1, x.dtype.itemsize).T.tobytes()
+
+
+def unpacked(body: bytes, kind: str, differences: bool = False) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    x = np.ascontiguousarray(np.frombuffer(body, np.uint8).reshape(size, -1).T).reshape(-1).view(kind)
+    return np.cumsum(x, dtype=kind) if differences else x
+
+
+def mixed(before: np.ndarray, word: np.ndarray) -> np.ndarray:
+    """64-bit key of a pair of hashes, in their order."""
+    k = before * np.uint64(0x9E3779B97F4A7C15) + word
+    k = (k ^ (k >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+    return k ^ (k >> np.uint64(32))
+
+
+class Slice:
+    def __init__(self, row: dict):
+        self.at = row["slice"]
+        self.words, self.ids = np.frombuffer(row["words"], np.uint64), np.frombuffer(row["ids"], np.int64)
+        self.tokens, self.lengths = unpacked(row["tokens"], "<i4").astype(np.int64), np.frombuffer(row["lengths"], "<i4").astype(np.int64)
+        self.named, self.wanted = np.frombuffer(row["named"], bool), np.frombuffer(row["wanted"], bool)
+        # sorted: START is the last
+        self.contexts = np.append(self.words, START)
+        self.before = np.concatenate([[len(self.words)], self.tokens])[:-1]
+        self.before[starts_of(self.lengths)] = len(self.words)
+
+    def pairs(self) -> tuple[np.ndarray, np.ndarray]:
+        """(sorted keys, each token's place among them)."""
+        n = len(self.contexts)
+        codes, place = np.unique(self.before * n + self.tokens, return_inverse=True)
+        keys = mixed(self.contexts[codes // n], self.contexts[codes % n])
+        order = np.argsort(keys)
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        return keys[order], rank[place]
+
+    def counted(self, place: np.ndarray, size: int, some: np.ndarray | None = None) -> list[np.ndarray]:
+        """How often each place occurs in all and in target documents, at `some` tokens."""
+        mine = np.repeat(self.wanted, self.lengths)
+        if some is not None:
+            place, mine = place[some], mine[some]
+        return [np.bincount(place, minlength=size), np.bincount(place[mine], minlength=size)]
+
+
+def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+    for batch in batches:
+        for i in range(batch.num_rows):
+            yield {n: batch.column(n)[i].as_py() for n in batch.schema.names}
+
+
+def _parcels(kind: int, at: int, keys: np.ndarray, counts: list[np.ndarray] | None, parts: int) -> Iterator[pa.RecordBatch]:
+    """One row for each partition that some of the sorted keys belong to."""
+    part = ((keys >> np.uint64(32)) * np.uint64(parts)) >> np.uint64(32)
+    bounds = np.searchsorted(part, np.arange(parts + 1).astype(np.uint64))
+    counts = None if counts is None else np.stack(counts).astype("<i8")
+    some = [p for p in range(parts) if bounds[p + 1] > bounds[p]]
+    for at_once in range(0, len(some), 256):
+        ps = some[at_once : at_once + 256]
+        cut = [slice(bounds[p], bounds[p + 1]) for p in ps]
+        values = [None if counts is None else packed(counts[:, c]) for c in cut]
+        yield pa.RecordBatch.from_arrays([pa.array([kind] * len(ps), pa.int32()), pa.array(ps, pa.int32()), pa.array([at] * len(ps), pa.int64()), pa.array([packed(keys[c], True) for c in cut], pa.binary()), pa.array(values, pa.binary())], schema=_SENT)
+
+
+def _one(kind: int, part: int, at: int, keys: np.ndarray | None, counts: np.ndarray) -> pa.RecordBatch:
+    body = None if keys is None else packed(keys, True)
+    return pa.RecordBatch.from_arrays([pa.array([kind], pa.int32()), pa.array([part], pa.int32()), pa.array([at], pa.int64()), pa.array([body], pa.binary()), pa.array([packed(counts.astype("<i8"))], pa.binary())], schema=_SENT)
+
+
+def _summed(sent: DataFrame, name: str) -> DataFrame:
+    """One row (slice -1) for each partition: its distinct keys, sorted, and their sums."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def merged(kind: int) -> tuple[np.ndarray, np.ndarray]:
+            keys, place = np.unique(np.concatenate([k for k, _ in held]), return_inverse=True)
+            counts = np.concatenate([c for _, c in held], axis=1)
+            # sums of counts stay far below 2**53
+            return keys, np.stack([np.bincount(place, weights=c, minlength=len(keys)) for c in counts]).astype(np.int64)
+
+        held, size, least, now = [], 0, 0, None
+        for row in _rows(batches):
+            to = row["kind"], row["part"]
+            if to != now:
+                if held:
+                    yield _one(*now, -1, *merged(now[0]))
+                held, size, least, now = [], 0, 2 * PART_TOKENS, to
+            held.append((unpacked(row["keys"], "<u8", True), unpacked(row["counts"], "<i8").reshape(_WIDTH[to[0]], -1)))
+            size += len(held[-1][0])
+            if size > least:
+                held = [merged(to[0])]
+                size = len(held[0][0])
+                least = 2 * max(size, PART_TOKENS)
+        if held:
+            yield _one(*now, -1, *merged(now[0]))
+
+    return common.written(sent.repartition("kind", "part").sortWithinPartitions("kind", "part").mapInArrow(run, _SENT_SQL), name)
+
+
+def _replied(sent: DataFrame) -> DataFrame:
+    """To each slice that sent keys the sums of all slices, in the order of its keys."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def finished() -> pa.RecordBatch:
+            place = np.unique(np.concatenate([k for _, k, _ in held]), return_inverse=True)[1]
+            sums = np.stack([np.bincount(place, weights=c) for c in np.concatenate([c for _, _, c in held], axis=1)]).astype("<i8")[:, place]
+            ends = np.cumsum([len(k) for _, k, _ in held])
+            cut = [packed(sums[:, e - len(k) : e]) for e, (_, k, _) in zip(ends, held, strict=True)]
+            n = len(held)
+            return pa.RecordBatch.from_arrays([pa.array([now[0]] * n, pa.int32()), pa.array([now[1]] * n, pa.int32()), pa.array([x for x, _, _ in held], pa.int64()), pa.nulls(n, pa.binary()), pa.array(cut, pa.binary())], schema=_SENT)
+
+        held, now = [], None
+        for row in _rows(batches):
+            to = row["kind"], row["part"]
+            if to != now:
+                if held:
+                    yield finished()
+                held, now = [], to
+            held.append((row["slice"], unpacked(row["keys"], "<u8", True), unpacked(row["counts"], "<i8").reshape(_WIDTH[to[0]], -1)))
+        if held:
+            yield finished()
+
+    return sent.repartition("kind", "part").sortWithinPartitions("kind", "part").mapInArrow(run, _SENT_SQL)
+
+
+def _answered(asked: DataFrame, tables: DataFrame) -> DataFrame:
+    """The counts of the asked keys, in their order; 0 for a key that no table has."""
 
-def annotate(docs: DataFrame, models: Models) -> DataFrame:
-    """(doc_id, n_tokens, ce_target, ce_background, score)."""
-    common.ship(docs.sparkSession)
-    held = docs.sparkSession.sparkContext.broadcast(models)
-    out = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ce_target", pa.float64()), ("ce_background", pa.float64()), ("score", pa.float64())])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, keys, counts = None, None, None
+        for row in _rows(batches):
+            to, mine = (row["kind"], row["part"]), unpacked(row["keys"], "<u8", True)
+            if to != now:
+                now, keys, counts = to, np.zeros(0, np.uint64), np.zeros((_WIDTH[to[0]], 0), np.int64)
+            if row["slice"] < 0:
+                keys, counts = mine, unpacked(row["counts"], "<i8").reshape(len(counts), -1)
+                continue
+            got = np.zeros((len(counts), len(mine)), np.int64)
+            if len(keys):
+                at = np.minimum(np.searchsorted(keys, mine), len(keys) - 1)
+                hit = keys[at] == mine
+                got[:, hit] = counts[:, at[hit]]
+            yield _one(*to, row["slice"], None, got)
+
+    both = asked.unionByName(tables.select(*asked.columns))
+    return both.repartition("kind", "part").sortWithinPartitions("kind", "part", "slice").mapInArrow(run, _SENT_SQL)
+
+
+def _met(slices: DataFrame, answers: DataFrame, use, schema: str) -> DataFrame:
+    """use(slice, {kind: counts of its keys}) for each slice, with its answers."""
+    empty = [F.lit(None).cast(f.dataType).alias(f.name) for f in slices.schema.fields if f.name != "slice"]
+    mine = slices.select("slice", *[c for c in slices.columns if c != "slice"], F.lit(-1).alias("kind"), F.lit(-1).alias("part"), F.lit(None).cast("binary").alias("counts"))
+    theirs = answers.select("slice", *empty, "kind", "part", "counts")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = held.value
-        for batch in batches:
-            for part in common.slices(batch, "text"):
-                hashes, at, counts = word_hashes(common.texts_of(part, "text"))
-                owner = np.repeat(np.arange(len(counts)), counts)
-                loss = m.losses(m.ids(hashes, at), starts_of(counts))
-                mean = [np.bincount(owner, weights=x, minlength=len(counts)) / np.maximum(counts, 1) for x in loss]
-                none = counts == 0
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(counts), *(pa.array(x, pa.float64(), mask=none) for x in (*mean, mean[0] - mean[1]))], schema=out)
+        now, got = None, {}
+
+        def finished():
+            return use(now, {k: np.concatenate(v, axis=1) for k, v in got.items()})
+
+        for row in _rows(batches):
+            if row["kind"] < 0:
+                if now is not None:
+                    yield from finished()
+                now, got = Slice(row), {}
+            else:
+                got.setdefault(row["kind"], []).append(unpacked(row["counts"], "<i8").reshape(_WIDTH[row["kind"]], -1))
+        if now is not None:
+            yield from finished()
+
+    return mine.unionByName(theirs).repartition("slice").sortWithinPartitions("slice", "kind", "part").mapInArrow(run, schema)
+
+
+def _sent(slices: DataFrame, use) -> DataFrame:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for row in _rows(batches):
+            yield from use(Slice(row))
+
+    return slices.mapInArrow(run, _SENT_SQL)
+
+
+@dataclass
+class Models:
+    """Both models: written tables of counts in `parts` hash partitions of each kind."""
+
+    tables: DataFrame
+    parts: int
+    tokens: tuple[int, int]  # of all and of target documents
+    words: int
+    back_off: float
+    every_pair: bool
+
+
+def _parts(slices: DataFrame, part_tokens: int) -> int:
+    return (slices.agg(F.sum("n")).first()[0] or 0) // part_tokens + 1
+
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ce_target double, ce_background double, score double")
+def _pairs(s: Slice, parts: int) -> Iterator[pa.RecordBatch]:
+    keys, place = s.pairs()
+    yield from _parcels(PAIRS, s.at, keys, s.counted(place, len(keys)), parts)
+
+
+def _words(s: Slice, parts: int, some: np.ndarray | None = None) -> Iterator[pa.RecordBatch]:
+    n = len(s.contexts)
+    yield from _parcels(WORDS, s.at, s.contexts, s.counted(s.tokens, n) + s.counted(s.before, n, some), parts)
+
+
+def _every_key(s: Slice, parts: int) -> Iterator[pa.RecordBatch]:
+    yield from _words(s, parts)
+    yield from _pairs(s, parts)
+
+
+def _models(tables: DataFrame, parts: int, back_off: float, every_pair: bool) -> Models:
+    def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for row in _rows(batches):
+            c = unpacked(row["counts"], "<i8").reshape(_WIDTH[WORDS], -1)
+            yield pa.RecordBatch.from_arrays([pa.array([int(x)]) for x in (c[0].sum(), c[1].sum(), (c[0] > 0).sum())], names=["n", "wanted", "words"])
+
+    got = tables.where(F.col("kind") == WORDS).mapInArrow(sums, "n long, wanted long, words long").agg(*(F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n", "wanted", "words"))).first()
+    return Models(tables, parts, (got.n, got.wanted), got.words, back_off, every_pair)
+
+
+def count(slices: DataFrame, back_off: float = 50.0, every_pair: bool = True, part_tokens: int = PART_TOKENS) -> Models:
+    """Both models from coded slices; without `every_pair` only bigrams of the target are explicit."""
+    parts = _parts(slices, part_tokens)
+    if every_pair:
+        return _models(_summed(_sent(slices, lambda s: _every_key(s, parts)), "counts"), parts, back_off, True)
+    # which tokens follow an explicit bigram's first word is known after pairs are
+    explicit = _summed(_sent(slices, lambda s: _pairs(s, parts)), "pairs")
+    answers = _answered(_sent(slices, lambda s: _parcels(PAIRS, s.at, s.pairs()[0], None, parts)), explicit)
+
+    def listed(s: Slice, got: dict[int, np.ndarray]) -> Iterator[pa.RecordBatch]:
+        yield from _words(s, parts, got[PAIRS][1][s.pairs()[1]] > 0 if PAIRS in got else None)
+
+    return _models(explicit.unionByName(_summed(_met(slices, answers, listed, _SENT_SQL), "words")), parts, back_off, False)
+
+
+def fit(docs: DataFrame, target_ids: DataFrame, back_off: float = 50.0, every_pair: bool = False) -> Models:
+    """Count all documents and build both models."""
+    return count(coded(flagged(docs, target_ids)), back_off, every_pair)
+
+
+_OUT = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ce_target", pa.float64()), ("ce_background", pa.float64()), ("score", pa.float64())])
+
+
+_OUT_SQL = "doc_id long, n_tokens long, ce_target double, ce_background double, score double"
+
+
+def _losses(models: Models):
+    tokens, words, back_off, every_pair = models.tokens, models.words, models.back_off, models.every_pair
+
+    def use(s: Slice, got: dict[int, np.ndarray]) -> Iterator[pa.RecordBatch]:
+        owner, mean = np.repeat(np.arange(len(s.lengths)), s.lengths), [np.zeros(len(s.lengths))] * 2
+        if len(s.tokens):
+            place, pairs, mean = s.pairs()[1], got[PAIRS], []
+            for which in (1, 0):
+                explicit = pairs[which] if every_pair else np.where(pairs[1] > 0, pairs[which], 0)
+                p = (got[WORDS][which] + 1) / (tokens[which] + words + 1)
+                loss = np.log2(got[WORDS][2 + which] + back_off)[s.before] - np.log2(explicit[place] + back_off * p[s.tokens])
+                mean.append(np.bincount(owner, weights=loss, minlength=len(s.lengths)) / np.maximum(s.lengths, 1))
+        none = s.lengths == 0
+        yield pa.RecordBatch.from_arrays([pa.array(s.ids, mask=~s.named), pa.array(s.lengths), *(pa.array(x, pa.float64(), mask=none) for x in (*mean, mean[0] - mean[1]))], schema=_OUT)
+
+    return use
+
+
+def scored(slices: DataFrame, models: Models) -> DataFrame:
+    """(doc_id, n_tokens, ce_target, ce_background, score) of coded slices."""
+    parts = models.parts
+
+    def asked(s: Slice) -> Iterator[pa.RecordBatch]:
+        yield from _parcels(WORDS, s.at, s.contexts, None, parts)
+        yield from _parcels(PAIRS, s.at, s.pairs()[0], None, parts)
+
+    return _met(slices, _answered(_sent(slices, asked), models.tables), _losses(models), _OUT_SQL)
+
+
+def scored_by_own(slices: DataFrame, back_off: float = 50.0, part_tokens: int = PART_TOKENS) -> DataFrame:
+    """`scored` by the models of every pair of the same slices: keys travel once."""
+    parts = _parts(slices, part_tokens)
+    sizes = _models(_summed(_sent(slices, lambda s: _words(s, parts)), "words"), parts, back_off, True)
+    return _met(slices, _replied(_sent(slices, lambda s: _every_key(s, parts))), _losses(sizes), _OUT_SQL)
+
+
+def annotate(docs: DataFrame, models: Models) -> DataFrame:
+    """(doc_id, n_tokens, ce_target, ce_background, score)."""
+    return scored(coded(_texts(docs).withColumn("wanted", F.lit(False))), models)
 
 
-def target_documents(labels: DataFrame, at_most: int = 50_000) -> DataFrame:
-    """doc_ids of quality 1: a sample, bounded by `at_most`, picked by hash."""
-    good = labels.where("quality = 1 AND doc_id IS NOT NULL").select("doc_id").distinct()
-    return common.sampled(good, "doc_id", good.count(), at_most)
+def target_documents(labels: DataFrame) -> DataFrame:
+    """doc_ids of quality 1, all of them."""
+    return labels.where("quality = 1 AND doc_id IS NOT NULL").select("doc_id").distinct()

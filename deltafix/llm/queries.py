@@ -39,7 +39,8 @@ def op4_toxic_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op5_lm_difference(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = common.table(spark, sf_dir, "documents").select("doc_id", "text"), common.table(spark, sf_dir, "labels")
-    return lm_score.annotate(docs, lm_score.fit(docs, lm_score.target_documents(labels)))
+    # tokenized once, for the counts and for the scores
+    return lm_score.scored_by_own(lm_score.coded(lm_score.flagged(docs, lm_score.target_documents(labels))))
 
 
 def op6_benchmark_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
