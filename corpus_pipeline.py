@@ -6,9 +6,13 @@ Each stage gets what its predecessor kept, written as Parquet and read again.
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from deltafix.llm import common, decontaminate, langid, packing, secret_scan, simhash
 
+#: Names a row while its doc_id may be null or repeated.
+ROW = "_row_key"
+
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without letters, or of which no filter knows an n-gram, go."""
@@ -17,10 +21,14 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies the document of the least doc_id stays."""
-    named = common.written(simhash.near_duplicates(docs), "near-copies")
-    stay = named.where("component_id = doc_id").select("doc_id").distinct()
-    return docs.join(stay, "doc_id", "left_semi").select(*docs.columns)
+    """Of each group of near copies one row stays: that of the least doc_id (null is
+    the last), and of the least row key among rows of one doc_id."""
+    # written, so that all reads see the same keys
+    keyed = common.written(docs.withColumn(ROW, F.monotonically_increasing_id()), "rows")
+    named = simhash.near_duplicates(keyed.select(F.col(ROW).alias("doc_id"), "text")).select(F.col("doc_id").alias(ROW), "component_id")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", ROW)).alias("first")
+    stay = named.join(keyed.select(ROW, "doc_id"), ROW).groupBy("component_id").agg(first).select(F.col(f"first.{ROW}").alias(ROW))
+    return keyed.join(common.written(stay, "near-copies"), ROW, "left_semi").select(*docs.columns)
 
 
 def decontaminate_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

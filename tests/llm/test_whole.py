@@ -4,6 +4,7 @@ import math
 
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from deltafix.llm import lm_score
 
 
@@ -40,3 +41,13 @@ def test_language_models_of_every_pair_in_many_slices(spark):
             want.append((str(i), len(w), *(-sum(math.log2(p(h, x)) for h, x in zip(["<s>", *w], w)) / len(w) for p in (model(mine), model(every)))))
     for g, w in zip(got, sorted(want), strict=True):
         assert g[:2] == w[:2] and math.isclose(g[2], w[2]) and math.isclose(g[3], w[3])
+
+
+def test_one_row_of_each_group_of_near_copies_stays(spark):
+    long = [" ".join(f"{w}{i}" for i in range(200)) for w in "abcdef"]
+    rows = [(None, long[0]), (1, long[1]), (1, long[1]), (None, long[1]), (2, long[2]), (3, long[2]), (3, long[3]), (None, long[4]), (None, long[4]), (9, long[5]), (4, long[5])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    kept = corpus_pipeline.drop_near_copies(spark, docs, "")
+    got = sorted(((r.doc_id, r.text) for r in kept.collect()), key=lambda r: r[1])
+    assert kept.columns == docs.columns
+    assert got == [(None, long[0]), (1, long[1]), (2, long[2]), (3, long[3]), (None, long[4]), (4, long[5])]
