@@ -250,6 +250,18 @@ def math_cosine(spark, sf):
     return a.join(b, "label").where("a < b").select("a", "b", _r(cosine("ae", "be"), 6).alias("cos"))
 
 
+@_query("math_cosine_all", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS cos FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id <> b.vec_id JOIN (SELECT label, min(vec_id) AS first FROM embeddings GROUP BY 1) f ON f.label = a.label WHERE a.vec_id % 20 = 0 OR a.vec_id = f.first")
+def math_cosine_all(spark, sf, blocks: int = 64):
+    """Cosines of every vector to the query set of its label (ids divisible by 20
+    and the label's least id); a label's vectors are dealt over blocks, so none is one task."""
+    e = table(spark, sf, "embeddings")
+    every = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    first = e.groupBy("label").agg(F.min("vec_id").alias("first"))
+    a = e.join(first, "label").where("vec_id % 20 = 0 OR vec_id = first").select(F.col("vec_id").alias("a"), F.col("embedding").alias("ae"), "label", every.alias("block"))
+    b = e.select(F.col("vec_id").alias("b"), F.col("embedding").alias("be"), "label", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int").alias("block"))
+    return a.join(b, ["label", "block"]).where("a <> b").select("a", "b", _r(cosine("ae", "be"), 6).alias("cos"))
+
+
 @_query("arr_common_neighbours", "SELECT a.k AS a, b.k AS b, len(list_intersect(a.s, b.s)) AS common FROM (SELECT l_suppkey AS k, list(DISTINCT l_partkey) AS s FROM lineitem GROUP BY 1) a JOIN (SELECT l_suppkey AS k, list(DISTINCT l_partkey) AS s FROM lineitem GROUP BY 1) b ON b.k = a.k + 1")
 def arr_common_neighbours(spark, sf):
     n = table(spark, sf, "lineitem").groupBy(F.col("l_suppkey").alias("k")).agg(F.collect_set("l_partkey").alias("s"))
