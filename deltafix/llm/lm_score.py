@@ -191,6 +191,18 @@ def unpacked(body: bytes, kind: str, differences: bool = False) -> np.ndarray:
     return np.cumsum(x, dtype=kind) if differences else x
 
 
+def slim(counts: np.ndarray) -> bytes:
+    """Whole numbers >= 0 in as few bytes each as the largest needs, that number first."""
+    most = int(counts.max(initial=0))
+    size = next(b for b in (1, 2, 4, 8) if most < 1 << 8 * b)
+    return bytes([size]) + packed(counts.astype(f"<u{size}"))
+
+
+def unslim(body: bytes, width: int) -> np.ndarray:
+    """The counts of `slim`, one row for each of `width` kinds."""
+    return unpacked(memoryview(body)[1:], f"<u{body[0]}").reshape(width, -1).astype(np.int64)
+
+
 def mixed(before: np.ndarray, word: np.ndarray) -> np.ndarray:
     """64-bit key of a pair of hashes, in their order."""
     k = before * np.uint64(0x9E3779B97F4A7C15) + word
@@ -228,6 +240,8 @@ class Slice:
 
 
 def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+    # what the worker remembered to make slices is not needed any more
+    common.own_memory("lm_tables", lambda: None)
     for batch in batches:
         for i in range(batch.num_rows):
             yield {n: batch.column(n)[i].as_py() for n in batch.schema.names}
@@ -237,18 +251,18 @@ def _parcels(kind: int, at: int, keys: np.ndarray, counts: list[np.ndarray] | No
     """One row for each partition that some of the sorted keys belong to."""
     part = ((keys >> np.uint64(32)) * np.uint64(parts)) >> np.uint64(32)
     bounds = np.searchsorted(part, np.arange(parts + 1).astype(np.uint64))
-    counts = None if counts is None else np.stack(counts).astype("<i8")
+    counts = None if counts is None else np.stack(counts)
     some = [p for p in range(parts) if bounds[p + 1] > bounds[p]]
     for at_once in range(0, len(some), 256):
         ps = some[at_once : at_once + 256]
         cut = [slice(bounds[p], bounds[p + 1]) for p in ps]
-        values = [None if counts is None else packed(counts[:, c]) for c in cut]
+        values = [None if counts is None else slim(counts[:, c]) for c in cut]
         yield pa.RecordBatch.from_arrays([pa.array([kind] * len(ps), pa.int32()), pa.array(ps, pa.int32()), pa.array([at] * len(ps), pa.int64()), pa.array([packed(keys[c], True) for c in cut], pa.binary()), pa.array(values, pa.binary())], schema=_SENT)
 
 
 def _one(kind: int, part: int, at: int, keys: np.ndarray | None, counts: np.ndarray) -> pa.RecordBatch:
     body = None if keys is None else packed(keys, True)
-    return pa.RecordBatch.from_arrays([pa.array([kind], pa.int32()), pa.array([part], pa.int32()), pa.array([at], pa.int64()), pa.array([body], pa.binary()), pa.array([packed(counts.astype("<i8"))], pa.binary())], schema=_SENT)
+    return pa.RecordBatch.from_arrays([pa.array([kind], pa.int32()), pa.array([part], pa.int32()), pa.array([at], pa.int64()), pa.array([body], pa.binary()), pa.array([slim(counts)], pa.binary())], schema=_SENT)
 
 
 def _summed(sent: DataFrame, name: str) -> DataFrame:
@@ -268,7 +282,7 @@ def _summed(sent: DataFrame, name: str) -> DataFrame:
                 if held:
                     yield _one(*now, -1, *merged(now[0]))
                 held, size, least, now = [], 0, 2 * PART_TOKENS, to
-            held.append((unpacked(row["keys"], "<u8", True), unpacked(row["counts"], "<i8").reshape(_WIDTH[to[0]], -1)))
+            held.append((unpacked(row["keys"], "<u8", True), unslim(row["counts"], _WIDTH[to[0]])))
             size += len(held[-1][0])
             if size > least:
                 held = [merged(to[0])]
@@ -286,9 +300,9 @@ def _replied(sent: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def finished() -> pa.RecordBatch:
             place = np.unique(np.concatenate([k for _, k, _ in held]), return_inverse=True)[1]
-            sums = np.stack([np.bincount(place, weights=c) for c in np.concatenate([c for _, _, c in held], axis=1)]).astype("<i8")[:, place]
+            sums = np.stack([np.bincount(place, weights=c) for c in np.concatenate([c for _, _, c in held], axis=1)]).astype(np.int64)[:, place]
             ends = np.cumsum([len(k) for _, k, _ in held])
-            cut = [packed(sums[:, e - len(k) : e]) for e, (_, k, _) in zip(ends, held, strict=True)]
+            cut = [slim(sums[:, e - len(k) : e]) for e, (_, k, _) in zip(ends, held, strict=True)]
             n = len(held)
             return pa.RecordBatch.from_arrays([pa.array([now[0]] * n, pa.int32()), pa.array([now[1]] * n, pa.int32()), pa.array([x for x, _, _ in held], pa.int64()), pa.nulls(n, pa.binary()), pa.array(cut, pa.binary())], schema=_SENT)
 
@@ -299,7 +313,7 @@ def _replied(sent: DataFrame) -> DataFrame:
                 if held:
                     yield finished()
                 held, now = [], to
-            held.append((row["slice"], unpacked(row["keys"], "<u8", True), unpacked(row["counts"], "<i8").reshape(_WIDTH[to[0]], -1)))
+            held.append((row["slice"], unpacked(row["keys"], "<u8", True), unslim(row["counts"], _WIDTH[to[0]])))
         if held:
             yield finished()
 
@@ -316,7 +330,7 @@ def _answered(asked: DataFrame, tables: DataFrame) -> DataFrame:
             if to != now:
                 now, keys, counts = to, np.zeros(0, np.uint64), np.zeros((_WIDTH[to[0]], 0), np.int64)
             if row["slice"] < 0:
-                keys, counts = mine, unpacked(row["counts"], "<i8").reshape(len(counts), -1)
+                keys, counts = mine, unslim(row["counts"], len(counts))
                 continue
             got = np.zeros((len(counts), len(mine)), np.int64)
             if len(keys):
@@ -347,7 +361,7 @@ def _met(slices: DataFrame, answers: DataFrame, use, schema: str) -> DataFrame:
                     yield from finished()
                 now, got = Slice(row), {}
             else:
-                got.setdefault(row["kind"], []).append(unpacked(row["counts"], "<i8").reshape(_WIDTH[row["kind"]], -1))
+                got.setdefault(row["kind"], []).append(unslim(row["counts"], _WIDTH[row["kind"]]))
         if now is not None:
             yield from finished()
 
@@ -396,7 +410,7 @@ def _every_key(s: Slice, parts: int) -> Iterator[pa.RecordBatch]:
 def _models(tables: DataFrame, parts: int, back_off: float, every_pair: bool) -> Models:
     def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for row in _rows(batches):
-            c = unpacked(row["counts"], "<i8").reshape(_WIDTH[WORDS], -1)
+            c = unslim(row["counts"], _WIDTH[WORDS])
             yield pa.RecordBatch.from_arrays([pa.array([int(x)]) for x in (c[0].sum(), c[1].sum(), (c[0] > 0).sum())], names=["n", "wanted", "words"])
 
     got = tables.where(F.col("kind") == WORDS).mapInArrow(sums, "n long, wanted long, words long").agg(*(F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n", "wanted", "words"))).first()
