@@ -21,7 +21,10 @@ tiles hold, however many links there are. Components are joined from those.
 Defined results: a vector that is null, zero, or has null or non-finite
 components, and one without label, has no link and is its own component; rows
 with a repeated vec_id are vectors of their own; other columns are ignored; an
-empty table gives no rows; a null vec_id links but names no component.
+empty table gives no rows; a null vec_id links, is counted and joins others, but
+names no component (one of null ids alone has a null component_id), and is kept
+only there. Vectors of any finite length are compared: each is first divided by
+the power of two next to its largest component, which changes no cosine.
 """
 
 from __future__ import annotations
@@ -48,8 +51,14 @@ def quantised(unit: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.
     return q, s, np.linalg.norm(unit - near, axis=1) * up + 1e-15, np.linalg.norm(near, axis=1) * up + 1e-15
 
 
+def scaled(raw: np.ndarray) -> np.ndarray:
+    """Rows whose largest component is between 0.5 and 1, by exact powers of two."""
+    return np.ldexp(raw, -np.frexp(np.abs(raw).max(axis=1))[1][:, None])
+
+
 def unit_rows(raw: np.ndarray) -> np.ndarray:
-    return raw / np.linalg.norm(raw, axis=1)[:, None]
+    near = scaled(raw)
+    return near / np.linalg.norm(near, axis=1)[:, None]
 
 
 def linked(a: np.ndarray, b: np.ndarray, threshold: float, rows: int = 1024) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -57,6 +66,7 @@ def linked(a: np.ndarray, b: np.ndarray, threshold: float, rows: int = 1024) ->
 
     a, b: components in double precision, no zero rows.
     """
+    a, b = scaled(a), scaled(b)
     qa, sa, ea, na = quantised(unit_rows(a))
     qb, sb, eb, _ = quantised(unit_rows(b))
     right = qb.astype(np.float32).T.copy()
@@ -132,8 +142,9 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, tile_rows: int
     some = F.exists("embedding", lambda x: x != 0)
     fine = F.col("label").isNotNull() & F.col("embedding").isNotNull() & ~F.coalesce(bad, F.lit(True)) & F.coalesce(some, F.lit(False))
     marked = named.withColumn("fine", F.coalesce(fine, F.lit(False)))
-    classes = common.written(marked.where("fine AND vec_id IS NOT NULL").groupBy("label", "embedding").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies")).withColumn("dims", F.size("embedding")), "vector-classes")
+    classes = common.written(marked.where("fine").groupBy("label", "embedding").agg(F.min("vec_id").alias("least_id"), F.count("*").alias("copies")).withColumn("dims", F.size("embedding")).withColumn("rep", F.monotonically_increasing_id()), "vector-classes")
 
+    # a class goes by its place in that table, as its ids may be null
     n = classes.count()
     per_tile = max(1, tile_rows // 4)
     pivots = common.sampled(classes, "rep", n, min(most_pivots, max(1, n // per_tile))).select("label", "dims", "rep", "embedding").collect()
@@ -153,7 +164,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, tile_rows: int
                 groups.setdefault(key, []).append(i)
             for key, rows in groups.items():
                 if key in held.value:
-                    x = np.stack([flat[offsets[i] : offsets[i + 1]] for i in rows])
+                    x = scaled(np.stack([flat[offsets[i] : offsets[i + 1]] for i in rows]))
                     out[rows] = (x @ held.value[key].T).argmax(axis=1)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out)], names=[*batch.schema.names, "pivot"])
 
@@ -207,7 +218,10 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, tile_rows: int
     found = common.written(work.repartition("one", "two").select("one", "two", "dims_1", "rep_1", "copies_1", "vectors_1", "rep_2", "copies_2", "vectors_2").mapInArrow(compare, "rep long, linked long, least long"), "vector-links")
     joined = components(found, "rep", "least")
     total = found.groupBy("rep").agg(F.sum("linked").alias("linked"))
-    state = classes.join(total, "rep", "left").join(joined, F.col("rep") == F.col("node"), "left").select("label", "embedding", (F.coalesce("linked", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
-    good = marked.where("fine").join(state, ["label", "embedding"], "left").select("vec_id", F.coalesce("n_links", F.lit(0)).alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
+    # a component's name is its least vec_id
+    names = joined.join(classes.select("rep", "least_id"), F.col("node") == F.col("rep")).groupBy("component").agg(F.min("least_id").alias("name"))
+    named_by = joined.join(names, "component").select(F.col("node").alias("rep"), "name", F.lit(True).alias("has_links"))
+    state = classes.join(total, "rep", "left").join(named_by, "rep", "left").select("label", "embedding", (F.coalesce("linked", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.when(F.col("has_links"), F.col("name")).otherwise(F.col("least_id")).alias("component_id"))
+    good = marked.where("fine").join(state, ["label", "embedding"]).select("vec_id", "n_links", "component_id")
     rest = marked.where("NOT fine").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
-    return good.union(rest).withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
+    return good.union(rest).withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))
