@@ -39,34 +39,62 @@ ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
 SIZE = len(ALPHABET) + 1
 
 
-def _spans(text: Column, pattern: str, kind: int, group: Column | None = None, least: int = 0) -> Column:
-    """array<struct<start, kind, end>> of the pattern's matches, left to right.
+_SPAN = "array<struct<start:int,kind:int,end:int>>"
+#: Spans that are summed, and spans and code points that are looked through, at a time.
+CHUNK, BLOCK, PIECE = 256, 64, 1 << 14
+
+
+def _parts(items: str, size: int) -> Column:
+    """An array column cut into arrays of at most `size`; null if it is empty."""
+    places = F.sequence(F.lit(0), F.floor((F.size(items) - 1) / size).cast("int"))
+    return F.when(F.size(items) > 0, F.transform(places, lambda i: F.slice(items, i * size + 1, size)))
+
+
+def _walked(step: Column, kind: int) -> Column:
+    """Spans of (gap, len) structs, and the place after the last one."""
+    start = F.struct(F.lit(0).alias("at"), F.array().cast(_SPAN).alias("out"))
+    add = lambda a, x: F.struct((a["at"] + x["gap"] + x["len"]).alias("at"), F.concat(a["out"], F.array(F.struct((a["at"] + x["gap"]).alias("start"), F.lit(kind).alias("kind"), (a["at"] + x["gap"] + x["len"]).alias("end")))).alias("out"))
+    return F.aggregate(step, start, add)
+
+
+def _with_matches(df: DataFrame, name: str, pattern: str, kind: int) -> DataFrame:
+    """`df` with array<struct<start, kind, end>> of the pattern's matches in `_text`,
+    left to right; null without any.
 
     Matches and the texts between them alternate, so places are running sums of
-    their lengths.
+    their lengths: within chunks first, then over the chunks. Each step is a
+    column that the next one uses more than once, so it is computed once.
     """
-    whole = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    between = F.split(text, pattern, -1)
-    # start of match i: all that lies between up to it, and the matches before
-    step = F.zip_with(F.slice(between, 1, F.size(whole)), whole, lambda gap, m: F.struct(F.char_length(gap).alias("gap"), F.char_length(m).alias("len")))
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,kind:int,end:int>>").alias("out"))
-    walked = F.aggregate(step, start, lambda a, x: F.struct((a["at"] + x["gap"] + x["len"]).alias("at"), F.concat(a["out"], F.array(F.struct((a["at"] + x["gap"]).alias("start"), F.lit(kind).alias("kind"), (a["at"] + x["gap"] + x["len"]).alias("end")))).alias("out")), lambda a: a["out"])
-    if group is not None:
-        long = F.zip_with(walked, group, lambda s, g: F.struct(s.alias("s"), (F.char_length(g) >= least).alias("ok")))
-        walked = F.transform(F.filter(long, lambda x: x["ok"]), lambda x: x["s"])
-    none = F.array().cast("array<struct<start:int,kind:int,end:int>>")
-    return F.when(F.regexp_like(text, F.lit(pattern)), walked).otherwise(none)
+    whole = F.regexp_extract_all("_text", F.lit(pattern), F.lit(0))
+    between = F.split("_text", pattern, -1)
+    step = F.zip_with(F.slice(between, F.lit(1), F.size(between) - 1), whole, lambda gap, m: F.struct(F.char_length(gap).alias("gap"), F.char_length(m).alias("len")))
+    df = df.withColumn("_step", F.when(F.regexp_like("_text", F.lit(pattern)), step))
+    df = df.withColumn("_chunks", F.transform(_parts("_step", CHUNK), lambda c: _walked(c, kind)))
+    before = F.aggregate("_chunks", F.array(F.lit(0)), lambda a, c: F.concat(a, F.array(F.element_at(a, -1) + c["at"])))
+    moved = F.zip_with("_chunks", F.slice(before, F.lit(1), F.size("_chunks")), lambda c, at: F.transform(c["out"], lambda s: F.struct((s["start"] + at).alias("start"), s["kind"].alias("kind"), (s["end"] + at).alias("end"))))
+    return df.withColumn(name, F.when(F.col("_chunks").isNotNull(), F.flatten(moved))).drop("_step", "_chunks")
+
 
+def _none() -> Column:
+    return F.array().cast(_SPAN)
 
-def base_spans(text: Column) -> Column:
-    values = F.regexp_extract_all(text, F.lit(ASSIGN), F.lit(2))
-    return F.array_sort(F.concat(_spans(text, ASSIGN, 0, values, 6), _spans(text, ACCESS, 1), _spans(text, HEX, 2)))
+
+def with_base_spans(df: DataFrame, name: str = "_base") -> DataFrame:
+    """`df` with the base spans of `_text`, sorted."""
+    df = _with_matches(df, "_assign", ASSIGN, 0)
+    values = F.regexp_extract_all("_text", F.lit(ASSIGN), F.lit(2))
+    long = F.zip_with("_assign", values, lambda s, g: F.struct(s.alias("s"), (F.char_length(g) >= 6).alias("ok")))
+    df = df.withColumn("_assign", F.when(F.col("_assign").isNotNull(), F.transform(F.filter(long, lambda x: x["ok"]), lambda x: x["s"])))
+    df = _with_matches(_with_matches(df, "_access", ACCESS, 1), "_hex", HEX, 2)
+    every = F.concat(*(F.coalesce(c, _none()) for c in ("_assign", "_access", "_hex")))
+    return df.withColumn(name, F.array_sort(every)).drop("_assign", "_access", "_hex")
 
 
 def _transitions(run: Column) -> Column:
     """array<int>: one number for each neighbouring pair of characters."""
-    codes = F.transform(F.split(run, ""), lambda c: F.when(F.instr(F.lit(ALPHABET), c) > 0, F.instr(F.lit(ALPHABET), c) - 1).otherwise(SIZE - 1))
-    return F.zip_with(F.slice(codes, F.lit(1), F.size(codes) - 1), F.slice(codes, F.lit(2), F.size(codes) - 1), lambda a, b: a * SIZE + b)
+    code = lambda c: F.when(F.instr(F.lit(ALPHABET), c) > 0, F.instr(F.lit(ALPHABET), c) - 1).otherwise(SIZE - 1)
+    letters = F.split(run, "")
+    return F.zip_with(F.slice(letters, F.lit(1), F.size(letters) - 1), F.slice(letters, F.lit(2), F.size(letters) - 1), lambda a, b: code(a) * SIZE + code(b))
 
 
 def _drawn(text: Column) -> Column:
@@ -98,29 +126,31 @@ def train(docs: DataFrame, fit_rows: int = 20_000, lean: float = 8.0) -> list[fl
     return [math.log(tables[0][a][b]) - math.log(tables[1][a][b]) for a in range(SIZE) for b in range(SIZE)]
 
 
-def all_spans(text: Column, weights: Column, margin: float) -> Column:
-    """Base spans and those the Markov models add, in order."""
-    base = base_spans(text)
-    runs = F.regexp_extract_all(text, F.lit(RUN), F.lit(0))
-
-    def likely(run: Column) -> Column:
-        pairs = _transitions(run)
-        score = F.aggregate(pairs, F.lit(0.0), lambda s, p: s + F.element_at(weights, p + 1))
-        mixed = F.regexp_like(run, F.lit("[0-9]")) & F.regexp_like(run, F.lit("[A-Za-z]"))
-        return mixed & (score >= F.lit(margin) * F.size(pairs))
-
-    found = F.zip_with(_spans(text, RUN, 3), runs, lambda s, r: F.struct(s.alias("s"), F.coalesce(likely(r), F.lit(False)).alias("ok")))
-    more = F.transform(F.filter(found, lambda x: x["ok"]), lambda x: x["s"])
-    free = F.filter(more, lambda m: ~F.exists(base, lambda s: (s["start"] < m["end"]) & (s["end"] > m["start"])))
-    return F.when(F.regexp_like(text, F.lit(RUN)), F.array_sort(F.concat(base, free))).otherwise(base)
+def _score(run: Column, weights: Column) -> Column:
+    """(sum, n) of a run's log-likelihood ratios."""
+    start = F.struct(F.lit(0.0).alias("sum"), F.lit(0).alias("n"))
+    return F.aggregate(_transitions(run), start, lambda a, p: F.struct((a["sum"] + F.element_at(weights, p + 1)).alias("sum"), (a["n"] + 1).alias("n")), lambda a: a["sum"] / a["n"])
 
 
 def with_spans(docs: DataFrame, weights: list[float], margin: float = 2.5, name: str = "spans") -> DataFrame:
-    """`docs` with an array of (start, kind, end) structs."""
+    """`docs` with an array of (start, kind, end) structs: base spans, and the runs
+    that the models add, in order."""
+    columns = [c for c in docs.columns if c != name]
+    # held as one constant array
     table = F.array(*[F.lit(float(w)) for w in weights])
-    # held as one constant array; the spans are computed once and then only read
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    return docs.withColumn(name, all_spans(text, table, margin))
+    df = with_base_spans(docs.withColumn("_text", F.coalesce(F.col("text").cast("string"), F.lit(""))))
+    df = _with_matches(df, "_runs", RUN, 3)
+    mixed = lambda r: F.regexp_like(r, F.lit("[0-9]")) & F.regexp_like(r, F.lit("[A-Za-z]"))
+    likely = lambda r: F.when(mixed(r), _score(r, table) >= F.lit(margin)).otherwise(F.lit(False))
+    tried = F.zip_with("_runs", F.regexp_extract_all("_text", F.lit(RUN), F.lit(0)), lambda s, r: F.struct(s.alias("s"), likely(r).alias("ok")))
+    df = df.withColumn("_found", F.when(F.col("_runs").isNotNull(), F.transform(F.filter(tried, lambda x: x["ok"]), lambda x: x["s"])))
+    # blocks of base spans are asked first, by where they begin and end
+    block = lambda b: F.struct(F.get(b, F.lit(0))["start"].alias("start"), F.array_max(F.transform(b, lambda s: s["end"])).alias("end"), b.alias("spans"))
+    df = df.withColumn("_blocks", F.coalesce(F.transform(_parts("_base", BLOCK), block), F.array().cast(f"array<struct<start:int,end:int,spans:{_SPAN}>>")))
+    overlap = lambda a, b: (a["start"] < b["end"]) & (a["end"] > b["start"])
+    free = F.filter("_found", lambda m: ~F.exists("_blocks", lambda b: overlap(m, b) & F.exists(b["spans"], lambda s: overlap(m, s))))
+    free = F.when(F.size("_blocks") > 0, free).otherwise(F.col("_found"))
+    return df.withColumn(name, F.when(F.size("_found") > 0, F.array_sort(F.concat("_base", free))).otherwise(F.col("_base"))).select(*columns, name)
 
 
 def _listed(spans: Column) -> Column:
@@ -140,7 +170,18 @@ def masked(docs: DataFrame, weights: list[float], margin: float = 2.5, mask: str
     """`docs` with each span, or union of spans that meet, replaced by the mask."""
     columns = docs.columns
     held = with_spans(docs, weights, margin, "__spans")
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-    step = lambda a, s: F.when(s["start"] >= a["at"], F.struct(s["end"].alias("at"), F.concat(a["out"], F.substring(F.col("text"), a["at"] + 1, s["start"] - a["at"]), F.lit(mask)).alias("out"))).otherwise(F.struct(F.greatest(a["at"], s["end"]).alias("at"), a["out"].alias("out")))
-    rebuilt = F.aggregate("__spans", start, step, lambda a: F.concat(a["out"], F.substring(F.col("text"), a["at"] + 1, F.char_length("text"))))
-    return held.withColumn("text", F.when(F.size("__spans") > 0, rebuilt).otherwise(F.col("text"))).select(*columns)
+    firsts = F.transform(F.sequence(F.lit(0), F.floor((F.char_length("text") - 1) / PIECE).cast("int")), lambda i: i * PIECE)
+
+    def piece(first: Column) -> Column:
+        mine = F.filter("__spans", lambda s: (s["start"] < first + PIECE) & (s["end"] > first))
+        return F.struct(first.alias("first"), F.substring(F.col("text"), first + 1, F.lit(PIECE)).alias("part"), mine.alias("mine"))
+
+    def rebuilt(p: Column) -> Column:
+        # a span that began before this piece masks from its beginning, without a mask of its own
+        cut = lambda a, b: F.substring(p["part"], a - p["first"] + 1, F.greatest(b - a, F.lit(0)))
+        step = lambda a, s: F.when(s["start"] >= a["at"], F.struct(s["end"].alias("at"), F.concat(a["out"], cut(a["at"], s["start"]), F.lit(mask)).alias("out"))).otherwise(F.struct(F.greatest(a["at"], s["end"]).alias("at"), a["out"].alias("out")))
+        return F.aggregate(p["mine"], F.struct(p["first"].alias("at"), F.lit("").alias("out")), step, lambda a: F.concat(a["out"], cut(a["at"], p["first"] + PIECE)))
+
+    held = held.withColumn("__pieces", F.when(F.size("__spans") > 0, F.transform(firsts, piece)))
+    whole = F.when(F.col("__pieces").isNotNull(), F.array_join(F.transform("__pieces", rebuilt), "")).otherwise(F.col("text"))
+    return held.withColumn("text", whole).select(*columns)
