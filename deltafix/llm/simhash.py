@@ -59,9 +59,9 @@ def shingle_hashes(text: str, words: int = 4, seed: int = 42) -> list[int]:
     return [xxh64_intdigest(line[a:b], seed) for a, b in zip(starts, ends[words - 1 :], strict=False)]
 
 
-def fingerprint(hashes: list[int]) -> int:
+def fingerprint(hashes: list[int] | np.ndarray) -> int:
     """A bit is 1 if it is set in over half of the hashes."""
-    if not hashes:
+    if not len(hashes):
         return 0
     bits = np.unpackbits(np.array(hashes, "<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
     return int.from_bytes(np.packbits(bits.sum(axis=0, dtype=np.int64) * 2 > len(hashes), bitorder="little").tobytes(), "little")
@@ -189,53 +189,62 @@ def forest(fp: np.ndarray, rep: np.ndarray, home: np.ndarray, radius: int) -> It
                 yield a, b
 
 
-def links(classes: DataFrame, radius: int = 4, cell_rows: int = 1 << 16) -> DataFrame:
-    """(u, v) edges between class names that connect all fingerprints linked."""
-    if radius > 5:
-        raise ValueError("three blocks leave at most one differing bit in one of them only up to 5 bits")
-    copies = replicated(classes)
-    # cells that are too large for one task, however many there are
+def _dealt(copies: DataFrame, cell_rows: int) -> DataFrame:
+    """Rows by cell and share, sorted: those at home are split over the shares of a
+    cell that is too large for one task, the others copied to each."""
+    rest = [c for c in copies.columns if c not in ("cell", "home")]
     full = copies.groupBy("cell").count().where(F.col("count") > cell_rows).select("cell", F.ceil(F.col("count") / cell_rows).cast("int").alias("shares"))
     full = common.written(full, "cells")
     if full.limit(1).count():
         dealt = copies.join(full, "cell", "left").withColumn("shares", F.coalesce("shares", F.lit(1)))
-        own = F.pmod(F.xxhash64("fp"), F.col("shares").cast("long")).cast("int")
+        own = F.pmod(F.xxhash64("rep"), F.col("shares").cast("long")).cast("int")
         every = F.sequence(F.lit(0), F.col("shares") - 1)
-        copies = dealt.select("cell", "fp", "rep", "home", own.alias("own"), F.explode(every).alias("share")).select("cell", "share", "fp", "rep", (F.col("home") & (F.col("own") == F.col("share"))).alias("home"))
+        copies = dealt.select("cell", *rest, "home", own.alias("own"), F.explode(every).alias("share")).select("cell", "share", *rest, (F.col("home") & (F.col("own") == F.col("share"))).alias("home"))
     else:
-        copies = copies.select("cell", F.lit(0).alias("share"), "fp", "rep", "home")
-    out = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+        copies = copies.select("cell", F.lit(0).alias("share"), *rest, "home")
+    return copies.repartition("cell", "share").sortWithinPartitions("cell", "share")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def cells() -> Iterator[pa.Table]:
-            rest = None
-            for batch in batches:
-                now = pa.Table.from_batches([batch] if rest is None else [*rest.to_batches(), batch])
-                cell = now.column("cell").to_numpy()
-                share = now.column("share").to_numpy()
-                new = np.flatnonzero((np.diff(cell) != 0) | (np.diff(share) != 0)) + 1
-                last = int(new[-1]) if len(new) else 0
-                if last:
-                    yield now.slice(0, last)
-                rest = now.slice(last)
-            if rest is not None:
-                yield rest
-
-        for some in cells():
-            cell, share, fp, rep = (some.column(c).to_numpy() for c in ("cell", "share", "fp", "rep"))
-            home = some.column("home").to_numpy()
-            bounds = [0, *(np.flatnonzero((np.diff(cell) != 0) | (np.diff(share) != 0)) + 1).tolist(), len(cell)]
-            found: list[tuple[int, int]] = []
-            for a, b in zip(bounds, bounds[1:], strict=False):
-                if b - a > 1:
-                    found += forest(fp[a:b], rep[a:b], home[a:b], radius)
-                if len(found) > 50_000:
-                    yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in found], pa.int64()), pa.array([x for _, x in found], pa.int64())], schema=out)
-                    found = []
-            if found:
-                yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in found], pa.int64()), pa.array([x for _, x in found], pa.int64())], schema=out)
-
-    return copies.repartition("cell", "share").sortWithinPartitions("cell", "share").mapInArrow(run, "u long, v long")
+
+def _cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """Each share of a cell with more than one row, whole."""
+    rest = None
+    for batch in batches:
+        now = pa.Table.from_batches([batch] if rest is None else [*rest.to_batches(), batch])
+        cell, share = now.column("cell").to_numpy(), now.column("share").to_numpy()
+        new = (np.flatnonzero((np.diff(cell) != 0) | (np.diff(share) != 0)) + 1).tolist()
+        for a, b in zip([0, *new], new, strict=False):
+            if b - a > 1:
+                yield now.slice(a, b - a)
+        rest = now.slice(new[-1] if new else 0)
+    if rest is not None and rest.num_rows > 1:
+        yield rest
+
+
+_LINK = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+
+
+def _found(cells: Iterator[pa.Table], pairs) -> Iterator[pa.RecordBatch]:
+    """What `pairs` gives for each cell, many in a batch."""
+    found: list[tuple[int, int]] = []
+    batch = lambda: pa.RecordBatch.from_arrays([pa.array([x for x, _ in found], pa.int64()), pa.array([x for _, x in found], pa.int64())], schema=_LINK)
+    for cell in cells:
+        found += pairs(cell)
+        if len(found) > 50_000:
+            yield batch()
+            found = []
+    if found:
+        yield batch()
+
+
+def links(classes: DataFrame, radius: int = 4, cell_rows: int = 1 << 16) -> DataFrame:
+    """(u, v) edges between class names that connect all fingerprints linked."""
+    if radius > 5:
+        raise ValueError("three blocks leave at most one differing bit in one of them only up to 5 bits")
+
+    def pairs(cell: pa.Table) -> Iterator[tuple[int, int]]:
+        return forest(*(cell.column(c).to_numpy() for c in ("fp", "rep", "home")), radius)
+
+    return _dealt(replicated(classes), cell_rows).mapInArrow(lambda batches: _found(_cells(batches), pairs), "u long, v long")
 
 
 def near_duplicates(docs: DataFrame, words: int = 4, radius: int = 4) -> DataFrame:
@@ -245,3 +254,201 @@ def near_duplicates(docs: DataFrame, words: int = 4, radius: int = 4) -> DataFra
     joined = components(links(classes.where("rep IS NOT NULL"), radius))
     named = classes.join(joined, F.col("rep") == F.col("node"), "left").select("fp", F.coalesce("component", "rep").alias("component_id"), "copies")
     return fps.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", "copies")
+
+
+#: Blocks of 23 bits of the word prints, two from each of three 64-bit prints.
+_BLOCKS, _SKETCH = 6, 16
+_FACTORS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)
+
+
+def _spread(h: np.ndarray, factor: int) -> np.ndarray:
+    x = h * np.uint64(factor)
+    x = (x ^ (x >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return x ^ (x >> np.uint64(32))
+
+
+def marks(text: str, words: int) -> tuple[bytes, list[int], bytes]:
+    """(digest of the set of shingles, block values of the SimHash of the set of
+    words, a byte of each of some minima over the shingles)."""
+    from hashlib import blake2b
+
+    from xxhash import xxh64_intdigest
+
+    some = np.unique(np.array(shingle_hashes(text, words), "<u8"))
+    digest = blake2b(some.tobytes(), digest_size=16).digest()
+    if not len(some):
+        return digest, [0] * _BLOCKS, bytes(_SKETCH)
+    each = np.array([xxh64_intdigest(w, 42) for w in set(text.encode("utf-8").lower().split())], np.uint64)
+    prints = [fingerprint(_spread(each, f)) for f in _FACTORS]
+    blocks = [p >> shift & (1 << 23) - 1 for p in prints for shift in (0, 23)]
+    odd = np.arange(1, 2 * _SKETCH, 2, dtype=np.uint64) * np.uint64(_FACTORS[0]) | np.uint64(1)
+    least = np.concatenate([(some[a : a + 4096, None] * odd).min(axis=0)[None] for a in range(0, len(some), 4096)]).min(axis=0)
+    return digest, blocks, (_spread(least, _FACTORS[1]) >> np.uint64(56)).astype(np.uint8).tobytes()
+
+
+def _marked(docs: DataFrame, words: int) -> DataFrame:
+    """(row, digest, blocks, sketch)."""
+    common.ship(docs.sparkSession)
+    out = pa.schema([("row", pa.int64()), ("digest", pa.binary()), ("blocks", pa.list_(pa.int32())), ("sketch", pa.binary())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        common.own_memory("simhash", lambda: None)
+        for batch in batches:
+            for part in common.slices(batch, "text"):
+                got = [marks(t, words) for t in common.texts_of(part, "text")]
+                yield pa.RecordBatch.from_arrays([part.column("row"), *(pa.array(c, f.type) for c, f in zip(zip(*got, strict=True), list(out)[1:], strict=True))], schema=out)
+
+    return docs.select("row", "text").mapInArrow(run, "row long, digest binary, blocks array<int>, sketch binary")
+
+
+def _at_anchors(classes: DataFrame) -> DataFrame:
+    """Each class at every anchor, of each block, that it can meet a neighbour at."""
+    out = pa.schema([("cell", pa.int64()), ("value", pa.int32()), ("rep", pa.int64()), ("sketch", pa.binary()), ("refused", pa.list_(pa.int64())), ("home", pa.bool_())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cover = covers()[0]
+        for batch in batches:
+            for at in range(0, batch.num_rows, 10_000):
+                part = batch.slice(at, 10_000)
+                values = part.column("blocks").flatten().to_numpy().reshape(-1, _BLOCKS).astype(np.int64)
+                for block in range(_BLOCKS):
+                    row, anchor, home = cover.anchors(values[:, block])
+                    yield pa.RecordBatch.from_arrays([pa.array(anchor | block << 32), pa.array(values[row, block].astype(np.int32)), *(part.column(c).take(pa.array(row)) for c in ("rep", "sketch", "refused")), pa.array(home)], schema=out)
+
+    return classes.select("blocks", "rep", "sketch", "refused").mapInArrow(run, "cell long, value int, rep long, sketch binary, refused array<long>, home boolean")
+
+
+def _likely(cell: pa.Table, least: int) -> Iterator[tuple[int, int]]:
+    """A spanning forest of the pairs in a cell that differ in at most one bit of its
+    block and agree in `least` bytes of their sketches, the most alike first; pairs
+    that were refused before are none."""
+    value, rep = cell.column("value").to_numpy(), cell.column("rep").to_numpy()
+    home = np.flatnonzero(cell.column("home").to_numpy(zero_copy_only=False))
+    sketch = np.frombuffer(b"".join(cell.column("sketch").to_pylist()), np.uint8).reshape(-1, _SKETCH)
+    no = {(int(r), x) for r, some in zip(rep, cell.column("refused").to_pylist(), strict=True) for x in some or ()}
+    parent: dict[int, int] = {}
+
+    def root(x: int) -> int:
+        while parent.setdefault(x, x) != x:
+            parent[x] = x = parent[parent[x]]
+        return x
+
+    step = max(1, 1_000_000 // len(value))
+    for at in range(0, len(home), step):
+        i, j = np.nonzero(np.bitwise_count(value[home[at : at + step]][:, None] ^ value[None, :]) <= 1)
+        i = home[at + i]
+        apart = rep[i] != rep[j]
+        i, j = i[apart], j[apart]
+        same = (sketch[i] == sketch[j]).sum(axis=1)
+        order = np.argsort(-same, kind="stable")
+        order = order[same[order] >= least]
+        for a, b in zip(rep[i[order]].tolist(), rep[j[order]].tolist(), strict=True):
+            if no and (a, b) in no:
+                continue
+            x, y = root(a), root(b)
+            if x != y:
+                parent[max(x, y)] = min(x, y)
+                yield (a, b) if a < b else (b, a)
+
+
+def _sets(rows: DataFrame, docs: DataFrame, words: int) -> DataFrame:
+    """(row, hashes): the sorted set of shingles of some rows, written."""
+    out = pa.schema([("row", pa.int64()), ("hashes", pa.binary())])
+
+    def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in common.slices(batch, "text"):
+                sets = [np.unique(np.array(shingle_hashes(t, words), "<u8")).tobytes() for t in common.texts_of(part, "text")]
+                yield pa.RecordBatch.from_arrays([part.column("row"), pa.array(sets, pa.binary())], schema=out)
+
+    # the ids go to the texts as long as they fit
+    few = F.broadcast(rows) if rows.count() <= 5_000_000 else rows
+    return common.written(docs.select("row", "text").join(few, "row", "left_semi").mapInArrow(listed, "row long, hashes binary"), "near-sets")
+
+
+def _alike(x: pa.Scalar, y: pa.Scalar, similarity: float) -> bool:
+    p, q = (np.frombuffer(z.as_buffer(), "<u8") for z in (x, y))
+    if min(len(p), len(q)) < similarity * max(len(p), len(q)):
+        return False
+    shared = len(np.intersect1d(p, q, assume_unique=True))
+    return shared >= similarity * (len(p) + len(q) - shared)
+
+
+def _checked(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """(u, v, ok): whether the sets of two rows are that similar, exactly."""
+    both = pairs.join(sets.select(F.col("row").alias("u"), F.col("hashes").alias("a")), "u").join(sets.select(F.col("row").alias("v"), F.col("hashes").alias("b")), "v")
+
+    def compared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ok = [_alike(x, y, similarity) for x, y in zip(batch.column("a"), batch.column("b"), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column("u"), batch.column("v"), pa.array(ok, pa.bool_())], names=["u", "v", "ok"])
+
+    return common.written(both.select("u", "v", "a", "b").mapInArrow(compared, "u long, v long, ok boolean"), "near-pairs")
+
+
+def _solved(members: DataFrame, similarity: float) -> DataFrame:
+    """(u, v): a spanning forest of the similar pairs of each group (cell, rep, hashes),
+    all of which are compared; the groups are small."""
+
+    def pairs(group: pa.Table) -> Iterator[tuple[int, int]]:
+        rep, hashes = group.column("rep").to_pylist(), group.column("hashes")
+        root = list(range(len(rep)))
+        for i in range(len(rep)):
+            for j in range(i):
+                if root[i] != root[j] and _alike(hashes[i], hashes[j], similarity):
+                    was, now = root[i], root[j]
+                    root = [now if r == was else r for r in root]
+                    yield min(rep[i], rep[j]), max(rep[i], rep[j])
+
+    dealt = members.select("cell", F.lit(0).alias("share"), "rep", "hashes").repartition("cell").sortWithinPartitions("cell")
+    return dealt.mapInArrow(lambda batches: _found(_cells(batches), pairs), "u long, v long")
+
+
+def similar(docs: DataFrame, words: int = 5, similarity: float = 0.8, cell_rows: int = 1 << 14, small: tuple[int, int] = (256, 32 << 20)) -> DataFrame:
+    """(row, component): classes of documents whose sets of shingles have a Jaccard
+    similarity of at least `similarity`, joined by links.
+
+    docs: (row, text), `row` a unique long; a component goes by its least row.
+    Rows of equal sets are one class first (so texts without words are). SimHash is
+    taken of the set of words, three times 64 bits, as of two documents with much
+    the same shingles it differs in few bits; what meets at an anchor of one of six
+    blocks of 23 bits and has at most one bit there that differs is a candidate. A
+    cell gives a spanning forest of its candidates, whose pairs are then compared
+    exactly. Of a group in which one fails all pairs are compared, in one task if it
+    is small; a group that isn't is searched again without the pairs that failed,
+    until all that is left holds. A pair is lost only if no block brings it together.
+    """
+    marked = common.written(_marked(docs, words), "marks")
+    classes = common.written(marked.groupBy("digest").agg(F.min_by(F.struct("blocks", "sketch"), "row").alias("m"), F.min("row").alias("rep")).select("digest", "rep", "m.blocks", "m.sketch"), "mark-classes")
+    # a minimum is shared with the probability of the similarity; three deviations less
+    least = max(1, int(_SKETCH * similarity - 3 * (_SKETCH * similarity * (1 - similarity)) ** 0.5))
+    none = F.lit(None).cast("array<long>")
+    now, known, sets = classes.withColumn("refused", none), None, None
+    while True:
+        found = _dealt(_at_anchors(now), cell_rows).mapInArrow(lambda batches: _found(_cells(batches), lambda c: _likely(c, least)), "u long, v long").distinct()
+        if known is not None:
+            found = found.join(known.select("u", "v"), ["u", "v"], "left_anti")
+        found = common.written(found, "near-candidates")
+        # later rounds meet again what the first one listed
+        sets = sets or _sets(common.written(found.select(F.explode(F.array("u", "v")).alias("row")).distinct(), "near-rows"), docs, words)
+        checked = _checked(found, sets, similarity)
+        known = checked if known is None else common.written(known.unionByName(checked), "near-known")
+        bad = checked.where("NOT ok")
+        if not bad.limit(1).count():
+            break
+        groups = components(known, "u", "v")
+        hit = bad.join(groups, F.col("u") == F.col("node")).select("component").distinct()
+        members = common.written(groups.join(hit, "component", "left_semi").join(sets, F.col("node") == F.col("row")).select(F.col("component").alias("cell"), F.col("node").alias("rep"), "hashes"), "near-members")
+        fits = (F.count("*") <= small[0]) & (F.sum(F.octet_length("hashes")) <= small[1])
+        kinds = common.written(members.groupBy("cell").agg(fits.alias("fits")), "near-kinds")
+        solved = _solved(members.join(kinds.where("fits"), "cell", "left_semi"), similarity).withColumn("ok", F.lit(True))
+        known = common.written(known.unionByName(solved).distinct(), "near-known")
+        again = members.join(kinds.where("NOT fits"), "cell", "left_semi").select("rep")
+        if not again.limit(1).count():
+            break
+        no = known.where("NOT ok")
+        both = no.select(F.col("u").alias("rep"), F.col("v").alias("x")).union(no.select("v", "u"))
+        now = common.written(classes.join(again, "rep", "left_semi").join(both.groupBy("rep").agg(F.collect_list("x").alias("refused")), "rep", "left"), "near-again")
+    joined = components(known.where("ok"), "u", "v")
+    named = classes.join(joined, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("component", "rep").alias("component"))
+    return marked.select("row", "digest").join(named, "digest").select("row", "component")

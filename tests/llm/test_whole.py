@@ -51,3 +51,31 @@ def test_one_row_of_each_group_of_near_copies_stays(spark):
     got = sorted(((r.doc_id, r.text) for r in kept.collect()), key=lambda r: r[1])
     assert kept.columns == docs.columns
     assert got == [(None, long[0]), (1, long[1]), (2, long[2]), (3, long[3]), (None, long[4]), (4, long[5])]
+
+
+def test_near_copies_by_five_word_shingles_against_brute_force(spark):
+    import random
+
+    from deltafix.llm import simhash
+
+    rng = random.Random(5)
+    rows = []
+    for g in range(25):
+        base = [f"w{rng.randrange(400)}" for _ in range(rng.choice((30, 120, 300)))]
+        for _ in range(rng.randrange(1, 5)):
+            text = [w if rng.random() > rng.choice((0.0, 0.01, 0.03)) else f"x{rng.randrange(9999)}" for w in base]
+            rows.append(" ".join(text))
+            base = text if g % 2 else base
+    rows += ["", None, " \n", "one two", "One  two", "one two three"]
+    docs = spark.createDataFrame(list(enumerate(rows)), "row long, text string").repartition(3)
+    sets = [frozenset(simhash.shingle_hashes(t or "", 5)) for t in rows]
+    least = list(range(len(rows)))
+    for _ in rows:
+        for i, a in enumerate(sets):
+            for j, b in enumerate(sets[:i]):
+                if a == b or a and b and len(a & b) >= 0.8 * len(a | b):
+                    least[i] = least[j] = min(least[i], least[j])
+    # small=(1, 0): no group is small, all are searched again until no pair fails
+    for small in ((256, 1 << 20), (1, 0)):
+        got = {r.row: r.component for r in simhash.similar(docs, cell_rows=40, small=small).collect()}
+        assert [got[i] for i in range(len(rows))] == least
