@@ -8,10 +8,10 @@ grouped minimum (combined before the shuffle), the rewiring a join on the node.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from deltafix.session import discard, written
+from deltafix.session import discard, fresh_path
 
 
 def _stars(both: DataFrame, least: DataFrame) -> DataFrame:
@@ -37,13 +37,27 @@ def components(edges: DataFrame, a: str = "u", b: str = "v", max_rounds: int = 6
     which its count and a sum of hashes tell.
     """
     pair = edges.where(f"`{a}` IS NOT NULL AND `{b}` IS NOT NULL AND `{a}` <> `{b}`")
-    now = written(pair.select(F.greatest(a, b).cast("long").alias("u"), F.least(a, b).cast("long").alias("v")).distinct(), "edges")
-    before = None
+    now, before = _marked(pair.select(F.greatest(a, b).cast("long").alias("u"), F.least(a, b).cast("long").alias("v")).distinct())
     for _ in range(max_rounds):
-        mark = now.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.lit(0)).alias("h")).first()
-        if mark == before or not mark.n:
-            return now.select(F.col("u").alias("node"), F.col("v").alias("component")).union(now.select("v", "v")).distinct()
-        before, old = mark, now
-        now = written(_round(old), "edges")
+        if not before[0]:
+            break
+        old, (now, mark) = now, _marked(_round(now))
+        if mark == before:
+            discard(old)
+            break
         discard(old)
-    raise RuntimeError(f"components: not stable after {max_rounds} rounds")
+        before = mark
+    else:
+        raise RuntimeError(f"components: not stable after {max_rounds} rounds")
+    return now.select(F.col("u").alias("node"), F.col("v").alias("component")).union(now.select("v", "v")).distinct()
+
+
+def _marked(edges: DataFrame) -> tuple[DataFrame, tuple[int, int]]:
+    """Edges as a written table; their number and a sum of hashes, from the writing job."""
+    seen, spark = Observation(), edges.sparkSession
+    path = fresh_path(spark, "edges")
+    h = F.sum(F.pmod(F.xxhash64("u", "v"), F.lit(1 << 31)))
+    edges.observe(seen, F.count(F.lit(1)).alias("n"), F.coalesce(h, F.lit(0)).alias("h")).write.parquet(path)
+    out = spark.read.schema("u long, v long").parquet(path)
+    out._deltafix_path = path
+    return out, (seen.get["n"], seen.get["h"])
