@@ -201,7 +201,7 @@ def sim_matcher(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, p
     raised = back.select("v", "u", F.lit(1).cast("long").alias("x"), F.lit(0).cast("long").alias("ts"))
     fresh = spec.initial(after).join(old.state, ["v", "u"], "left_anti").withColumn("ts", F.lit(0).cast("long"))
     base = written(old.state.join(back, ["v", "u"], "left_anti").select("v", "u", "x", "ts").unionByName(raised).unionByName(fresh), "sim-base")
-    out = run_fixpoint(spec, after, base, seeds.union(back).distinct(), clock=old.clock, metrics=m)
+    out = run_fixpoint(spec, after, base, seeds.union(back).union(fresh.select("v", "u")).distinct(), clock=old.clock, metrics=m)
     out.state = written(out.state, "sim-state")
     return out
 

@@ -18,6 +18,9 @@ def process_unitwise(step, graph: PropertyGraph, old: FixpointResult, batch: Upd
     for row in units(batch):
         one = as_batch(spark, [row])
         now = step(g, now, one)
-        g = g.apply(one)
-        g = g.with_edges(written(g.edges, "edges"))
+        if now.graph is not None:
+            g = now.graph
+        else:
+            g = g.apply(one)
+            g = g if g.tables else g.with_edges(written(g.edges, "edges"))
     return now

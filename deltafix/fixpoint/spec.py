@@ -4,10 +4,13 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from deltafix.graph.model import PropertyGraph
+from deltafix.graph.store import as_local, at, beside, joined, local_rows, looked_up
 
 
 class NotFixpoint(ValueError):
@@ -24,6 +27,8 @@ class Spec:
     name = ""
     keys: list[str] = []
     stamped = False
+    #: Whether `push` looks at the state and not only at what changed.
+    reads_state = True
 
     @property
     def auxiliary(self) -> str:
@@ -37,8 +42,13 @@ class Spec:
         """keys and x of all rows whose initial value is something."""
         raise NotImplementedError
 
+    def initial_at(self, graph: PropertyGraph, fresh: DataFrame) -> DataFrame:
+        """`initial` of some vertices (id, label)."""
+        rows = self.initial(graph)
+        return rows.join(fresh.select(F.col("id").alias("v")), "v", "left_semi").select(*rows.columns)
+
     def evaluate(self, graph: PropertyGraph, state: DataFrame, scope: DataFrame) -> DataFrame:
-        """keys and x: the update function for each key in scope."""
+        """keys and x: the update function for each key in scope, all of which exist."""
         raise NotImplementedError
 
     def push(self, graph: PropertyGraph, state: DataFrame, changed: DataFrame) -> DataFrame:
@@ -54,7 +64,8 @@ class Spec:
         raise NotImplementedError
 
     def seeds(self, graph: PropertyGraph, state: DataFrame, change: DataFrame) -> DataFrame:
-        """keys whose input set a netted batch changed; graph is the updated one."""
+        """keys whose input set a netted batch changed; graph is the updated one. New
+        vertices are for the caller to add."""
         raise NotImplementedError
 
     def feasible(self, graph: PropertyGraph, state: DataFrame, queued: DataFrame, raised: DataFrame) -> DataFrame:
@@ -85,6 +96,7 @@ class LeastOf(Spec):
     starts: (keys, x) of rows with an initial value; None: every vertex has its id.
     """
 
+    reads_state = False
     name: str = "least"
     keys: list[str] = field(default_factory=lambda: ["v"])
     adds_weight: bool = False
@@ -110,59 +122,133 @@ class LeastOf(Spec):
             return self.starts.select(*self.keys, "x")
         return graph.vertices.select(F.col("id").alias("v"), F.col("id").alias("x"))
 
+    def initial_at(self, graph: PropertyGraph, fresh: DataFrame) -> DataFrame:
+        if self.starts is None:
+            return fresh.select(F.col("id").alias("v"), F.col("id").alias("x"))
+        return super().initial_at(graph, fresh)
+
     def start(self, graph: PropertyGraph) -> DataFrame:
         if self.starts is not None:
             return self.readers(graph, self.starts)
         return graph.vertices.select(F.col("id").alias("v"))
 
-    def _own(self, graph: PropertyGraph) -> DataFrame:
-        return self.initial(graph).withColumnRenamed("x", "own")
+    def into(self, graph: PropertyGraph, frontier: DataFrame) -> DataFrame:
+        """(src, v, w) of arcs that enter a frontier, or more."""
+        if self.starts is None and graph.directed:
+            back = graph.out_arcs(frontier).select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w")
+            return graph.in_arcs(frontier).select("src", "dst", "w").union(back).withColumnRenamed("dst", "v")
+        return graph.in_arcs(frontier).withColumnRenamed("dst", "v")
+
+    def out_of(self, graph: PropertyGraph, frontier: DataFrame, column: str = "v") -> DataFrame:
+        """(src, dst, w) of arcs that leave a frontier, or more."""
+        if self.starts is None and graph.directed:
+            back = graph.in_arcs(frontier, column).select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w")
+            return graph.out_arcs(frontier, column).select("src", "dst", "w").union(back)
+        return graph.out_arcs(frontier, column)
+
+    def _own(self, keys: DataFrame) -> DataFrame:
+        """(keys, own): initial values of some keys of the graph, null for none."""
+        if self.starts is None:
+            return keys.select(*self.keys, F.col("v").alias("own"))
+        first = F.broadcast(self.starts.select(*self.keys, F.col("x").alias("own")))
+        return keys.select(*self.keys).join(first, self.keys, "left")
 
     def evaluate(self, graph: PropertyGraph, state: DataFrame, scope: DataFrame) -> DataFrame:
-        inputs = scope.select(*self.keys).join(self.arcs(graph).withColumnRenamed("dst", "v"), "v")
-        known = state.select(*self._with, F.col("v").alias("src"), F.col("x").alias("y"))
+        inputs = beside(scope.select(*self.keys).join(self.into(graph, scope), "v").select(*self.keys, "src", "w"), f"{self.name}-inputs", scope)
+        known = at(state, inputs, "src", (*self._with, "src")).select(*self._with, F.col("v").alias("src"), F.col("x").alias("y"))
         got = inputs.join(known, [*self._with, "src"]).select(*self.keys, self._value(F.col("y"), F.col("w")).alias("x"))
-        own = scope.select(*self.keys).join(self.initial(graph), self.keys)
+        own = self._own(scope).withColumnRenamed("own", "x").where("x IS NOT NULL")
         return got.unionByName(own).groupBy(*self.keys).agg(F.min("x").alias("x"))
 
     def push(self, graph: PropertyGraph, state: DataFrame, changed: DataFrame) -> DataFrame:
-        moved = changed.select(*self._with, F.col("v").alias("src"), "x").join(self.arcs(graph), "src")
+        moved = changed.select(*self._with, F.col("v").alias("src"), "x").join(self.out_of(graph, changed), "src")
         return moved.select(*self._with, F.col("dst").alias("v"), self._value(F.col("x"), F.col("w")).alias("x")).groupBy(*self.keys).agg(F.min("x").alias("x"))
 
     def readers(self, graph: PropertyGraph, changed: DataFrame) -> DataFrame:
-        return changed.select(*self._with, F.col("v").alias("src")).join(self.arcs(graph), "src").select(*self._with, F.col("dst").alias("v")).distinct()
+        return changed.select(*self._with, F.col("v").alias("src")).join(self.out_of(graph, changed), "src").select(*self._with, F.col("dst").alias("v")).distinct()
 
     def seeds(self, graph: PropertyGraph, state: DataFrame, change: DataFrame) -> DataFrame:
         both = self.starts is None or not graph.directed
         ends = change.select(F.explode(F.array("src", "dst") if both else F.array("dst")).alias("v")).distinct()
-        new = self.initial(graph).select(*self.keys).join(state, self.keys, "left_anti")
         if self._with:
             ends = ends.crossJoin(F.broadcast(self.starts.select(*self._with).distinct()))
-        return ends.select(*self.keys).unionByName(new).distinct()
+        return ends.select(*self.keys).distinct()
 
     @property
     def _order(self) -> str:
         return "ts" if self.stamped else "x"
 
+    def _held_feasible(self, graph: PropertyGraph, state: DataFrame, queued: DataFrame, raised: DataFrame) -> DataFrame:
+        """`feasible` of a held frontier: two reads, of its arcs and of the states that
+        it asks for; the rest on the rows held."""
+        source = [*self._with, "src"]
+        into = beside(queued.select(*self.keys).join(self.into(graph, queued), "v").select(*self.keys, "src", "w"), f"{self.name}-inputs", queued)
+        q, arcs = queued.toArrow().select(self.keys), into.toArrow()
+        ends = arcs.select(source).rename_columns(self.keys)
+        known = looked_up(state, pa.concat_tables([q, ends]), self.keys, list(dict.fromkeys([*self.keys, "x", self._order])))
+        order = known.column(self._order)
+        mine = known.select(self.keys).append_column("at", order)
+        theirs = known.select(self.keys).rename_columns(source).append_column("y", known.column("x")).append_column("y_at", order)
+        used = joined(joined(arcs, mine, self.keys), theirs, source)
+        lost = raised.toArrow().select(self.keys).rename_columns(source)
+        used = joined(used, lost.append_column("lost", pa.array([True] * lost.num_rows, pa.bool_())), source)
+        if self.starts is None:
+            used, own = used.append_column("own", used.column("src")), q.append_column("g", q.column("v"))
+        else:
+            first = self.starts.select(*self.keys, "x").toArrow()
+            used = joined(used, first.rename_columns([*source, "own"]), source)
+            own = joined(q, first.rename_columns([*self.keys, "g"]), self.keys)
+        settled = pc.and_(pc.is_null(used.column("lost")), pc.fill_null(pc.less(used.column("y_at"), used.column("at")), False))
+        g = pc.if_else(settled, used.column("y"), used.column("own"))
+        got = used.select(self.keys).append_column("g", pc.add(g, used.column("w")) if self.adds_weight else g)
+        best = pa.concat_tables([got, own.select([*self.keys, "g"])]).group_by(self.keys).aggregate([("g", "min")]).rename_columns([*self.keys, "g"])
+        out = as_local(state.sparkSession, best, ", ".join(f"{k} {dict(state.dtypes)[k]}" for k in self.keys) + ", g long")
+        out._known = known.select([*self.keys, "x"])  # of the queued, and others
+        return out
+
     def feasible(self, graph: PropertyGraph, state: DataFrame, queued: DataFrame, raised: DataFrame) -> DataFrame:
-        mine = queued.select(*self.keys).join(state.select(*self.keys, F.col(self._order).alias("at")), self.keys, "left")
-        inputs = mine.join(self.arcs(graph).withColumnRenamed("dst", "v"), "v")
+        if local_rows(queued) is not None and local_rows(raised) is not None:
+            return self._held_feasible(graph, state, queued, raised)
+        mine = queued.select(*self.keys).join(at(state, queued, "v", tuple(self.keys)).select(*self.keys, F.col(self._order).alias("at")), self.keys, "left")
+        inputs = beside(mine.join(self.into(graph, queued), "v").select(*self.keys, "at", "src", "w"), f"{self.name}-inputs", queued)
         lost = raised.select(*self._with, F.col("v").alias("src"), F.lit(True).alias("lost"))
-        known = state.select(*self._with, F.col("v").alias("src"), F.col("x").alias("y"), F.col(self._order).alias("y_at"))
-        first = self._own(graph).withColumnRenamed("v", "src")
-        used = inputs.join(known, [*self._with, "src"], "left").join(lost, [*self._with, "src"], "left").join(first, [*self._with, "src"], "left")
+        known = at(state, inputs, "src", (*self._with, "src")).select(*self._with, F.col("v").alias("src"), F.col("x").alias("y"), F.col(self._order).alias("y_at"))
+        used = inputs.join(known, [*self._with, "src"], "left").join(lost, [*self._with, "src"], "left")
+        if self.starts is None:
+            used = used.withColumn("own", F.col("src"))
+        else:
+            used = used.join(F.broadcast(self.starts.select(*self._with, F.col("v").alias("src"), F.col("x").alias("own"))), [*self._with, "src"], "left")
         settled = F.col("lost").isNull() & F.col("at").isNotNull() & (F.col("y_at") < F.col("at"))
         got = used.select(*self.keys, self._value(F.when(settled, F.col("y")).otherwise(F.col("own")), F.col("w")).alias("g"))
-        own = queued.select(*self.keys).join(self._own(graph).withColumnRenamed("own", "g"), self.keys, "left")
+        own = self._own(queued).withColumnRenamed("own", "g")
         return got.unionByName(own).groupBy(*self.keys).agg(F.min("g").alias("g"))
 
+    def _held_supported(self, graph: PropertyGraph, state: DataFrame, newly: DataFrame, raised: DataFrame) -> DataFrame:
+        """`supported` of held rows, as `_held_feasible`."""
+        source = [*self._with, "src"]
+        out = beside(newly.select(*self._with, F.col("v").alias("src")).join(self.out_of(graph, newly), "src").select(*source, F.col("dst").alias("v"), "w"), f"{self.name}-readers", newly)
+        arcs, up = out.toArrow(), raised.toArrow().select([*self.keys, "g"])
+        known = looked_up(state, pa.concat_tables([newly.toArrow().select(self.keys), arcs.select(self.keys)]), self.keys, list(dict.fromkeys([*self.keys, "x", self._order])))
+        order = known.column(self._order)
+        theirs = joined(known.select([*self.keys, "x"]).append_column("z_at", order), up.append_column("up", pa.array([True] * up.num_rows, pa.bool_())), self.keys)
+        theirs = theirs.append_column("z", pc.if_else(pc.is_valid(theirs.column("up")), theirs.column("g"), theirs.column("x"))).select([*self.keys, "z", "z_at"])
+        mine = known.select(self.keys).rename_columns(source).append_column("y", known.column("x")).append_column("y_at", order)
+        both = joined(joined(arcs, mine, source, "inner"), theirs, self.keys, "inner")
+        y = pc.add(both.column("y"), both.column("w")) if self.adds_weight else both.column("y")
+        keep = pc.fill_null(pc.and_(pc.less_equal(both.column("y_at"), both.column("z_at")), pc.less_equal(y, both.column("z"))), False)
+        rows = both.filter(keep).select(self.keys).group_by(self.keys).aggregate([])
+        return as_local(state.sparkSession, rows, ", ".join(f"{k} {dict(state.dtypes)[k]}" for k in self.keys))
+
     def supported(self, graph: PropertyGraph, state: DataFrame, newly: DataFrame, raised: DataFrame) -> DataFrame:
-        old = state.select(*self._with, F.col("v").alias("src"), F.col("x").alias("y"), F.col(self._order).alias("y_at"))
+        if local_rows(newly) is not None and local_rows(raised) is not None:
+            return self._held_supported(graph, state, newly, raised)
+        old = at(state, newly, "v", tuple(self.keys)).select(*self._with, F.col("v").alias("src"), F.col("x").alias("y"), F.col(self._order).alias("y_at"))
         gone = newly.select(*self._with, F.col("v").alias("src")).join(old, [*self._with, "src"])
-        out = gone.join(self.arcs(graph), "src").withColumnRenamed("dst", "v")
-        theirs = state.select(*self.keys, F.col("x"), F.col(self._order).alias("z_at")).join(raised.select(*self.keys, "g", F.lit(True).alias("up")), self.keys, "left").withColumn("z", F.when(F.col("up"), F.col("g")).otherwise(F.col("x")))
-        held = (F.col("y_at") <= F.col("z_at")) & (self._value(F.col("y"), F.col("w")) <= F.col("z"))
-        return out.join(theirs, self.keys).where(held).select(*self.keys).distinct()
+        out = gone.join(self.out_of(graph, newly), "src").withColumnRenamed("dst", "v").select(*self.keys, "y", "y_at", "w")
+        out = beside(out, f"{self.name}-readers", newly)
+        theirs = at(state, out, "v", tuple(self.keys)).select(*self.keys, F.col("x"), F.col(self._order).alias("z_at")).join(raised.select(*self.keys, "g", F.lit(True).alias("up")), self.keys, "left").withColumn("z", F.when(F.col("up"), F.col("g")).otherwise(F.col("x")))
+        held_up = (F.col("y_at") <= F.col("z_at")) & (self._value(F.col("y"), F.col("w")) <= F.col("z"))
+        return out.join(theirs, self.keys).where(held_up).select(*self.keys).distinct()
 
     def contributors(self, graph: PropertyGraph, state: DataFrame) -> DataFrame:
         mine = state.select(*self.keys, "x", F.col(self._order).alias("at"))

@@ -7,6 +7,8 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .store import Keyed
+
 VERTEX = ("id", "label")
 EDGE = ("src", "dst", "w", "label")
 UPDATE = ("seq", "op", "src", "dst", "w", "label")
@@ -35,6 +37,8 @@ class PropertyGraph:
     vertices: DataFrame
     edges: DataFrame
     directed: bool = True
+    #: The same rows by key, if `stored`: vertices by id, arcs by src and by dst.
+    tables: tuple[Keyed, Keyed, Keyed] | None = None
 
     @classmethod
     def of(cls, vertices: DataFrame | None, edges: DataFrame, directed: bool = True) -> PropertyGraph:
@@ -76,7 +80,37 @@ class PropertyGraph:
         return e if self.directed else e.union(e.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w"))
 
     def with_edges(self, edges: DataFrame) -> PropertyGraph:
-        return replace(self, edges=edges)
+        return replace(self, edges=edges, tables=None)
+
+    def stored(self) -> PropertyGraph:
+        """This graph with its vertices and arcs written by key, for updates that touch little."""
+        e = self.edges.select("src", "dst", "w", "label")
+        both = e if self.directed else e.union(e.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w", "label"))
+        n = both.count()
+        out = Keyed.write(both, "src", ("src", "dst"), "arcs-out", n)
+        into = Keyed.write(both, "dst", ("src", "dst"), "arcs-in", n) if self.directed else out
+        return self.of_tables(Keyed.write(self.vertices.select("id", "label"), "id", ("id",), "vertices"), out, into, self.directed)
+
+    @classmethod
+    def of_tables(cls, vertices: Keyed, out: Keyed, into: Keyed, directed: bool) -> PropertyGraph:
+        edges = out.near().select("src", "dst", "w", "label")
+        return cls(vertices.near(), edges if directed else edges.where("src < dst"), directed, (vertices, out, into))
+
+    def out_arcs(self, frontier: DataFrame | None = None, column: str = "v") -> DataFrame:
+        """(src, dst, w); of a stored graph at least those that leave a local frontier."""
+        return self.tables[1].near(frontier, column).select("src", "dst", "w") if self.tables else self.arcs
+
+    def in_arcs(self, frontier: DataFrame | None = None, column: str = "v") -> DataFrame:
+        """(src, dst, w); of a stored graph at least those that enter a local frontier."""
+        if not self.tables:
+            return self.arcs
+        if self.directed:
+            return self.tables[2].near(frontier, column).select("src", "dst", "w")
+        return self.out_arcs(frontier, column).select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w")
+
+    def vertices_at(self, frontier: DataFrame, column: str = "v") -> DataFrame:
+        """(id, label) of at least the vertices that a local frontier has."""
+        return self.tables[0].near(frontier, column) if self.tables else self.vertices
 
     def apply(self, batch: UpdateBatch) -> PropertyGraph:
         from .delta import apply_updates

@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from deltafix.fixpoint.engine import FixpointResult, Metrics, counted, incrementalise, run_batch
 from deltafix.fixpoint.spec import Spec
 from deltafix.graph.model import PropertyGraph, UpdateBatch
+from deltafix.graph.store import at, beside
 from deltafix.session import written
 
 
@@ -42,64 +43,75 @@ class SimSpec(Spec):
     stamped: bool = True
 
     def initial(self, graph: PropertyGraph) -> DataFrame:
+        return self.initial_at(graph, graph.vertices)
+
+    def initial_at(self, graph: PropertyGraph, fresh: DataFrame) -> DataFrame:
         nodes = self.pattern.nodes_table(graph.edges.sparkSession)
-        return graph.vertices.join(nodes, "label").select(F.col("id").alias("v"), "u", F.lit(1).cast("long").alias("x"))
+        return fresh.join(nodes, "label").select(F.col("id").alias("v"), "u", F.lit(1).cast("long").alias("x"))
 
     def start(self, graph: PropertyGraph) -> DataFrame:
         """Pairs whose pattern node has an arc; others match by label alone."""
         inner = sorted({u for u, _ in self.pattern.arcs})
         return self.initial(graph).where(F.col("u").isin(inner)).select("v", "u")
 
-    def _holds(self, graph: PropertyGraph, keys: DataFrame, supporters: DataFrame) -> DataFrame:
-        """(v, u, x): 1 if each pattern arc of the pair has a supporter (v2, u2)."""
+    def _reach(self, graph: PropertyGraph, keys: DataFrame, frontier: DataFrame) -> DataFrame:
+        """keys with u2 and v2: for each pattern arc of a pair, the out-neighbours."""
         need = self.pattern.arcs_table(graph.edges.sparkSession)
-        wanted = keys.join(need, "u")
-        # one row for each pair and pattern arc that has support
-        reach = wanted.join(graph.edges.select(F.col("src").alias("v"), F.col("dst").alias("v2")), "v")
-        got = reach.join(supporters, ["v2", "u2"], "left_semi").select("v", "u", "u2").distinct().groupBy("v", "u").agg(F.count("*").alias("got"))
-        out_arcs = need.groupBy("u").agg(F.count("*").alias("need"))
-        full = keys.join(F.broadcast(out_arcs), "u", "left").join(got, ["v", "u"], "left")
-        return full.select("v", "u", F.when(F.coalesce("got", F.lit(0)) >= F.coalesce("need", F.lit(0)), 1).otherwise(0).cast("long").alias("x"))
+        arcs = graph.out_arcs(frontier).select(F.col("src").alias("v"), F.col("dst").alias("v2"))
+        return beside(keys.join(need, "u").join(arcs, "v"), "sim-reach", frontier)
+
+    def _back(self, graph: PropertyGraph, changed: DataFrame) -> DataFrame:
+        """Pairs (and what else `changed` has) that read the changed ones, by arcs alone."""
+        need = self.pattern.arcs_table(graph.edges.sparkSession)
+        rest = [c for c in changed.columns if c not in ("v", "u", "x", "ts", "g")]
+        arcs = graph.in_arcs(changed).select("src", "dst")
+        back = changed.select(F.col("v").alias("dst"), F.col("u").alias("u2"), *rest).join(need, "u2").join(arcs, "dst")
+        return back.select(F.col("src").alias("v"), "u", *rest).distinct()
+
+    def _full(self, keys: DataFrame, got: DataFrame) -> DataFrame:
+        need = self.pattern.arcs_table(keys.sparkSession)
+        out_arcs = F.broadcast(need.groupBy("u").agg(F.count("*").alias("need")))
+        return keys.join(out_arcs, "u", "left").join(got.distinct().groupBy("v", "u").agg(F.count("*").alias("got")), ["v", "u"], "left").withColumn("all", F.coalesce("got", F.lit(0)) >= F.coalesce("need", F.lit(0)))
 
     def evaluate(self, graph: PropertyGraph, state: DataFrame, scope: DataFrame) -> DataFrame:
-        matched = state.where("x = 1").select(F.col("v").alias("v2"), F.col("u").alias("u2"))
-        live = scope.select("v", "u").join(state.where("x = 1"), ["v", "u"], "left_semi")
-        return self._holds(graph, live, matched)
+        mine = at(state, scope, "v", ("v", "u")).where("x = 1").select("v", "u")
+        live = beside(scope.select("v", "u").join(mine, ["v", "u"], "left_semi"), "sim-live", scope)
+        reach = self._reach(graph, live, live)
+        # one row for each pair and pattern arc that has support
+        matched = at(state, reach, "v2").where("x = 1").select(F.col("v").alias("v2"), F.col("u").alias("u2"))
+        got = reach.join(matched, ["v2", "u2"], "left_semi").select("v", "u", "u2")
+        return self._full(live, got).select("v", "u", F.when(F.col("all"), 1).otherwise(0).cast("long").alias("x"))
 
     def readers(self, graph: PropertyGraph, changed: DataFrame) -> DataFrame:
-        need = self.pattern.arcs_table(graph.edges.sparkSession)
-        back = changed.select(F.col("v").alias("dst"), F.col("u").alias("u2")).join(need, "u2").join(graph.edges.select("src", "dst"), "dst")
-        return back.select(F.col("src").alias("v"), "u").distinct().join(self.initial(graph), ["v", "u"], "left_semi")
+        back = beside(self._back(graph, changed), "sim-readers", changed)
+        return back.select("v", "u").distinct().join(self.initial_at(graph, graph.vertices_at(back)), ["v", "u"], "left_semi")
 
     def seeds(self, graph: PropertyGraph, state: DataFrame, change: DataFrame) -> DataFrame:
-        """Tails of changed arcs with each pattern node of their label, and new pairs."""
-        pairs = self.initial(graph).select("v", "u")
-        tails = change.select(F.col("src").alias("v")).distinct()
-        return pairs.join(tails, "v", "left_semi").unionByName(pairs.join(state, ["v", "u"], "left_anti")).distinct()
+        """Tails of changed arcs with each pattern node of their label."""
+        tails = beside(change.select(F.col("src").alias("v")).distinct(), "sim-tails", change)
+        return self.initial_at(graph, graph.vertices_at(tails)).select("v", "u").join(tails, "v", "left_semi")
 
     def feasible(self, graph: PropertyGraph, state: DataFrame, queued: DataFrame, raised: DataFrame) -> DataFrame:
         """False pairs are tested again: an out-neighbour pair counts as false only
         if it turned false earlier and is not raised. Higher means less far along,
         so g is 1 where the pair must go back to matched."""
-        spark = graph.edges.sparkSession
-        false = queued.select("v", "u").join(state.where("x = 0").select("v", "u", "ts"), ["v", "u"])
-        need = self.pattern.arcs_table(spark)
-        reach = false.join(need, "u").join(graph.edges.select(F.col("src").alias("v"), F.col("dst").alias("v2")), "v")
-        pair = self.initial(graph).select(F.col("v").alias("v2"), F.col("u").alias("u2"))
-        old = state.select(F.col("v").alias("v2"), F.col("u").alias("u2"), F.col("x").alias("x2"), F.col("ts").alias("ts2"))
+        mine = at(state, queued, "v", ("v", "u")).where("x = 0").select("v", "u", "ts")
+        false = beside(queued.select("v", "u").join(mine, ["v", "u"]), "sim-false", queued)
+        reach = self._reach(graph, false, false)
+        # pairs of equal label have a row in the state, others never match
+        old = at(state, reach, "v2").select(F.col("v").alias("v2"), F.col("u").alias("u2"), F.col("x").alias("x2"), F.col("ts").alias("ts2"))
         up = raised.select(F.col("v").alias("v2"), F.col("u").alias("u2"), F.lit(True).alias("up"))
-        judged = reach.join(pair, ["v2", "u2"]).join(old, ["v2", "u2"], "left").join(up, ["v2", "u2"], "left")
+        judged = reach.join(old, ["v2", "u2"]).join(up, ["v2", "u2"], "left")
         earlier_false = (F.col("x2") == 0) & F.col("up").isNull() & (F.col("ts2") < F.col("ts"))
-        got = judged.where(~F.coalesce(earlier_false, F.lit(False))).select("v", "u", "u2").distinct().groupBy("v", "u").agg(F.count("*").alias("got"))
-        total = need.groupBy("u").agg(F.count("*").alias("need"))
-        full = false.join(F.broadcast(total), "u", "left").join(got, ["v", "u"], "left")
-        return full.where(F.coalesce("got", F.lit(0)) >= F.coalesce("need", F.lit(0))).select("v", "u", F.lit(1).cast("long").alias("g"))
+        got = judged.where(~F.coalesce(earlier_false, F.lit(False))).select("v", "u", "u2")
+        return self._full(false, got).where("all").select("v", "u", F.lit(1).cast("long").alias("g"))
 
     def supported(self, graph: PropertyGraph, state: DataFrame, newly: DataFrame, raised: DataFrame) -> DataFrame:
-        times = newly.select("v", "u").join(state.select("v", "u", "ts"), ["v", "u"]).withColumnRenamed("ts", "y_at")
-        need = self.pattern.arcs_table(graph.edges.sparkSession)
-        back = times.select(F.col("v").alias("dst"), F.col("u").alias("u2"), "y_at").join(need, "u2").join(graph.edges.select("src", "dst"), "dst").select(F.col("src").alias("v"), "u", "y_at")
-        return back.join(state.where("x = 0").select("v", "u", F.col("ts").alias("z_at")), ["v", "u"]).where("y_at <= z_at").select("v", "u").distinct()
+        times = newly.select("v", "u").join(at(state, newly, "v", ("v", "u")).select("v", "u", F.col("ts").alias("y_at")), ["v", "u"])
+        times = beside(times, "sim-times", newly)
+        back = beside(self._back(graph, times), "sim-back", times)
+        theirs = at(state, back, "v", ("v", "u")).where("x = 0").select("v", "u", F.col("ts").alias("z_at"))
+        return back.join(theirs, ["v", "u"]).where("y_at <= z_at").select("v", "u").distinct()
 
     def contributors(self, graph: PropertyGraph, state: DataFrame) -> DataFrame:
         need = self.pattern.arcs_table(graph.edges.sparkSession)

@@ -37,7 +37,7 @@ def test_shortest_paths(spark, g, dg):
     assert rows(new.scope, "v") == {(3,), (6,), (7,)}
     m = Metrics()
     spec, after = sssp.spec(src), g.apply(dg)
-    repaired, scope = ordered(spec, after, old.state, net(g, dg), m)
+    repaired, scope = ordered(spec, after, old.state, spec.seeds(after, old.state, net(g, dg)), m)
     assert dict(rows(repaired, "v", "x")) == {0: 0, 1: 5, 2: 1, 3: 7, 4: 6, 5: 2, 7: 5}
     final = sssp.batch(after, src).state
     assert checks.infeasible(spec, repaired, final, spec.initial(after)).count() == 0
