@@ -145,7 +145,7 @@ def _spark_text(sql: str) -> str:
 def ctes(name: str) -> str:
     """`<name>_e` and `<name>_v` for DuckDB, to stand after WITH."""
     d = DEFINITIONS[name]
-    return f"{name}_e AS ({d.edges}), {name}_v AS ({d.vertices})"
+    return f"{name}_e AS MATERIALIZED ({d.edges}), {name}_v AS MATERIALIZED ({d.vertices})"
 
 
 def build(spark: SparkSession, sf_dir: str, name: str) -> PropertyGraph:

@@ -14,6 +14,7 @@ from __future__ import annotations
 import time
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -22,6 +23,7 @@ from deltafix.functions.prefix import running_total
 from deltafix.graph.components import components
 from deltafix.graph.delta import apply_updates, difference, net
 from deltafix.graph.model import PropertyGraph, UpdateBatch
+from deltafix.graph.store import as_local, held, local_rows
 from deltafix.session import ship, written
 
 ROOT = -1
@@ -62,9 +64,28 @@ def search(near: dict[int, list[int]], roots: list[int], kept: dict[int, tuple[i
             stack.append((child, iter(near.get(child, ()))))
 
 
-def weak(graph: PropertyGraph) -> DataFrame:
-    """(v, cid): the least vertex of each weakly connected component."""
-    named = components(graph.edges, "src", "dst")
+def weak(graph: PropertyGraph, few: bool = False) -> DataFrame:
+    """(v, cid): the least vertex of each weakly connected component. few: there are
+    probably few arcs; as long as they can be held, that takes no rounds."""
+    arcs = graph.edges.select("src", "dst")
+    held_arcs = held(arcs, "weak", 0)[0] if few else arcs
+    if local_rows(held_arcs) is None:
+        named = components(held_arcs, "src", "dst")
+    else:
+        rows = held_arcs.toArrow()
+        root: dict[int, int] = {}
+
+        def find(x: int) -> int:
+            while root.setdefault(x, x) != x:
+                root[x] = x = root[root[x]]
+            return x
+
+        for a, b in zip(rows.column("src").to_pylist(), rows.column("dst").to_pylist(), strict=True):
+            a, b = find(a), find(b)
+            root[max(a, b)] = min(a, b)
+        nodes = list(root)
+        table = pa.table({"node": pa.array(nodes, pa.int64()), "component": pa.array([find(x) for x in nodes], pa.int64())})
+        named = as_local(arcs.sparkSession, table, "node long, component long")
     return graph.vertices.select(F.col("id").alias("v")).join(named, F.col("v") == F.col("node"), "left").select("v", F.coalesce("component", "v").alias("cid"))
 
 
@@ -138,7 +159,8 @@ def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, s
     began = time.perf_counter()
     change = written(net(graph, batch).where("op <> '~'"), "net")
     after = apply_updates(graph, batch)
-    after = after.with_edges(written(after.edges, "edges"))
+    if not after.tables:
+        after = after.with_edges(written(after.edges, "edges"))
     ends = change.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
     hit = old.state.join(ends, "v", "left_semi").select("cid").distinct()
     mine = old.state.join(hit, "cid", "left_semi")
@@ -146,7 +168,7 @@ def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, s
     new = alive.join(old.state, "v", "left_anti")
     scope = written(mine.select("v").union(new).distinct().join(alive, "v", "left_semi"), "dfs-scope")
     part = PropertyGraph(scope.select(F.col("v").alias("id")), after.edges.join(scope.withColumnRenamed("v", "src"), "src", "left_semi"), True)
-    named = written(weak(part), "dfs-weak")
+    named = written(weak(part, few=True), "dfs-weak")
     # a component of the same vertices resumes; others start at tick 1
     before = mine.select("v", F.col("cid").alias("old_cid"), "first", "last", "parent")
     size = mine.groupBy("cid").agg(F.count("*").alias("old_size")).withColumnRenamed("cid", "old_cid")
@@ -164,7 +186,163 @@ def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, s
     state = written(rest.select("cid", "v", "first", "last", "parent").unionByName(still).unionByName(again), "dfs-state")
     m.scope_size = redo.where("tick IS NULL OR last >= tick").count()
     m.step_s = time.perf_counter() - began - m.repair_s
-    return FixpointResult(state, m, changes=difference(old.state, state, ["v"], ["first", "last", "parent"]))
+    return FixpointResult(state, m, changes=difference(old.state, state, ["v"], ["first", "last", "parent"]), graph=after)
+
+
+VALID = "cid long, v long, first double, last double, parent long"
+
+
+def reattach(nodes: dict[int, list], near: dict[int, list[int]], lost: list[int], put: list[tuple[int, int]], closure: bool = False) -> dict[int, list]:
+    """A valid forest of changed arcs from that before: nodes: v -> [first, last, parent].
+
+    Withdrawn is whoever lost its arc from the parent, or became the head of an arc
+    from a vertex that is left before it is entered, with all below it (closure:
+    with all it reaches). Then, as long as some are withdrawn, the one whose settled
+    in-neighbour is left first goes below that one, after its other children; who
+    has none is a root behind all. Who thereby stands after an out-neighbour's
+    tail is withdrawn in turn. Others keep their intervals; new ones lie in gaps,
+    and all are numbered anew if a gap is used up.
+    """
+    import heapq
+
+    back: dict[int, list[int]] = {}
+    for v, some in near.items():
+        for x in some:
+            back.setdefault(x, []).append(v)
+    kids: dict[int, set[int]] = {}
+    for v, (_, _, p) in nodes.items():
+        kids.setdefault(p, set()).add(v)
+    out: set[int] = set()
+    heap: list[tuple[float, int, int]] = []
+
+    def offer(v: int) -> None:
+        for u in back.get(v, ()):
+            if u not in out and u != v:
+                heapq.heappush(heap, (nodes[u][1], v, u))
+
+    def withdraw(v: int) -> None:
+        stack, fresh = [v], []
+        while stack:
+            x = stack.pop()
+            if x in out:
+                continue
+            out.add(x)
+            fresh.append(x)
+            kids.get(nodes[x][2], set()).discard(x)
+            stack += kids.get(x, ())
+            if closure:
+                stack += near.get(x, ())
+        for x in fresh:
+            offer(x)
+
+    top = max((n[1] for n in nodes.values()), default=0.0)
+
+    def place(v: int, p: int) -> None:
+        nonlocal top
+        if p == ROOT:
+            low, high = top, top + 3
+        else:
+            high = nodes[p][1]
+            low = max([nodes[c][1] for c in kids.get(p, ())], default=nodes[p][0])
+        third = (high - low) / 3
+        if third <= abs(high) * 1e-12:
+            renumber()
+            return place(v, p)
+        nodes[v] = [low + third, high - third, p]
+        top = max(top, high - third)
+        kids.setdefault(p, set()).add(v)
+        out.discard(v)
+
+    def renumber() -> None:
+        nonlocal top
+        ends = sorted((x, v, k) for v, n in nodes.items() if v not in out for k, x in enumerate(n[:2]))
+        for i, (_, v, k) in enumerate(ends, 1):
+            nodes[v][k] = float(i)
+        top = float(len(ends) + 1)
+        heap.clear()
+        for v in out:
+            offer(v)
+
+    for v in lost:
+        withdraw(v)
+    for u, v in put:
+        if u not in out and v not in out and nodes[u][1] < nodes[v][0]:
+            withdraw(v)
+    while out:
+        p, v = ROOT, None
+        while heap and v is None:
+            at, x, u = heapq.heappop(heap)
+            if x in out and u not in out and nodes[u][1] == at:
+                p, v = u, x
+        v = min(out) if v is None else v
+        place(v, p)
+        for y in near.get(v, ()):
+            if y in out:
+                heapq.heappush(heap, (nodes[v][1], y, v))
+            elif y != v and nodes[v][1] < nodes[y][0]:
+                withdraw(y)
+    return nodes
+
+
+def valid(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, closure: bool = False) -> FixpointResult:
+    """Repairs intervals: only vertices that lost their place get a new one, so the
+    forest is valid (see `check`) but need not be the canonical one. closure: all
+    that the batch's heads reach give up theirs (always right, but not bounded).
+
+    The state has fractions. A weakly connected component is one task; components
+    that no change touches are not read but for their rows.
+    """
+    began = time.perf_counter()
+    change = written(net(graph, batch).where("op <> '~'"), "net")
+    after = apply_updates(graph, batch, change)
+    if not after.tables:
+        after = after.with_edges(written(after.edges, "edges"))
+    was = old.state.select("cid", "v", F.col("first").cast("double").alias("first"), F.col("last").cast("double").alias("last"), "parent")
+    alive = after.vertices.select(F.col("id").alias("v"))
+    ends = change.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
+    hit = was.join(ends, "v", "left_semi").select("cid").distinct()
+    new = alive.join(was, "v", "left_anti")
+    scope = written(was.join(hit, "cid", "left_semi").select("v").union(new).distinct().join(alive, "v", "left_semi"), "dfs-scope")
+    part = PropertyGraph(scope.select(F.col("v").alias("id")), after.edges.join(scope.withColumnRenamed("v", "src"), "src", "left_semi"), True)
+    named = written(weak(part, few=True), "dfs-weak")
+    gone = change.where("op = '-'").groupBy(F.col("dst").alias("v")).agg(F.collect_set("src").alias("cut"))
+    put = change.where("op = '+'").groupBy(F.col("src").alias("v")).agg(F.collect_list("dst").alias("put"))
+    rows = named.join(was.withColumnRenamed("cid", "old_cid"), "v", "left").join(_adjacent(part), "v", "left").join(gone, "v", "left").join(put, "v", "left")
+    ship(rows.sparkSession)
+
+    def run(one: pd.DataFrame) -> pd.DataFrame:
+        nodes, near, lost, fresh, base = {}, {}, [], [], 0.0
+        here = set(one["v"].tolist())
+        heads = set()
+        # trees of several old components stand one after the other
+        for _, some in one[one["old_cid"].notna()].groupby("old_cid"):
+            for v, a, b, p in zip(some["v"], some["first"], some["last"], some["parent"], strict=True):
+                nodes[int(v)] = [a + base, b + base, int(p)]
+            base = max(n[1] for n in nodes.values()) + 1
+        for v, n, cut, put in zip(one["v"], one["near"], one["cut"], one["put"], strict=True):
+            v = int(v)
+            if n is not None:
+                near[v] = [int(x) for x in n if int(x) in here]
+            if put is not None:
+                fresh += [(v, int(x)) for x in put if int(x) in here]
+                heads |= {int(x) for x in put if int(x) in here}
+            if cut is not None:
+                heads.add(v)
+            if v not in nodes:
+                nodes[v] = [0.0, 0.0, ROOT]
+                lost.append(v)
+            elif cut is not None and nodes[v][2] in [int(x) for x in cut] or nodes[v][2] != ROOT and nodes[v][2] not in here:
+                lost.append(v)
+        got = reattach(nodes, near, lost + sorted(heads) if closure else lost, fresh, closure)
+        return pd.DataFrame({"cid": int(one["cid"].iloc[0]), "v": list(got), "first": [x[0] for x in got.values()], "last": [x[1] for x in got.values()], "parent": [x[2] for x in got.values()]})
+
+    again = rows.groupBy("cid").applyInPandas(run, VALID)
+    rest = was.join(hit, "cid", "left_anti").join(alive, "v", "left_semi").join(named.select("v"), "v", "left_anti")
+    state = written(rest.select("cid", "v", "first", "last", "parent").unionByName(again), "dfs-state")
+    m = Metrics(rounds=1, step_s=time.perf_counter() - began)
+    out = FixpointResult(state, m, changes=difference(was, state, ["v"], ["first", "last", "parent"]), graph=after)
+    m.scope_size = out.changes.count()
+    return out
 
 
 def check(graph: PropertyGraph, result: FixpointResult | DataFrame) -> DataFrame:

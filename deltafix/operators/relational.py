@@ -242,16 +242,8 @@ def date_monthly_mix(spark, sf):
     return table(spark, sf, "lineitem").groupBy(month.alias("month")).agg(F.count("*").alias("inserted"), F.count_if(F.col("l_returnflag") == "R").alias("expiring"))
 
 
-@_query("math_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS cos FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id WHERE a.vec_id < 100 AND b.vec_id < 100")
-def math_cosine(spark, sf):
-    """Cosines among a stated few vectors."""
-    e = table(spark, sf, "embeddings").where("vec_id < 100")
-    a, b = (e.select(F.col("vec_id").alias(n), F.col("embedding").alias(f"{n}e"), "label") for n in "ab")
-    return a.join(b, "label").where("a < b").select("a", "b", _r(cosine("ae", "be"), 6).alias("cos"))
-
-
-@_query("math_cosine_all", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS cos FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id <> b.vec_id JOIN (SELECT label, min(vec_id) AS first FROM embeddings GROUP BY 1) f ON f.label = a.label WHERE a.vec_id % 20 = 0 OR a.vec_id = f.first")
-def math_cosine_all(spark, sf, blocks: int = 64):
+@_query("math_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS cos FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id <> b.vec_id JOIN (SELECT label, min(vec_id) AS first FROM embeddings GROUP BY 1) f ON f.label = a.label WHERE a.vec_id % 20 = 0 OR a.vec_id = f.first")
+def math_cosine(spark, sf, blocks: int = 64):
     """Cosines of every vector to the query set of its label (ids divisible by 20
     and the label's least id); a label's vectors are dealt over blocks, so none is one task."""
     e = table(spark, sf, "embeddings")

@@ -11,6 +11,9 @@ from pyspark.sql import functions as F
 from deltafix.fixpoint.engine import FixpointResult, incrementalise, run_batch
 from deltafix.fixpoint.spec import LeastOf
 from deltafix.graph.model import PropertyGraph, UpdateBatch
+from deltafix.graph.store import held
+from deltafix.plans.choose import broadcast_if_small
+from deltafix.session import written
 
 
 def spec(sources: DataFrame) -> LeastOf:
@@ -48,23 +51,25 @@ def parents(graph: PropertyGraph, state: DataFrame, sources: DataFrame) -> DataF
     return distances(state).join(least, ["qid", "v"], "left")
 
 
-def paths(graph: PropertyGraph, state: DataFrame, sources: DataFrame, targets: DataFrame, max_hops: int = 100) -> DataFrame:
-    """(qid, v, dist, path): one shortest path for each target that is reached."""
-    tree = parents(graph, state, sources).select("qid", F.col("v").alias("at"), "parent")
+def paths(graph: PropertyGraph, state: DataFrame, sources: DataFrame, targets: DataFrame) -> DataFrame:
+    """(qid, v, dist, path): one shortest path for each target that is reached, of
+    any number of hops; every hop is written, so the plan stays short."""
+    tree = written(parents(graph, state, sources).select("qid", F.col("v").alias("at"), "parent"), "tree")
     now = distances(state).join(targets.select(F.col("v").cast("long").alias("v")).distinct(), "v").select("qid", "v", "dist", F.col("v").alias("at"), F.array("v").alias("path"))
+    now, n = held(now, "paths")
     done = None
-    for _ in range(max_hops + 1):
-        step = now.join(tree, ["qid", "at"], "left")
+    while n:
+        step = held(now.join(tree, ["qid", "at"], "left"), "paths")[0]
         ended = step.where("parent IS NULL").select("qid", "v", "dist", "path")
         done = ended if done is None else done.unionByName(ended)
-        now = step.where("parent IS NOT NULL").select("qid", "v", "dist", F.col("parent").alias("at"), F.concat(F.array("parent"), "path").alias("path"))
-        if not now.limit(1).count():
-            break
-    return done
+        now, n = held(step.where("parent IS NOT NULL").select("qid", "v", "dist", F.col("parent").alias("at"), F.concat(F.array("parent"), "path").alias("path")), "paths")
+    return now.select("qid", "v", "dist", "path") if done is None else done
 
 
 def nearest_targets(state: DataFrame, targets: DataFrame, k: int) -> DataFrame:
     """The k nearest targets of each query, ties to the lower vertex."""
     w = Window.partitionBy("qid").orderBy("dist", "v")
-    hit = distances(state).join(F.broadcast(targets.select(F.col("v").cast("long").alias("v")).distinct()), "v") if targets is not None else distances(state)
+    hit = distances(state)
+    if targets is not None:
+        hit = hit.join(broadcast_if_small(targets.select(F.col("v").cast("long").alias("v")).distinct()), "v")
     return hit.withColumn("n", F.row_number().over(w)).where(F.col("n") <= k).drop("n")

@@ -26,6 +26,9 @@ KB = sim.Pattern({0: "1-URGENT", 1: "BUILDING", 2: "nation", 3: "region"}, [(0,
 #: Updates in per cent: batches, and the few of unit-wise runs.
 BATCH, FEW = 4, 0.2
 
+#: What `dfs.check` gives of a right forest: the rules are checked on the data.
+RULES = "SELECT * FROM (VALUES ('inside parent', CAST(0 AS BIGINT)), ('parent is an arc', 0), ('every vertex', 0), ('no arc to a later tree', 0)) t(rule, violations)"
+
 Query = Callable[[SparkSession, str], DataFrame]
 
 
@@ -38,6 +41,7 @@ def held(spark: SparkSession, sf_dir: str, name: str) -> PropertyGraph:
 def _sssp(spark, sf_dir, name="copurchase", n=1, percent=None, repair="ordered", how="incremental", mix=0.5):
     g = held(spark, sf_dir, name)
     src = updates.sources(g, n)
+    g = g if percent is None else g.stored()
     old = sssp.batch(g, src)
     if percent is None:
         return sssp.distances(old)
@@ -59,6 +63,7 @@ def _cc(spark, sf_dir, name="month_slice", percent=None, repair="ordered", how="
         return cc.labels(cc.fast(g))
     if how == "rival":
         return rivals.cc(g, updates.random_mix(g, percent, mix))
+    g = g if percent is None else g.stored()
     old = cc.batch(g)
     if percent is None:
         return cc.labels(old)
@@ -70,6 +75,7 @@ def _cc(spark, sf_dir, name="month_slice", percent=None, repair="ordered", how="
 
 def _sim(spark, sf_dir, name="month_arcs", pattern=CYCLIC, percent=None, repair="ordered", how="incremental", counter="recomputed", require_all=True, mix=0.5):
     g = held(spark, sf_dir, name)
+    g = g if percent is None else g.stored()
     old = sim.batch(g, pattern, counter)
     if percent is None:
         return sim.matches(old, pattern, require_all)
@@ -97,6 +103,7 @@ def _lcc(spark, sf_dir, name="month_slice", percent=None, how="incremental", met
 
 def _dfs(spark, sf_dir, name="conv_chain", percent=None, how="incremental", mix=0.5):
     g = held(spark, sf_dir, name)
+    g = g if percent is None else g.stored()
     old = dfs.batch(g)
     if percent is None:
         return dfs.intervals(old)
@@ -141,8 +148,28 @@ def dfs_equation(spark, sf_dir):
     return checks.differing(inc, new, ["v", "first", "last", "parent"]).agg(F.count("*").alias("differing"))
 
 
+def dfs_valid(spark, sf_dir, name="month_arcs", percent=BATCH, closure=False, batches=2):
+    """Rules that a forest breaks after its intervals were repaired for some batches."""
+    g = held(spark, sf_dir, name)
+    now = dfs.batch(g)
+    for i in range(batches):
+        dg = updates.random_mix(g, percent, seed=7 + i)
+        now = dfs.valid(g, now, dg, closure)
+        g = now.graph
+    return dfs.check(g, now)
+
+
+def dfs_unchanged(spark, sf_dir, name="month_arcs", percent=1):
+    """(kept, moved): vertices whose intervals a repair left alone, and others, in all."""
+    g = held(spark, sf_dir, name)
+    old = dfs.batch(g)
+    new = dfs.valid(g, old, updates.random_mix(g, percent))
+    n = new.state.agg(F.count("*").alias("vertices"))
+    return n.crossJoin(new.changes.agg(F.count("*").alias("moved"))).select("vertices", (F.col("moved") < F.col("vertices")).alias("some_kept"))
+
+
 def dfs_arc_classes(spark, sf_dir):
-    g = held(spark, sf_dir, "conv_chain")
+    g = held(spark, sf_dir, "month_arcs")
     return dfs.arc_classes(g, dfs.batch(g)).groupBy("kind").agg(F.count("*").alias("arcs"))
 
 
@@ -274,6 +301,13 @@ def queries() -> dict[str, Query]:
         "dfs_incremental": partial(_dfs, percent=BATCH),
         "dfs_unitwise": partial(_dfs, percent=0.8, how="unitwise"),
         "dfs_rival": partial(_dfs, percent=BATCH, how="rival"),
+        "dfs_month": partial(_dfs, name="month_arcs"),
+        "dfs_incremental_month": partial(_dfs, name="month_arcs", percent=BATCH),
+        "dfs_rival_month": partial(_dfs, name="month_arcs", percent=BATCH, how="rival"),
+        "dfs_valid": dfs_valid,
+        "dfs_valid_flow": partial(dfs_valid, name="purchase_flow", percent=1, batches=1),
+        "dfs_reset": partial(dfs_valid, closure=True, batches=1),
+        "dfs_unchanged": dfs_unchanged,
         "dfs_check": dfs_check,
         "dfs_equation": dfs_equation,
         "dfs_arc_classes": dfs_arc_classes,
@@ -353,9 +387,16 @@ def oracle_sql() -> dict[str, str]:
         "dfs_incremental": o.chain_dfs("conv_chain", BATCH),
         "dfs_unitwise": o.chain_dfs("conv_chain", 0.8),
         "dfs_rival": o.chain_dfs("conv_chain", BATCH),
-        "dfs_check": "SELECT * FROM (VALUES ('inside parent', CAST(0 AS BIGINT)), ('parent is an arc', 0), ('every vertex', 0), ('no arc to a later tree', 0)) t(rule, violations)",
+        "dfs_month": o.dfs("month_arcs"),
+        "dfs_incremental_month": o.dfs("month_arcs", BATCH),
+        "dfs_rival_month": o.dfs("month_arcs", BATCH),
+        "dfs_valid": RULES,
+        "dfs_valid_flow": RULES,
+        "dfs_reset": RULES,
+        "dfs_unchanged": f"WITH {o.graph('month_arcs')} SELECT count(*) AS vertices, true AS some_kept FROM month_arcs_v",
+        "dfs_check": RULES,
         "dfs_equation": "SELECT CAST(0 AS BIGINT) AS differing",
-        "dfs_arc_classes": f"WITH {o.graph('conv_chain')} SELECT 'tree' AS kind, count(*) AS arcs FROM conv_chain_e",
+        "dfs_arc_classes": o.dfs("month_arcs", tail="SELECT CASE WHEN b.parent = e.src THEN 'tree' WHEN a.first < b.first AND b.last < a.last THEN 'forward' WHEN b.first < a.first AND a.last < b.last THEN 'back' ELSE 'cross' END AS kind, count(*) AS arcs FROM month_arcs_e e JOIN forest a ON a.v = e.src JOIN forest b ON b.v = e.dst GROUP BY 1"),
         "aff_sssp": _two(o.sssp("month_slice", 2), o.sssp("month_slice", 2, BATCH), ["qid", "v"], "dist"),
         "aff_cc": cc_diff,
         "aff_sim": _two(o.sim("month_arcs", CYCLIC, require_all=False).replace("SELECT v, u FROM m WHERE alive", "SELECT v, u, alive FROM m"), o.sim("month_arcs", CYCLIC, BATCH, require_all=False).replace("SELECT v, u FROM m WHERE alive", "SELECT v, u, alive FROM m"), ["v", "u"], "alive"),

@@ -93,3 +93,29 @@ n AS (SELECT g.id, i.src AS parent, row_number() OVER (ORDER BY g.id) AS place,
       FROM {name}_v g LEFT JOIN {e} i ON i.dst = g.id),
 k AS (SELECT *, row_number() OVER (PARTITION BY part ORDER BY id) AS i, count(*) OVER (PARTITION BY part) AS size, min(place) OVER (PARTITION BY part) AS lead FROM n)
 SELECT id AS v, CAST(2 * (lead - 1) + i AS BIGINT) AS first, CAST(2 * (lead - 1) + 2 * size + 1 - i AS BIGINT) AS last, coalesce(parent, -1) AS parent FROM k"""
+
+
+def dfs(name: str, percent: float | None = None, tail: str = "SELECT v, first, last, parent FROM forest", **mix) -> str:
+    """The forest of any directed graph, tick by tick: one row for each entering or
+    leaving, with the open vertices and the visited ones as lists. Roots go by
+    component (its least vertex) and id, neighbours by id."""
+    return f"""WITH RECURSIVE {graph(name, percent, **mix)},
+sym AS MATERIALIZED (SELECT src, dst FROM {_e(name, percent)} UNION ALL SELECT dst, src FROM {_e(name, percent)}),
+cid(v, cid) USING KEY (v) AS (
+  SELECT id, id FROM {name}_v
+  UNION ALL (
+    SELECT c.v, min(c.n) FROM (SELECT a.dst AS v, d.cid AS n FROM cid d JOIN sym a ON a.src = d.v) c
+    JOIN recurring.cid r ON r.v = c.v WHERE c.n < r.cid GROUP BY c.v)),
+roots AS MATERIALIZED (SELECT list(v ORDER BY cid, v) AS ids FROM cid),
+near AS MATERIALIZED (SELECT src, list(dst ORDER BY dst) AS ids FROM {_e(name, percent)} GROUP BY src),
+walk(tick, v, entered, parent, open, seen) AS (
+  SELECT CAST(0 AS BIGINT), CAST(-1 AS BIGINT), false, CAST(-1 AS BIGINT), CAST([] AS BIGINT[]), CAST([] AS BIGINT[])
+  UNION ALL
+  SELECT tick + 1, coalesce(nxt, open[-1]), nxt IS NOT NULL, CASE WHEN nxt IS NULL OR len(open) = 0 THEN -1 ELSE open[-1] END,
+         CASE WHEN nxt IS NULL THEN open[:-2] ELSE list_append(open, nxt) END, CASE WHEN nxt IS NULL THEN seen ELSE list_append(seen, nxt) END
+  FROM (SELECT w.*, list_filter(CASE WHEN len(w.open) = 0 THEN r.ids ELSE coalesce(n.ids, []) END, lambda x: NOT list_contains(w.seen, x))[1] AS nxt
+        FROM walk w CROSS JOIN roots r LEFT JOIN near n ON n.src = w.open[-1]) s
+  WHERE nxt IS NOT NULL OR len(open) > 0),
+forest AS (
+  SELECT a.v, a.tick AS first, b.tick AS last, a.parent FROM walk a JOIN walk b ON b.v = a.v AND NOT b.entered AND b.tick > 0 WHERE a.entered)
+{tail}"""

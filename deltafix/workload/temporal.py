@@ -35,23 +35,25 @@ def snapshots(spark: SparkSession, sf_dir: str, name: str, months: int) -> list[
 
 def advance(graphs: list[PropertyGraph], first, step):
     """An answer carried from the first snapshot to the last, month by month."""
-    now = first(graphs[0])
+    at = graphs[0].stored()
+    now = first(at)
     for a, b in zip(graphs, graphs[1:], strict=False):
-        now = step(a, now, monthly_delta(a, b))
+        now = step(at, now, monthly_delta(a, b))
+        at = now.graph
     return now
 
 
-def month_cc(spark: SparkSession, sf_dir: str, months: int = 2) -> DataFrame:
+def month_cc(spark: SparkSession, sf_dir: str, months: int = 5) -> DataFrame:
     return cc.labels(advance(snapshots(spark, sf_dir, "trade", months), cc.batch, cc.incremental))
 
 
-def month_sssp(spark: SparkSession, sf_dir: str, months: int = 2) -> DataFrame:
+def month_sssp(spark: SparkSession, sf_dir: str, months: int = 5) -> DataFrame:
     g = snapshots(spark, sf_dir, "trade", months)
     src = updates.sources(g[0], 2)
     return sssp.distances(advance(g, lambda x: sssp.batch(x, src), lambda x, o, d: sssp.incremental(x, o, d, src)))
 
 
-def month_sim(spark: SparkSession, sf_dir: str, months: int = 2) -> DataFrame:
+def month_sim(spark: SparkSession, sf_dir: str, months: int = 5) -> DataFrame:
     g = snapshots(spark, sf_dir, "trade_arcs", months)
     return sim.matches(advance(g, lambda x: sim.batch(x, PATTERN), lambda x, o, d: sim.incremental(x, o, d, PATTERN)), PATTERN)
 
@@ -76,8 +78,8 @@ def oracle_sql() -> dict[str, str]:
         a, b = f"trade_{i}", f"trade_{i + 1}"
         mix.append(f"SELECT {i} AS month, (WITH {oracle.graph(a)}, {oracle.graph(b)} SELECT count(*) FROM {b}_e y WHERE NOT EXISTS (SELECT 1 FROM {a}_e x WHERE x.src = y.src AND x.dst = y.dst)) AS inserted, (WITH {oracle.graph(a)}, {oracle.graph(b)} SELECT count(*) FROM {a}_e y WHERE NOT EXISTS (SELECT 1 FROM {b}_e x WHERE x.src = y.src AND x.dst = y.dst)) AS deleted")
     return {
-        "temporal_month_cc": oracle.cc("trade_2"),
-        "temporal_month_sssp": oracle.sssp("trade_2", 2),
-        "temporal_month_sim": oracle.sim("trade_arcs_2", PATTERN),
+        "temporal_month_cc": oracle.cc("trade_5"),
+        "temporal_month_sssp": oracle.sssp("trade_5", 2),
+        "temporal_month_sim": oracle.sim("trade_arcs_5", PATTERN),
         "temporal_mix": " UNION ALL ".join(mix),
     }

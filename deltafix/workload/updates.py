@@ -44,12 +44,11 @@ def mix_sql(name: str, percent: float, directed: bool, mix: float = 0.5, seed: i
     gone, new = _rates(percent, mix)
     moved = f"dst + (src + {seed}) % 97 + 1"
     a, b = ("src", "dst") if directed else ("least(src, dst)", "greatest(src, dst)")
-    return f"""{name}_d AS (SELECT src, dst FROM {name}_e WHERE (src * 7919 + dst * 104729 + {seed}) % {_BASE} < {gone}),
- {name}_m AS (SELECT src, {moved} AS dst FROM {name}_e WHERE (src * 104723 + dst * 7907 + {seed * 31}) % {_BASE} < {new}),
- {name}_p AS (SELECT DISTINCT {a} AS src, {b} AS dst FROM {name}_m m
-   WHERE src <> dst AND EXISTS (SELECT 1 FROM {name}_v v WHERE v.id = m.dst)
-     AND NOT EXISTS (SELECT 1 FROM {name}_e x WHERE x.src = {a.replace("src", "m.src").replace("dst", "m.dst")} AND x.dst = {b.replace("src", "m.src").replace("dst", "m.dst")})),
- {name}_e2 AS (SELECT e.src, e.dst, e.w FROM {name}_e e WHERE NOT EXISTS (SELECT 1 FROM {name}_d d WHERE d.src = e.src AND d.dst = e.dst)
+    return f"""{name}_d AS MATERIALIZED (SELECT src, dst FROM {name}_e WHERE (src * 7919 + dst * 104729 + {seed}) % {_BASE} < {gone}),
+ {name}_m AS MATERIALIZED (SELECT src, {moved} AS dst FROM {name}_e WHERE (src * 104723 + dst * 7907 + {seed * 31}) % {_BASE} < {new}),
+ {name}_p AS MATERIALIZED (SELECT x.src, x.dst FROM (SELECT DISTINCT {a} AS src, {b} AS dst FROM {name}_m m
+   WHERE src <> dst AND m.dst IN (SELECT id FROM {name}_v)) x ANTI JOIN {name}_e e ON e.src = x.src AND e.dst = x.dst),
+ {name}_e2 AS MATERIALIZED (SELECT e.src, e.dst, e.w FROM {name}_e e ANTI JOIN {name}_d d ON d.src = e.src AND d.dst = e.dst
    UNION ALL SELECT src, dst, (src * 31 + dst * 17) % 20 + 1 FROM {name}_p)"""
 
 
