@@ -44,7 +44,8 @@ def _shape(spec: dict) -> str:
 class PieceEncoder:
     """ids of whole texts as little-endian unsigned 32-bit bytes.
 
-    Special tokens that occur in a text are ordinary text. `limit` bounds the
+    A text that holds an added token of the tokenizer goes to the library whole, as
+    it cuts there. `limit` bounds the
     number of cached pieces (about 200 bytes each); beyond it the cache starts anew.
     """
 
@@ -56,6 +57,11 @@ class PieceEncoder:
         self.shape = _shape(spec)
         self.plain = Tokenizer.from_file(path)
         self.plain.encode_special_tokens = True
+        self.whole = Tokenizer.from_file(path)
+        added = [t["content"] for t in spec.get("added_tokens") or [] if t.get("content")]
+        self.added = re.compile("|".join(map(re.escape, added)), 0 if all(not t.get("normalized") for t in spec.get("added_tokens") or []) else re.IGNORECASE) if added else None
+        # a character that all of them have is looked for first
+        self.sign = min(set.intersection(*map(set, added)) - set("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ_ "), default="") if added else ""
         self.limit, self.cache = limit, {}
         # a piece that is one token and ends any other: pieces are joined by it to be encoded
         self.mark, self.between = {"lead": ("\n", "\n"), "drop": ("\x01", " \x01 ")}.get(self.shape, ("", ""))
@@ -65,6 +71,9 @@ class PieceEncoder:
             if len(ids) != 1:
                 self.shape = ""
 
+    def _special(self, text: str) -> bool:
+        return self.added is not None and self.sign in text and self.added.search(text) is not None
+
     def _direct(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, dtype="<u4").tobytes() for e in self.plain.encode_batch_fast(texts, add_special_tokens=False)]
 
@@ -120,6 +129,15 @@ class PieceEncoder:
                 at = end + 4
 
     def encode(self, texts: list[str]) -> list[bytes]:
+        special = [i for i, t in enumerate(texts) if self._special(t)]
+        if special:
+            rest = set(range(len(texts))).difference(special)
+            out: list[bytes] = [b""] * len(texts)
+            for i, e in zip(special, self.whole.encode_batch_fast([texts[i] for i in special], add_special_tokens=False), strict=True):
+                out[i] = np.array(e.ids, dtype="<u4").tobytes()
+            for i, x in zip(sorted(rest), self.encode([texts[i] for i in sorted(rest)]) if rest else [], strict=True):
+                out[i] = x
+            return out
         if not self.shape:
             return self._direct(texts)
         was = gc.isenabled()

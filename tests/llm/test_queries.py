@@ -32,7 +32,6 @@ def _ids(name, end):
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_file(tokenizer_file(name))
-    tok.encode_special_tokens = True
     return [np.array([*tok.encode(t or "", add_special_tokens=False).ids, end], "<u4") for _, t, _, _ in ROWS]
 
 

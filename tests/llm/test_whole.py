@@ -79,3 +79,58 @@ def test_near_copies_by_five_word_shingles_against_brute_force(spark):
     for small in ((256, 1 << 20), (1, 0)):
         got = {r.row: r.component for r in simhash.similar(docs, cell_rows=40, small=small).collect()}
         assert [got[i] for i in range(len(rows))] == least
+
+
+def test_added_tokens_in_texts_are_cut_as_the_library_does():
+    import json
+    import random
+
+    import numpy as np
+    from deltafix import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    from deltafix.llm import wordcache
+
+    rng = random.Random(1)
+    for name in ("word_bpe_49k.json", "byte_bpe_50k.json"):
+        file = _tokenizer_assets.path(name)
+        with open(file, encoding="utf-8") as f:
+            added = [t["content"] for t in json.load(f)["added_tokens"]]
+        texts = ["", "plain text", *(f"hi {a} there{a}" for a in added), "a <| b", *(" ".join(rng.choice(["word", "<", "|", *added, "x\n", "  y"]) for _ in range(20)) for _ in range(50))]
+        library = Tokenizer.from_file(file)
+        for text, ids in zip(texts, wordcache.PieceEncoder(file).encode(texts), strict=True):
+            assert np.frombuffer(ids, "<u4").tolist() == library.encode(text, add_special_tokens=False).ids
+
+
+def test_secrets_of_a_very_long_text_with_many_runs(spark):
+    import random
+    import re
+
+    from deltafix.llm import secret_scan
+
+    rng = random.Random(3)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    key = lambda n: "".join(rng.choice(letters) for _ in range(n))
+    text = " ".join(rng.choice(["é word", f"password = {key(12)}", key(24), "AKIA" + key(16).upper(), "%032x" % rng.getrandbits(128)]) for _ in range(12_000))
+    docs = spark.createDataFrame([(1, text), (2, text[:500]), (3, None), (4, "")], "doc_id long, text string")
+    weights = secret_scan.train(docs)
+    got = {r.doc_id: r for r in secret_scan.scan(docs, weights).collect()}
+    masked = {r.doc_id: r.text for r in secret_scan.masked(docs, weights).collect()}
+    access = [m for m in re.finditer("AKIA[A-Z0-9]+", text) if len(m[0]) >= 20]
+    assert got[1].n_access == len(access) > 2000 and got[1].n_assign > 2000
+    out, at = "", 0
+    for _, a, b in (x.split(":") for x in got[1].spans.split(",")):
+        a, b = int(a), int(b)
+        if a >= at:
+            out += text[at:a] + "[SECRET]"
+        at = max(at, b)
+    assert masked[1] == out + text[at:] and masked[3] is None and masked[4] == ""
+
+
+def test_vectors_without_ids_and_of_any_length_link(spark):
+    from deltafix.llm import embedding_dedup
+
+    rows = [(None, "a", [1.0, 2.0]), (5, "a", [1.0, 2.0]), (7, "a", [1e200, 2e200]), (8, "a", [1e-200, 2e-200]), (9, "a", [-1.0, 2.0]), (None, "c", [1.0, 0.0]), (None, "c", [1.0, 0.0]), (12, "a", [0.0, 0.0])]
+    got = embedding_dedup.near_duplicates(spark.createDataFrame(rows, "vec_id long, label string, embedding array<double>")).collect()
+    want = [(None, 3, 5, False), (5, 3, 5, True), (7, 3, 5, False), (8, 3, 5, False), (9, 0, 9, True), (None, 1, None, True), (None, 1, None, True), (12, 0, 12, True)]
+    assert sorted(map(str, (tuple(r) for r in got))) == sorted(map(str, want))
