@@ -293,8 +293,9 @@ def valid(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, closure
     that no change touches are not read but for their rows.
     """
     began = time.perf_counter()
-    change = written(net(graph, batch).where("op <> '~'"), "net")
-    after = apply_updates(graph, batch, change)
+    netted = written(net(graph, batch), "net")
+    change = netted.where("op <> '~'")
+    after = apply_updates(graph, batch, netted)
     if not after.tables:
         after = after.with_edges(written(after.edges, "edges"))
     was = old.state.select("cid", "v", F.col("first").cast("double").alias("first"), F.col("last").cast("double").alias("last"), "parent")

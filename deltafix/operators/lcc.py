@@ -95,20 +95,24 @@ def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch) -
     the ends of changed edges, and their neighbours in either graph."""
     began = time.perf_counter()
     change = written(net(graph, batch), "net")
-    after = apply_updates(graph, batch)
-    after = after.with_edges(written(after.edges, "edges"))
+    after = apply_updates(graph, batch, change)
+    if not after.tables:
+        after = after.with_edges(written(after.edges, "edges"))
     ends = _touched(change)
     m = Metrics(rounds=1)
     both = _both(graph.edges).union(_both(after.edges))
     near = written(ends.select(F.col("a").alias("v")).union(both.join(ends, "a", "left_semi").select(F.col("b").alias("v"))).distinct(), "lcc-scope")
     m.scope_size = near.count()
     m.repair_s = time.perf_counter() - began
-    # triangles that have a corner in scope: wedges at that corner, closed
+    # triangles that have a corner in scope, each once: wedges open at the corner of
+    # least degree, as in a batch run, over the edges that meet the scope or its neighbours
     arcs = _both(after.edges)
     mine = arcs.join(near.withColumnRenamed("v", "a"), "a", "left_semi")
-    wedge = mine.select("a", "b").join(mine.select("a", F.col("b").alias("c")), "a").where("b < c")
-    tri = wedge.join(after.edges.select(F.col("src").alias("b"), F.col("dst").alias("c")), ["b", "c"], "left_semi").groupBy("a").agg(F.count("*").alias("tri"))
+    reach = written(mine.select("b").union(near).distinct().withColumnRenamed("b", "v"), "lcc-reach")
+    part = after.edges.select("src", "dst").join(reach.withColumnRenamed("v", "src"), "src", "left_semi").join(reach.withColumnRenamed("v", "dst"), "dst", "left_semi")
+    tri = _counts(triangles(part)).join(near, "v", "left_semi").withColumnRenamed("v", "a")
     deg = mine.groupBy("a").agg(F.count("*").alias("deg"))
+    m.inspected_keys = m.scope_size
     redone = near.join(after.vertices.select(F.col("id").alias("v")), "v", "left_semi").join(deg.withColumnRenamed("a", "v"), "v", "left").join(tri.withColumnRenamed("a", "v"), "v", "left").select("v", F.coalesce("deg", F.lit(0)).cast("long").alias("deg"), F.coalesce("tri", F.lit(0)).cast("long").alias("tri"))
     return _finished(old, after, old.state.join(near, "v", "left_anti").unionByName(redone), m, began)
 
@@ -118,16 +122,18 @@ def _finished(old: FixpointResult, after: PropertyGraph, state: DataFrame, m: Me
     lone = alive.join(state, "v", "left_anti").select("v", F.lit(0).cast("long").alias("deg"), F.lit(0).cast("long").alias("tri"))
     state = written(state.join(alive, "v", "left_semi").select("v", "deg", "tri").unionByName(lone), "lcc-state")
     m.step_s = time.perf_counter() - began - m.repair_s
-    return FixpointResult(state, m, changes=difference(old.state, state, ["v"], ["deg", "tri"]))
+    return FixpointResult(state, m, changes=difference(old.state, state, ["v"], ["deg", "tri"]), graph=after)
 
 
 def delta(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch) -> FixpointResult:
     """Adds and takes off just the triangles that hold a changed edge. One that
     holds several is found from each of them and counted once."""
     began = time.perf_counter()
-    change = written(net(graph, batch).where("op <> '~'"), "net")
-    after = apply_updates(graph, batch)
-    after = after.with_edges(written(after.edges, "edges"))
+    netted = written(net(graph, batch), "net")
+    change = netted.where("op <> '~'")
+    after = apply_updates(graph, batch, netted)
+    if not after.tables:
+        after = after.with_edges(written(after.edges, "edges"))
     moved = None
     for op, edges, sign in (("-", graph.edges, -1), ("+", after.edges, 1)):
         mine = change.where(F.col("op") == op).select("src", "dst")

@@ -34,7 +34,10 @@ Query = Callable[[SparkSession, str], DataFrame]
 
 def held(spark: SparkSession, sf_dir: str, name: str) -> PropertyGraph:
     """A graph, written once so that rounds read files and not the query that made it."""
-    g = build(spark, sf_dir, name)
+    return held_graph(build(spark, sf_dir, name), name)
+
+
+def held_graph(g: PropertyGraph, name: str = "graph") -> PropertyGraph:
     return PropertyGraph(written(g.vertices, f"{name}-v"), written(g.edges, f"{name}-e"), g.directed)
 
 
