@@ -157,8 +157,9 @@ def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, s
     that no change touches are not read but for their rows.
     """
     began = time.perf_counter()
-    change = written(net(graph, batch).where("op <> '~'"), "net")
-    after = apply_updates(graph, batch)
+    netted = held(net(graph, batch), "net", 0)[0]
+    change = held(netted.where("op <> '~'"), "net", local_rows(netted))[0]
+    after = apply_updates(graph, batch, netted)
     if not after.tables:
         after = after.with_edges(written(after.edges, "edges"))
     ends = change.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
@@ -166,9 +167,9 @@ def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, s
     mine = old.state.join(hit, "cid", "left_semi")
     alive = after.vertices.select(F.col("id").alias("v"))
     new = alive.join(old.state, "v", "left_anti")
-    scope = written(mine.select("v").union(new).distinct().join(alive, "v", "left_semi"), "dfs-scope")
+    scope = held(mine.select("v").union(new).distinct().join(alive, "v", "left_semi"), "dfs-scope", 0)[0]
     part = PropertyGraph(scope.select(F.col("v").alias("id")), after.edges.join(scope.withColumnRenamed("v", "src"), "src", "left_semi"), True)
-    named = written(weak(part, few=True), "dfs-weak")
+    named = held(weak(part, few=True), "dfs-weak", local_rows(scope))[0]
     # a component of the same vertices resumes; others start at tick 1
     before = mine.select("v", F.col("cid").alias("old_cid"), "first", "last", "parent")
     size = mine.groupBy("cid").agg(F.count("*").alias("old_size")).withColumnRenamed("cid", "old_cid")
@@ -179,6 +180,7 @@ def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, s
     # nothing affected in a component of the same vertices: its rows stay as they are
     still = last.where("same AND tick IS NULL").select("cid", "v", "first", "last", "parent")
     redo = last.where("NOT (coalesce(same, false) AND tick IS NULL)").select("cid", "v", "first", "last", "parent", F.when(F.col("same"), F.col("tick")).alias("tick"))
+    redo = held(redo, "dfs-redo", local_rows(scope))[0]
     m = Metrics(rounds=1)
     m.repair_s = time.perf_counter() - began
     again = _forest(redo.join(_adjacent(part), "v", "left").select("cid", "v", "near", "first", "last", "parent", "tick"))
