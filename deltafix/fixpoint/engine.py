@@ -216,6 +216,8 @@ def incrementalise(spec: Spec, repair: str = "ordered"):
         m = Metrics()
         began = time.perf_counter()
         small = graph.tables is not None
+        if small:
+            batch = type(batch)(held(batch.edges, "batch", 0)[0], batch.vertices)
         change, n = held(net(graph, batch), "net", 0 if small else None)
         after = apply_updates(graph, batch, change)
         if not small:
@@ -235,6 +237,7 @@ def incrementalise(spec: Spec, repair: str = "ordered"):
         if fresh is not None:
             seeds = seeds.unionByName(fresh.select(*spec.keys)).distinct()
         seeds, n = held(seeds, "seeds", 4 * n if small else None)
+        seeds = spec.worth(base, seeds, change)
         met = store.met
         repaired, scope = scopes.REPAIRS[repair](spec, after, base, seeds, m)
         m.repair_s = time.perf_counter() - began

@@ -68,6 +68,10 @@ class Spec:
         vertices are for the caller to add."""
         raise NotImplementedError
 
+    def worth(self, state: DataFrame, seeds: DataFrame, change: DataFrame) -> DataFrame:
+        """The seeds that may change at once; all, where that is not known."""
+        return seeds
+
     def feasible(self, graph: PropertyGraph, state: DataFrame, queued: DataFrame, raised: DataFrame) -> DataFrame:
         """keys and g: the update function over inputs settled before each key in
         the old run and not raised, all others at their initial values. Rows whose
@@ -174,6 +178,21 @@ class LeastOf(Spec):
             ends = ends.crossJoin(F.broadcast(self.starts.select(*self._with).distinct()))
         return ends.select(*self.keys).distinct()
 
+    def worth(self, state: DataFrame, seeds: DataFrame, change: DataFrame) -> DataFrame:
+        """Of held seeds those that have a value, or a changed arc from one that has."""
+        if self.starts is None or local_rows(seeds) is None or local_rows(change) is None or not local_rows(seeds):
+            return seeds
+        rows, arcs = seeds.toArrow().select(self.keys), change.toArrow()
+        a, b = arcs.column("src"), arcs.column("dst")
+        into = pa.table({"v": pa.chunked_array([*b.chunks, *a.chunks], pa.int64()), "src": pa.chunked_array([*a.chunks, *b.chunks], pa.int64())})
+        tails = rows.join(into, ["v"], join_type="inner")
+        source = [*self._with, "src"]
+        known = looked_up(state, pa.concat_tables([rows, tails.select(source).rename_columns(self.keys)]), self.keys, list(self.keys))
+        fed = joined(tails, known.rename_columns(source), source, "left semi").select(self.keys)
+        first = self.starts.select(*self.keys).toArrow()
+        keep = pa.concat_tables([joined(rows, known, self.keys, "left semi"), fed, joined(rows, first, self.keys, "left semi")])
+        return as_local(state.sparkSession, keep.group_by(self.keys).aggregate([]), seeds.schema)
+
     @property
     def _order(self) -> str:
         return "ts" if self.stamped else "x"
