@@ -64,7 +64,9 @@ def fingerprint(hashes: list[int] | np.ndarray) -> int:
     if not len(hashes):
         return 0
     bits = np.unpackbits(np.array(hashes, "<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-    return int.from_bytes(np.packbits(bits.sum(axis=0, dtype=np.int64) * 2 > len(hashes), bitorder="little").tobytes(), "little")
+    # sums of 255 rows fit a byte
+    some = np.add.reduceat(bits, np.arange(0, len(bits), 255), axis=0, dtype=np.uint8)
+    return int.from_bytes(np.packbits(some.sum(axis=0, dtype=np.int64) * 2 > len(hashes), bitorder="little").tobytes(), "little")
 
 
 class Cover:
@@ -282,7 +284,7 @@ def marks(text: str, words: int) -> tuple[bytes, list[int], bytes]:
     prints = [fingerprint(_spread(each, f)) for f in _FACTORS]
     blocks = [p >> shift & (1 << 23) - 1 for p in prints for shift in (0, 23)]
     odd = np.arange(1, 2 * _SKETCH, 2, dtype=np.uint64) * np.uint64(_FACTORS[0]) | np.uint64(1)
-    least = np.concatenate([(some[a : a + 4096, None] * odd).min(axis=0)[None] for a in range(0, len(some), 4096)]).min(axis=0)
+    least = np.concatenate([(some[a : a + 4096, None] * odd).min(axis=0)[None] for a in range(0, len(some), 256)]).min(axis=0)
     return digest, blocks, (_spread(least, _FACTORS[1]) >> np.uint64(56)).astype(np.uint8).tobytes()
 
 
@@ -303,7 +305,7 @@ def _marked(docs: DataFrame, words: int) -> DataFrame:
 
 def _at_anchors(classes: DataFrame) -> DataFrame:
     """Each class at every anchor, of each block, that it can meet a neighbour at."""
-    out = pa.schema([("cell", pa.int64()), ("value", pa.int32()), ("rep", pa.int64()), ("sketch", pa.binary()), ("refused", pa.list_(pa.int64())), ("home", pa.bool_())])
+    out = pa.schema([("cell", pa.int64()), ("value", pa.int32()), ("rep", pa.int64()), ("sketch", pa.binary()), ("home", pa.bool_())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cover = covers()[0]
@@ -313,26 +315,36 @@ def _at_anchors(classes: DataFrame) -> DataFrame:
                 values = part.column("blocks").flatten().to_numpy().reshape(-1, _BLOCKS).astype(np.int64)
                 for block in range(_BLOCKS):
                     row, anchor, home = cover.anchors(values[:, block])
-                    yield pa.RecordBatch.from_arrays([pa.array(anchor | block << 32), pa.array(values[row, block].astype(np.int32)), *(part.column(c).take(pa.array(row)) for c in ("rep", "sketch", "refused")), pa.array(home)], schema=out)
+                    yield pa.RecordBatch.from_arrays([pa.array(anchor | block << 32), pa.array(values[row, block].astype(np.int32)), *(part.column(c).take(pa.array(row)) for c in ("rep", "sketch")), pa.array(home)], schema=out)
 
-    return classes.select("blocks", "rep", "sketch", "refused").mapInArrow(run, "cell long, value int, rep long, sketch binary, refused array<long>, home boolean")
+    return classes.select("blocks", "rep", "sketch").mapInArrow(run, "cell long, value int, rep long, sketch binary, home boolean")
+
+
+class _Roots(dict):
+    """Classes under union; a name stands for itself until it is joined."""
+
+    def root(self, x: int) -> int:
+        while self.setdefault(x, x) != x:
+            self[x] = x = self[self[x]]
+        return x
+
+    def join(self, a: int, b: int) -> bool:
+        """Whether the two were apart."""
+        x, y = self.root(a), self.root(b)
+        self[max(x, y)] = min(x, y)
+        return x != y
+
+
+def _sketches(table: pa.Table) -> np.ndarray:
+    return np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint8).reshape(-1, _SKETCH)
 
 
 def _likely(cell: pa.Table, least: int) -> Iterator[tuple[int, int]]:
     """A spanning forest of the pairs in a cell that differ in at most one bit of its
-    block and agree in `least` bytes of their sketches, the most alike first; pairs
-    that were refused before are none."""
+    block and agree in `least` bytes of their sketches, the most alike first."""
     value, rep = cell.column("value").to_numpy(), cell.column("rep").to_numpy()
     home = np.flatnonzero(cell.column("home").to_numpy(zero_copy_only=False))
-    sketch = np.frombuffer(b"".join(cell.column("sketch").to_pylist()), np.uint8).reshape(-1, _SKETCH)
-    no = {(int(r), x) for r, some in zip(rep, cell.column("refused").to_pylist(), strict=True) for x in some or ()}
-    parent: dict[int, int] = {}
-
-    def root(x: int) -> int:
-        while parent.setdefault(x, x) != x:
-            parent[x] = x = parent[parent[x]]
-        return x
-
+    sketch, known = _sketches(cell), _Roots()
     step = max(1, 1_000_000 // len(value))
     for at in range(0, len(home), step):
         i, j = np.nonzero(np.bitwise_count(value[home[at : at + step]][:, None] ^ value[None, :]) <= 1)
@@ -343,11 +355,7 @@ def _likely(cell: pa.Table, least: int) -> Iterator[tuple[int, int]]:
         order = np.argsort(-same, kind="stable")
         order = order[same[order] >= least]
         for a, b in zip(rep[i[order]].tolist(), rep[j[order]].tolist(), strict=True):
-            if no and (a, b) in no:
-                continue
-            x, y = root(a), root(b)
-            if x != y:
-                parent[max(x, y)] = min(x, y)
+            if known.join(a, b):
                 yield (a, b) if a < b else (b, a)
 
 
@@ -386,25 +394,43 @@ def _checked(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     return common.written(both.select("u", "v", "a", "b").mapInArrow(compared, "u long, v long, ok boolean"), "near-pairs")
 
 
-def _solved(members: DataFrame, similarity: float) -> DataFrame:
-    """(u, v): a spanning forest of the similar pairs of each group (cell, rep, hashes),
-    all of which are compared; the groups are small."""
+def _tiled(members: DataFrame, tile: tuple[int, int]) -> DataFrame:
+    """Members (cell, rep, root, sketch, hashes) of groups, cut into tiles of about
+    `tile` rows or bytes, at every pair of tiles of their group: `side` is 0 for the
+    first tile of a pair, 1 for the second, 2 where both are one."""
+    size = members.groupBy("cell").agg(F.count("*").alias("n"), F.sum(F.octet_length("hashes")).alias("bytes"))
+    tiles = F.greatest(F.ceil(F.col("n") / tile[0]), F.ceil(F.col("bytes") / tile[1]), F.lit(1)).cast("int")
+    of = members.join(size.select("cell", tiles.alias("tiles")), "cell").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("tiles").cast("long")).cast("int"))
+    met = of.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
+    low, high = F.least("own", "other"), F.greatest("own", "other")
+    side = F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1)
+    dealt = met.select("cell", (low.cast("long") * F.col("tiles") + high).alias("share"), side.alias("side"), "rep", "root", "sketch", "hashes")
+    return dealt.repartition("cell", "share").sortWithinPartitions("cell", "share")
+
+
+def _solved(members: DataFrame, similarity: float, least: int, tile: tuple[int, int]) -> DataFrame:
+    """(u, v): links of each group that join all of it which is similar. Pairs that
+    agree in `least` bytes of their sketches are compared exactly, but for those which
+    links already found (`root`), or found in the same pair of tiles, have joined."""
 
     def pairs(group: pa.Table) -> Iterator[tuple[int, int]]:
-        rep, hashes = group.column("rep").to_pylist(), group.column("hashes")
-        root = list(range(len(rep)))
+        rep, hashes, side = group.column("rep").to_pylist(), group.column("hashes"), group.column("side").to_numpy()
+        sketch, known = _sketches(group), _Roots(zip(group.column("root").to_pylist(), group.column("root").to_pylist(), strict=True))
+        root = group.column("root").to_numpy()
+        # a root may be a member too: links go between roots, which name their classes
         for i in range(len(rep)):
-            for j in range(i):
-                if root[i] != root[j] and _alike(hashes[i], hashes[j], similarity):
-                    was, now = root[i], root[j]
-                    root = [now if r == was else r for r in root]
-                    yield min(rep[i], rep[j]), max(rep[i], rep[j])
+            j = np.flatnonzero((side[:i] == 2) | (side[:i] != side[i]))
+            j = j[root[j] != root[i]]
+            for k in j[(sketch[j] == sketch[i]).sum(axis=1) >= least].tolist():
+                a, b = int(root[i]), int(root[k])
+                if known.root(a) != known.root(b) and _alike(hashes[i], hashes[k], similarity):
+                    known.join(a, b)
+                    yield min(rep[i], rep[k]), max(rep[i], rep[k])
 
-    dealt = members.select("cell", F.lit(0).alias("share"), "rep", "hashes").repartition("cell").sortWithinPartitions("cell")
-    return dealt.mapInArrow(lambda batches: _found(_cells(batches), pairs), "u long, v long")
+    return _tiled(members, tile).mapInArrow(lambda batches: _found(_cells(batches), pairs), "u long, v long")
 
 
-def similar(docs: DataFrame, words: int = 5, similarity: float = 0.8, cell_rows: int = 1 << 14, small: tuple[int, int] = (256, 32 << 20)) -> DataFrame:
+def similar(docs: DataFrame, words: int = 5, similarity: float = 0.8, cell_rows: int = 1 << 14, tile: tuple[int, int] = (2048, 16 << 20)) -> DataFrame:
     """(row, component): classes of documents whose sets of shingles have a Jaccard
     similarity of at least `similarity`, joined by links.
 
@@ -414,41 +440,29 @@ def similar(docs: DataFrame, words: int = 5, similarity: float = 0.8, cell_rows:
     the same shingles it differs in few bits; what meets at an anchor of one of six
     blocks of 23 bits and has at most one bit there that differs is a candidate. A
     cell gives a spanning forest of its candidates, whose pairs are then compared
-    exactly. Of a group in which one fails all pairs are compared, in one task if it
-    is small; a group that isn't is searched again without the pairs that failed,
-    until all that is left holds. A pair is lost only if no block brings it together.
+    exactly. All candidates of a row are in its group; where all pairs of a group's
+    forests hold, the group is a class. In the other groups all pairs that are not
+    joined yet are compared, by pairs of tiles of at most about `tile` rows and bytes.
+    A pair is lost only if no block, or not enough of the sketch, brings it together.
     """
     marked = common.written(_marked(docs, words), "marks")
     classes = common.written(marked.groupBy("digest").agg(F.min_by(F.struct("blocks", "sketch"), "row").alias("m"), F.min("row").alias("rep")).select("digest", "rep", "m.blocks", "m.sketch"), "mark-classes")
     # a minimum is shared with the probability of the similarity; three deviations less
     least = max(1, int(_SKETCH * similarity - 3 * (_SKETCH * similarity * (1 - similarity)) ** 0.5))
-    none = F.lit(None).cast("array<long>")
-    now, known, sets = classes.withColumn("refused", none), None, None
-    while True:
-        found = _dealt(_at_anchors(now), cell_rows).mapInArrow(lambda batches: _found(_cells(batches), lambda c: _likely(c, least)), "u long, v long").distinct()
-        if known is not None:
-            found = found.join(known.select("u", "v"), ["u", "v"], "left_anti")
-        found = common.written(found, "near-candidates")
-        # later rounds meet again what the first one listed
-        sets = sets or _sets(common.written(found.select(F.explode(F.array("u", "v")).alias("row")).distinct(), "near-rows"), docs, words)
-        checked = _checked(found, sets, similarity)
-        known = checked if known is None else common.written(known.unionByName(checked), "near-known")
-        bad = checked.where("NOT ok")
-        if not bad.limit(1).count():
-            break
-        groups = components(known, "u", "v")
+    near = _dealt(_at_anchors(classes), cell_rows).mapInArrow(lambda batches: _found(_cells(batches), lambda c: _likely(c, least)), "u long, v long")
+    near = common.written(near.distinct(), "near-candidates")
+    sets = _sets(common.written(near.select(F.explode(F.array("u", "v")).alias("row")).distinct(), "near-rows"), docs, words)
+    checked = _checked(near, sets, similarity)
+    held = checked.where("ok").select("u", "v")
+    joined = components(held, "u", "v")
+    bad = checked.where("NOT ok")
+    if bad.limit(1).count():
+        groups = components(checked, "u", "v")
         hit = bad.join(groups, F.col("u") == F.col("node")).select("component").distinct()
-        members = common.written(groups.join(hit, "component", "left_semi").join(sets, F.col("node") == F.col("row")).select(F.col("component").alias("cell"), F.col("node").alias("rep"), "hashes"), "near-members")
-        fits = (F.count("*") <= small[0]) & (F.sum(F.octet_length("hashes")) <= small[1])
-        kinds = common.written(members.groupBy("cell").agg(fits.alias("fits")), "near-kinds")
-        solved = _solved(members.join(kinds.where("fits"), "cell", "left_semi"), similarity).withColumn("ok", F.lit(True))
-        known = common.written(known.unionByName(solved).distinct(), "near-known")
-        again = members.join(kinds.where("NOT fits"), "cell", "left_semi").select("rep")
-        if not again.limit(1).count():
-            break
-        no = known.where("NOT ok")
-        both = no.select(F.col("u").alias("rep"), F.col("v").alias("x")).union(no.select("v", "u"))
-        now = common.written(classes.join(again, "rep", "left_semi").join(both.groupBy("rep").agg(F.collect_list("x").alias("refused")), "rep", "left"), "near-again")
-    joined = components(known.where("ok"), "u", "v")
+        of = groups.join(hit, "component", "left_semi").select(F.col("component").alias("cell"), F.col("node").alias("rep"))
+        of = of.join(joined.select(F.col("node").alias("rep"), F.col("component").alias("root")), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
+        whole = of.join(classes.select("rep", "sketch"), "rep").join(sets.withColumnRenamed("row", "rep"), "rep")
+        found = _solved(common.written(whole.select("cell", "rep", "root", "sketch", "hashes"), "near-members"), similarity, least, tile)
+        joined = components(held.union(common.written(found, "near-solved")), "u", "v")
     named = classes.join(joined, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("component", "rep").alias("component"))
     return marked.select("row", "digest").join(named, "digest").select("row", "component")

@@ -75,12 +75,35 @@ def test_near_copies_by_five_word_shingles_against_brute_force(spark):
             for j, b in enumerate(sets[:i]):
                 if a == b or a and b and len(a & b) >= 0.8 * len(a | b):
                     least[i] = least[j] = min(least[i], least[j])
-    # small=(1, 0): no group is small, all are searched again until no pair fails
-    for small in ((256, 1 << 20), (1, 0)):
-        got = {r.row: r.component for r in simhash.similar(docs, cell_rows=40, small=small).collect()}
+    # a group in one tile, and in tiles of about two rows
+    for tile in ((2048, 16 << 20), (2, 1 << 20)):
+        got = {r.row: r.component for r in simhash.similar(docs, cell_rows=40, tile=tile).collect()}
         assert [got[i] for i in range(len(rows))] == least
 
 
+def test_a_large_group_of_half_alike_texts_is_compared_by_tiles(spark):
+    import random
+
+    from deltafix.llm import simhash
+
+    rng = random.Random(9)
+    base = [f"w{k}" for k in range(150)]
+    rows = [" ".join(w if rng.random() > rng.choice((0.0, 0.02, 0.05)) else f"x{rng.randrange(99)}" for w in base) for _ in range(300)]
+    docs = spark.createDataFrame(list(enumerate(rows)), "row long, text string").repartition(3)
+    sets = [frozenset(simhash.shingle_hashes(t, 5)) for t in rows]
+    least = list(range(len(rows)))
+    for i, a in enumerate(sets):
+        for j, b in enumerate(sets[:i]):
+            if least[i] != least[j] and len(a & b) >= 0.8 * len(a | b):
+                low, high = sorted((least[i], least[j]))
+                least = [low if x == high else x for x in least]
+    assert 20 < len(set(least)) < 300
+    got = {r.row: r.component for r in simhash.similar(docs, tile=(40, 1 << 20)).collect()}
+    # no text is joined to one that isn't its like, nor parted from more than the sketch may miss
+    assert all(least[got[i]] == least[i] for i in range(len(rows)))
+    assert sum(got[i] != least[i] for i in range(len(rows))) <= 3
+
+
 def test_added_tokens_in_texts_are_cut_as_the_library_does():
     import json
     import random
