@@ -8,7 +8,7 @@ token is found with one look at each level and no block is decoded.
 
 File format: a table of segments in Parquet (Spark commits its files, so a lost
 executor leaves none half written). A segment holds whole documents, in
-ascending doc_id; its `payload` is one code:
+ascending doc_id, and isn't compressed; its `payload` is one code:
 
     "DAC1", number of levels (u8), number of ids (u64), then for each level
     chunk width in bits (u8: 8, 16 or 32), number of chunks (u64), the chunks
@@ -153,7 +153,9 @@ def write(docs: DataFrame, tokenizer: str, path: str, end_id: int = 1, segment_t
         .repartitionByRange("doc_id")
         .sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
         .mapInArrow(run, SEGMENT_SCHEMA)
-        .write.option("compression", "zstd")
+        # a payload lies in the file as it is: no page is unpacked to find a token
+        .write.option("compression", "none")
+        .option("parquet.enable.dictionary#payload", "false")
         .parquet(path)
     )
 

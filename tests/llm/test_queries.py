@@ -45,6 +45,15 @@ def test_codes(spark, docs, empty, tmp_path):
         assert (r.doc_id, r.start, r.n_tokens, r.ids_crc32) == (doc, at, len(ids), zlib.crc32(ids.tobytes()))
         at += len(ids)
     whole = dict(zip([r[0] for r in ROWS], _ids("word_bpe_49k.json", 1)))
+    import glob
+
+    import pyarrow.parquet as pq
+
+    for file in glob.glob(f"{path}/*.parquet"):
+        groups = pq.ParquetFile(file).metadata
+        kept = [groups.row_group(g).column(c) for g in range(groups.num_row_groups) for c in range(groups.num_columns)]
+        assert all(c.compression == "UNCOMPRESSED" for c in kept)
+        assert all("PLAIN_DICTIONARY" not in c.encodings and "RLE_DICTIONARY" not in c.encodings for c in kept if c.path_in_schema == "payload")
     assert token_codes.token_at(spark, path, 7, 100) == whole[7][100] and token_codes.token_at(spark, path, 99, 0) is None
     none = str(tmp_path / "none")
     token_codes.write(empty, "word_bpe_49k.json", none)
