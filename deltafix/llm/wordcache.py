@@ -75,7 +75,12 @@ class PieceEncoder:
         return self.added is not None and self.sign in text and self.added.search(text) is not None
 
     def _direct(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, dtype="<u4").tobytes() for e in self.plain.encode_batch_fast(texts, add_special_tokens=False)]
+        """Whole texts, as the library gives them."""
+        return [np.array(e.ids, dtype="<u4").tobytes() for e in self.whole.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _pieces(self, pieces: list[str]) -> list[bytes]:
+        """Pieces of texts without an added token; lower-cased, one may look like it."""
+        return [np.array(e.ids, dtype="<u4").tobytes() for e in self.plain.encode_batch_fast(pieces, add_special_tokens=False)]
 
     def _prepared(self, text: str) -> str | None:
         """A text whose pieces are what lies between blanks; None: to be encoded
@@ -114,7 +119,7 @@ class PieceEncoder:
             odd = [i for i, p in enumerate(pieces) if not _SIMPLE.match(p)]
         else:
             odd = [i for i, p in enumerate(pieces) if self.mark in p]
-        for i, ids in zip(odd, self._direct([pieces[i] for i in odd]), strict=True):
+        for i, ids in zip(odd, self._pieces([pieces[i] for i in odd]), strict=True):
             self.cache[keys[i]] = ids
         skip = set(odd)
         rest = [i for i in range(len(keys)) if i not in skip] if skip else range(len(keys))
@@ -133,8 +138,8 @@ class PieceEncoder:
         if special:
             rest = set(range(len(texts))).difference(special)
             out: list[bytes] = [b""] * len(texts)
-            for i, e in zip(special, self.whole.encode_batch_fast([texts[i] for i in special], add_special_tokens=False), strict=True):
-                out[i] = np.array(e.ids, dtype="<u4").tobytes()
+            for i, x in zip(special, self._direct([texts[i] for i in special]), strict=True):
+                out[i] = x
             for i, x in zip(sorted(rest), self.encode([texts[i] for i in sorted(rest)]) if rest else [], strict=True):
                 out[i] = x
             return out
