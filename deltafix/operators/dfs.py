@@ -161,7 +161,7 @@ def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, s
     change = held(netted.where("op <> '~'"), "net", local_rows(netted))[0]
     after = apply_updates(graph, batch, netted)
     if not after.tables:
-        after = after.with_edges(written(after.edges, "edges"))
+        after = after.settled()
     ends = change.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
     hit = old.state.join(ends, "v", "left_semi").select("cid").distinct()
     mine = old.state.join(hit, "cid", "left_semi")
@@ -299,7 +299,7 @@ def valid(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, closure
     change = netted.where("op <> '~'")
     after = apply_updates(graph, batch, netted)
     if not after.tables:
-        after = after.with_edges(written(after.edges, "edges"))
+        after = after.settled()
     was = old.state.select("cid", "v", F.col("first").cast("double").alias("first"), F.col("last").cast("double").alias("last"), "parent")
     alive = after.vertices.select(F.col("id").alias("v"))
     ends = change.select(F.explode(F.array("src", "dst")).alias("v")).distinct()

@@ -8,12 +8,14 @@ from __future__ import annotations
 
 import time
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from deltafix.fixpoint.engine import FixpointResult, Metrics
 from deltafix.graph.delta import apply_updates, difference, net
 from deltafix.graph.model import PropertyGraph, UpdateBatch
+from deltafix.graph.store import as_local, at, held, keyed, laid_over, local_rows
 from deltafix.session import written
 
 
@@ -69,7 +71,8 @@ def batch(graph: PropertyGraph, method: str = "join") -> FixpointResult:
     began = time.perf_counter()
     tri = _counts(triangles(graph.edges)) if method == "join" else _intersections(graph.edges)
     m = Metrics(rounds=1)
-    state = written(_assembled(graph, tri), "lcc-state")
+    rows = _assembled(graph, tri)
+    state = keyed(rows, "lcc-state", ("v",)) if graph.tables else written(rows, "lcc-state")
     m.step_s = time.perf_counter() - began
     return FixpointResult(state, m)
 
@@ -90,16 +93,69 @@ def _touched(change: DataFrame) -> DataFrame:
     return change.where("op <> '~'").select(F.explode(F.array("src", "dst")).alias("a")).distinct()
 
 
+def _held_near(graphs: list[PropertyGraph], ends: DataFrame) -> DataFrame | None:
+    """(v): ends and their neighbours in stored graphs; None if they are too many to hold."""
+    out = ends
+    for g in graphs:
+        out = out.union(g.out_arcs(ends).join(F.broadcast(ends.withColumnRenamed("v", "src")), "src", "left_semi").select(F.col("dst").alias("v")))
+    out = held(out.distinct(), "lcc-scope", 0)[0]
+    return out if local_rows(out) is not None else None
+
+
+def _few(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, m: Metrics, began: float) -> FixpointResult | None:
+    """`incremental` where a stored graph is touched in so few places that the rows
+    around them can be held: reads by key, and nothing is rewritten. None otherwise."""
+    change, n = held(net(graph, UpdateBatch.of(held(batch.edges, "batch", 0)[0])), "net", 0)
+    if local_rows(change) is None:
+        return None
+    after = apply_updates(graph, batch, change)
+    ends = held(_touched(change).withColumnRenamed("a", "v"), "ends", 2 * n)[0]
+    near = _held_near([graph, after], ends)
+    if near is None:
+        return None
+    m.scope_size = m.inspected_keys = local_rows(near)
+    m.repair_s = time.perf_counter() - began
+    mine = held(after.out_arcs(near).join(F.broadcast(near.withColumnRenamed("v", "src")), "src", "left_semi").select("src", "dst"), "lcc-arcs", 0)[0]
+    if local_rows(mine) is None:
+        return None
+    reach = held(mine.select(F.col("dst").alias("v")).distinct(), "lcc-reach", local_rows(mine))[0]
+    ask = F.broadcast(reach.withColumnRenamed("v", "src")), F.broadcast(reach.withColumnRenamed("v", "dst"))
+    part = held(after.out_arcs(reach).join(ask[0], "src", "left_semi").join(ask[1], "dst", "left_semi").select("src", "dst"), "lcc-part", 0)[0]
+    if local_rows(part) is None:
+        return None
+    by: tuple[dict[int, set[int]], dict[int, set[int]]] = {}, {}
+    for arcs, where in zip((mine, part), by, strict=True):
+        rows = arcs.toArrow()
+        for a, b in zip(rows.column("src").to_pylist(), rows.column("dst").to_pylist(), strict=True):
+            where.setdefault(a, set()).add(b)
+    rows = []
+    for v in near.toArrow().column("v").to_pylist():
+        own = by[0].get(v, set())
+        # each triangle is seen from both of its other corners
+        rows.append((v, len(own), sum(len(own & by[1].get(b, set())) for b in own) // 2))
+    table = pa.table({"v": pa.array([r[0] for r in rows], pa.int64()), "deg": pa.array([r[1] for r in rows], pa.int64()), "tri": pa.array([r[2] for r in rows], pa.int64()), "_op": ["+"] * len(rows)})
+    fresh = as_local(old.state.sparkSession, table, "v long, deg long, tri long, _op string")
+    state = laid_over(old.state, fresh, ("v",), "lcc-state") if rows else old.state
+    then = held(at(old.state, near), "touched-rows", len(rows))[0] if rows else old.state.limit(0)
+    changes = held(difference(then, fresh.select("v", "deg", "tri"), ["v"], ["deg", "tri"]), "changes", len(rows))[0]
+    m.step_s = time.perf_counter() - began - m.repair_s
+    return FixpointResult(state, m, changes=changes, graph=after)
+
+
 def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch) -> FixpointResult:
     """Counts again exactly the vertices whose degree or triangles may differ:
     the ends of changed edges, and their neighbours in either graph."""
     began = time.perf_counter()
+    m = Metrics(rounds=1)
+    if graph.tables and batch.vertices is None and getattr(old.state, "_keyed", None) is not None:
+        few = _few(graph, old, batch, m, began)
+        if few is not None:
+            return few
     change = written(net(graph, batch), "net")
     after = apply_updates(graph, batch, change)
     if not after.tables:
-        after = after.with_edges(written(after.edges, "edges"))
+        after = after.settled()
     ends = _touched(change)
-    m = Metrics(rounds=1)
     both = _both(graph.edges).union(_both(after.edges))
     near = written(ends.select(F.col("a").alias("v")).union(both.join(ends, "a", "left_semi").select(F.col("b").alias("v"))).distinct(), "lcc-scope")
     m.scope_size = near.count()
@@ -120,7 +176,8 @@ def incremental(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch) -
 def _finished(old: FixpointResult, after: PropertyGraph, state: DataFrame, m: Metrics, began: float) -> FixpointResult:
     alive = after.vertices.select(F.col("id").alias("v"))
     lone = alive.join(state, "v", "left_anti").select("v", F.lit(0).cast("long").alias("deg"), F.lit(0).cast("long").alias("tri"))
-    state = written(state.join(alive, "v", "left_semi").select("v", "deg", "tri").unionByName(lone), "lcc-state")
+    state = state.join(alive, "v", "left_semi").select("v", "deg", "tri").unionByName(lone)
+    state = keyed(state, "lcc-state", ("v",)) if after.tables else written(state, "lcc-state")
     m.step_s = time.perf_counter() - began - m.repair_s
     return FixpointResult(state, m, changes=difference(old.state, state, ["v"], ["deg", "tri"]), graph=after)
 
@@ -133,7 +190,7 @@ def delta(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch) -> Fixp
     change = netted.where("op <> '~'")
     after = apply_updates(graph, batch, netted)
     if not after.tables:
-        after = after.with_edges(written(after.edges, "edges"))
+        after = after.settled()
     moved = None
     for op, edges, sign in (("-", graph.edges, -1), ("+", after.edges, 1)):
         mine = change.where(F.col("op") == op).select("src", "dst")
