@@ -3,6 +3,10 @@
 import random
 
 from deltafix.baselines import rivals
+from deltafix.baselines.unitwise import process_unitwise
+from deltafix.graph.model import PropertyGraph, UpdateBatch
+from deltafix.operators import lcc
+from tests import reference as ref
 
 
 class Counting(dict):
@@ -54,3 +58,28 @@ def test_component_forest_names_its_trees():
                     todo.append(y)
         assert own == seen
         assert all(f.name.get(x) == f.name.get(v) for x in own) and (v not in f.name or f.size[f.name[v]] == len(own))
+
+
+def _random(spark, seed, n=9):
+    rng = random.Random(seed)
+    pairs = [(a, b) for a in range(n) for b in range(a + 1, n)]
+    edges = rng.sample(pairs, 16)
+    ops = [(i, rng.choice("+-"), *rng.choice(pairs), 1) for i in range(10)] + [(10, "+", 0, n + 3, 1), (11, "-", 0, n + 3, 1)]
+    g = PropertyGraph.of(spark.createDataFrame([(i,) for i in range(n)], "id long"), spark.createDataFrame(edges, "src long, dst long"), False)
+    after = set(edges)
+    for _, op, a, b, _ in ops:
+        (after.add if op == "+" else after.discard)((a, b))
+    return g, UpdateBatch.of(spark.createDataFrame(ops, "seq long, op string, src long, dst long, w long")), ref.lcc(n, dict.fromkeys(after, 1)) | {n + 3: (0, 0)}
+
+
+def test_clustering_unit_by_unit_and_as_a_stream(spark):
+    g, batch, want = _random(spark, 4)
+    want = {(v, *x) for v, x in want.items()}
+    got = lambda r: {tuple(x) for x in r.state.select("v", "deg", "tri").collect()}
+    stored = g.stored()
+    units = process_unitwise(lcc.incremental, stored, lcc.batch(stored), batch)
+    assert units.graph.tables is not None and got(units) == want
+    assert got(rivals.lcc_stream(g, lcc.batch(g), batch)) == want
+    # the plan of a graph does not double with each update
+    plain = process_unitwise(lcc.incremental, g, lcc.batch(g), UpdateBatch.of(batch.edges.where("seq >= 9")))
+    assert plain.graph.vertices._jdf.queryExecution().analyzed().toString().count("\n") < 20
