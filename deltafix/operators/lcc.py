@@ -6,8 +6,11 @@ degree below 2.
 
 from __future__ import annotations
 
+import math
 import time
 
+import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -16,7 +19,7 @@ from deltafix.fixpoint.engine import FixpointResult, Metrics
 from deltafix.graph.delta import apply_updates, difference, net
 from deltafix.graph.model import PropertyGraph, UpdateBatch
 from deltafix.graph.store import as_local, at, held, keyed, laid_over, local_rows
-from deltafix.session import written
+from deltafix.session import ship, written
 
 
 def coefficient(deg, tri):
@@ -31,18 +34,84 @@ def _degrees(edges: DataFrame) -> DataFrame:
     return _both(edges).groupBy("a").agg(F.count("*").alias("deg"))
 
 
-def triangles(edges: DataFrame) -> DataFrame:
-    """(a, b, c): each triangle once. Edges point from the lower degree to the
-    higher, so no vertex opens more wedges than the root of twice the edges."""
+#: About so many edges meet in one task that counts triangles.
+TILE_EDGES = 3_000_000
+_WEDGES = 1 << 20
+
+
+def _upward(edges: DataFrame) -> DataFrame:
+    """(lo, hi): edges from the lower degree to the higher, so no vertex has more
+    of them than the root of twice the edges."""
     deg = _degrees(edges)
     rank = lambda p: F.struct(F.col(f"{p}_deg"), F.col(p))
     both = edges.select("src", "dst").join(deg.select(F.col("a").alias("src"), F.col("deg").alias("src_deg")), "src").join(deg.select(F.col("a").alias("dst"), F.col("deg").alias("dst_deg")), "dst")
     up = rank("src") < rank("dst")
-    one = both.select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("lo"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("hi"))
+    return both.select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("lo"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("hi"))
+
+
+def triangles(edges: DataFrame) -> DataFrame:
+    """(a, b, c): each triangle once, by closing the wedges of `_upward` edges."""
+    one = _upward(edges)
     wedge = one.select(F.col("lo").alias("a"), F.col("hi").alias("b")).join(one.select(F.col("lo").alias("a"), F.col("hi").alias("c")), "a").where("b < c")
     return wedge.join(edges.select(F.col("src").alias("b"), F.col("dst").alias("c")), ["b", "c"], "left_semi").select("a", "b", "c")
 
 
+def tile_counts(lo: np.ndarray, hi: np.ndarray, group, tile: tuple[int, int, int]) -> tuple[np.ndarray, np.ndarray]:
+    """(vertex, triangles) among some edges lo -> hi (without cycles), of the triangles
+    whose corners' groups are the tile's. group: the groups of an array of vertices."""
+    ids, flat = np.unique(np.concatenate([lo, hi]), return_inverse=True)
+    n, at = len(ids), np.asarray(group(ids), np.int64)
+    a, b = flat[: len(lo)], flat[len(lo) :]
+    keys = np.sort(a.astype(np.int64) * n + b)
+    a, b = keys // n, keys % n
+    first = np.searchsorted(a, np.arange(n + 1))
+    wide = (first[1:] - first[:-1])[b]  # wedges a -> b -> c of each edge
+    ends = np.cumsum(wide)
+    found = np.zeros(n, np.int64)
+    begin = 0
+    while begin < len(a):
+        done = ends[begin - 1] if begin else 0
+        stop = max(begin + 1, int(np.searchsorted(ends, done + _WEDGES, "right")))
+        w = wide[begin:stop]
+        edge = np.repeat(np.arange(begin, stop), w)
+        c = b[np.repeat(first[b[begin:stop]], w) + np.arange(len(edge)) - np.repeat(np.cumsum(w) - w, w)]
+        # the tile's groups, before the closing edge is looked for
+        x, y = a[edge], b[edge]
+        right = (np.sort(np.stack([at[x], at[y], at[c]]), axis=0) == np.array(tile)[:, None]).all(axis=0)
+        x, y, c = x[right], y[right], c[right]
+        want = x * n + c
+        place = np.minimum(np.searchsorted(keys, want), len(keys) - 1)
+        hit = keys[place] == want
+        for v in (x, y, c):
+            found += np.bincount(v[hit], minlength=n)
+        begin = stop
+    some = found > 0
+    return ids[some], found[some]
+
+
+def _group(v, groups: int):
+    """The group of a vertex: a mixed remainder, alike in Spark and numpy."""
+    return (v % 1_000_003 * 7919 + v % 65_537) % groups
+
+
+def triangle_counts(edges: DataFrame, tile_edges: int = TILE_EDGES) -> DataFrame:
+    """(v, tri). Vertices are dealt to p groups, and each three groups meet in one
+    task with the edges between them, so an edge is sent p times; wedges are not."""
+    p = max(1, math.ceil(math.sqrt(6 * edges.count() / tile_edges)))
+    ship(edges.sparkSession)
+    # the closed form for columns; ids may be negative
+    col = lambda c: F.pmod(F.pmod(F.col(c), F.lit(1_000_003)) * 7919 + F.pmod(F.col(c), F.lit(65_537)), F.lit(p)).cast("int")
+    third = F.transform(F.sequence(F.lit(0), F.lit(p - 1)), lambda k: F.array_sort(F.array(col("lo"), col("hi"), k)))
+    dealt = _upward(edges).select("lo", "hi", F.explode(third).alias("t")).select("lo", "hi", ((F.col("t")[0].cast("long") * p + F.col("t")[1]) * p + F.col("t")[2]).alias("tile"))
+
+    def run(part: pd.DataFrame) -> pd.DataFrame:
+        t = int(part["tile"].iloc[0])
+        v, n = tile_counts(part["lo"].to_numpy(), part["hi"].to_numpy(), lambda ids: _group(ids, p), (t // (p * p), t // p % p, t % p))
+        return pd.DataFrame({"v": v, "tri": n})
+
+    return dealt.groupBy("tile").applyInPandas(run, "v long, tri long").groupBy("v").agg(F.sum("tri").alias("tri"))
+
+
 def _counts(tri: DataFrame) -> DataFrame:
     return tri.select(F.explode(F.array("a", "b", "c")).alias("v")).groupBy("v").agg(F.count("*").alias("tri"))
 
@@ -63,13 +132,13 @@ def _assembled(graph: PropertyGraph, tri: DataFrame) -> DataFrame:
 
 
 def batch(graph: PropertyGraph, method: str = "join") -> FixpointResult:
-    """method 'join' orients and closes wedges; 'array_intersect' intersects neighbour arrays."""
+    """method 'join' orients edges and closes wedges, in tiles; 'array_intersect' intersects neighbour arrays."""
     if graph.directed:
         raise ValueError("clustering coefficients are of undirected graphs; symmetrise it")
     if method not in ("join", "array_intersect"):
         raise ValueError(f"unknown method {method}")
     began = time.perf_counter()
-    tri = _counts(triangles(graph.edges)) if method == "join" else _intersections(graph.edges)
+    tri = triangle_counts(graph.edges) if method == "join" else _intersections(graph.edges)
     m = Metrics(rounds=1)
     rows = _assembled(graph, tri)
     state = keyed(rows, "lcc-state", ("v",)) if graph.tables else written(rows, "lcc-state")

@@ -83,3 +83,13 @@ def test_clustering_unit_by_unit_and_as_a_stream(spark):
     # the plan of a graph does not double with each update
     plain = process_unitwise(lcc.incremental, g, lcc.batch(g), UpdateBatch.of(batch.edges.where("seq >= 9")))
     assert plain.graph.vertices._jdf.queryExecution().analyzed().toString().count("\n") < 20
+
+
+def test_triangles_by_tiles(spark):
+    rng = random.Random(8)
+    pairs = [(a - 20, b - 20) for a in range(40) for b in range(a + 1, 40)]
+    edges = rng.sample(pairs, 300)
+    df = spark.createDataFrame(edges, "src long, dst long")
+    want = {(v - 20, t) for v, (_, t) in ref.lcc(40, dict.fromkeys([(a + 20, b + 20) for a, b in edges], 1)).items() if t}
+    for tile_edges in (10_000, 450, 100):  # one, two and five groups
+        assert {tuple(r) for r in lcc.triangle_counts(df, tile_edges).collect()} == want
