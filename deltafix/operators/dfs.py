@@ -12,8 +12,8 @@ State: (cid, v, first, last, parent), parent -1 at roots.
 from __future__ import annotations
 
 import time
+from collections.abc import Callable, Iterator
 
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -27,6 +27,8 @@ from deltafix.graph.store import as_local, held, local_rows
 from deltafix.session import ship, written
 
 ROOT = -1
+#: Rows after which a task passes on what it has.
+OUT_ROWS = 100_000
 STATE = "cid long, v long, first long, last long, parent long"
 
 
@@ -99,21 +101,66 @@ def _adjacent(graph: PropertyGraph, rank: DataFrame | None = None) -> DataFrame:
     return pairs.groupBy("v").agg(F.transform(listed, lambda x: x["dst"]).alias("near"))
 
 
+def _by_component(rows: DataFrame, run: Callable[[dict[str, list]], dict[int, list]], schema: str) -> DataFrame:
+    """`run` on the rows of each component (by cid), given as lists by column; it gives
+    v -> [first, last, parent]. A task takes many components: most are tiny, and a
+    Python group for each would cost more than its search."""
+    ship(rows.sparkSession)
+    names = rows.columns
+    kind = pa.float64() if "double" in schema else pa.int64()
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        open_rows: dict[str, list] = {c: [] for c in names}
+        done: list[tuple] = []
+
+        def finish(some: dict[str, list]) -> None:
+            cid = some["cid"][0]
+            done.extend((cid, v, *x) for v, x in run(some).items())
+
+        def packed() -> pa.RecordBatch:
+            kinds = [pa.int64(), pa.int64(), kind, kind, pa.int64()]
+            out = [pa.array(c, k) for c, k in zip(zip(*done, strict=True), kinds, strict=True)]
+            done.clear()
+            return pa.RecordBatch.from_arrays(out, ["cid", "v", "first", "last", "parent"])
+
+        for b in batches:
+            part = {c: b.column(c).to_pylist() for c in names}
+            cids = part["cid"]
+            at = 0
+            while at < len(cids):
+                if open_rows["cid"] and open_rows["cid"][0] != cids[at]:
+                    finish(open_rows)
+                    open_rows = {c: [] for c in names}
+                end = at + 1
+                while end < len(cids) and cids[end] == cids[at]:
+                    end += 1
+                for c in names:
+                    open_rows[c] += part[c][at:end]
+                at = end
+            if len(done) >= OUT_ROWS:
+                yield packed()
+        if open_rows["cid"]:
+            finish(open_rows)
+        if done:
+            yield packed()
+
+    return rows.repartition("cid").sortWithinPartitions("cid").mapInArrow(each, schema)
+
+
 def _forest(rows: DataFrame) -> DataFrame:
     """rows: (cid, v, near) and perhaps (first, last, parent, tick)."""
-    ship(rows.sparkSession)
 
-    def run(part: pd.DataFrame) -> pd.DataFrame:
-        near = {int(v): [int(x) for x in n] for v, n in zip(part["v"], part["near"], strict=True) if n is not None}
-        roots = sorted(int(v) for v in part["v"])
+    def run(part: dict[str, list]) -> dict[int, list]:
+        if len(part["v"]) == 1:
+            return {part["v"][0]: [1, 2, ROOT]}
+        near = {v: n for v, n in zip(part["v"], part["near"], strict=True) if n is not None}
         kept, tick = None, 1
-        if "tick" in part.columns and part["tick"].notna().all() and part["first"].notna().all():
-            tick = int(part["tick"].iloc[0])
-            kept = {int(v): (int(a), int(b), int(p)) for v, a, b, p in zip(part["v"], part["first"], part["last"], part["parent"], strict=True)}
-        out = search(near, roots, kept, tick)
-        return pd.DataFrame({"cid": int(part["cid"].iloc[0]), "v": list(out), "first": [x[0] for x in out.values()], "last": [x[1] for x in out.values()], "parent": [x[2] for x in out.values()]})
+        if "tick" in part and None not in part["tick"] and None not in part["first"]:
+            tick = part["tick"][0]
+            kept = {v: (a, b, p) for v, a, b, p in zip(part["v"], part["first"], part["last"], part["parent"], strict=True)}
+        return search(near, sorted(part["v"]), kept, tick)
 
-    return rows.groupBy("cid").applyInPandas(run, STATE)
+    return _by_component(rows, run, STATE)
 
 
 def batch(graph: PropertyGraph, rank: DataFrame | None = None) -> FixpointResult:
@@ -311,35 +358,35 @@ def valid(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, closure
     gone = change.where("op = '-'").groupBy(F.col("dst").alias("v")).agg(F.collect_set("src").alias("cut"))
     put = change.where("op = '+'").groupBy(F.col("src").alias("v")).agg(F.collect_list("dst").alias("put"))
     rows = named.join(was.withColumnRenamed("cid", "old_cid"), "v", "left").join(_adjacent(part), "v", "left").join(gone, "v", "left").join(put, "v", "left")
-    ship(rows.sparkSession)
 
-    def run(one: pd.DataFrame) -> pd.DataFrame:
+    def run(one: dict[str, list]) -> dict[int, list]:
         nodes, near, lost, fresh, base = {}, {}, [], [], 0.0
-        here = set(one["v"].tolist())
-        heads = set()
+        here, heads, trees = set(one["v"]), set(), {}
+        for old_cid, *node in zip(one["old_cid"], one["v"], one["first"], one["last"], one["parent"], strict=True):
+            if old_cid is not None:
+                trees.setdefault(old_cid, []).append(node)
         # trees of several old components stand one after the other
-        for _, some in one[one["old_cid"].notna()].groupby("old_cid"):
-            for v, a, b, p in zip(some["v"], some["first"], some["last"], some["parent"], strict=True):
-                nodes[int(v)] = [a + base, b + base, int(p)]
-            base = max(n[1] for n in nodes.values()) + 1
+        for old_cid in sorted(trees):
+            for v, a, b, p in trees[old_cid]:
+                nodes[v] = [a + base, b + base, p]
+            base = max(nodes[v][1] for v, *_ in trees[old_cid]) + 1
         for v, n, cut, put in zip(one["v"], one["near"], one["cut"], one["put"], strict=True):
-            v = int(v)
             if n is not None:
-                near[v] = [int(x) for x in n if int(x) in here]
+                near[v] = [x for x in n if x in here]
             if put is not None:
-                fresh += [(v, int(x)) for x in put if int(x) in here]
-                heads |= {int(x) for x in put if int(x) in here}
+                some = [x for x in put if x in here]
+                fresh += [(v, x) for x in some]
+                heads.update(some)
             if cut is not None:
                 heads.add(v)
             if v not in nodes:
                 nodes[v] = [0.0, 0.0, ROOT]
                 lost.append(v)
-            elif cut is not None and nodes[v][2] in [int(x) for x in cut] or nodes[v][2] != ROOT and nodes[v][2] not in here:
+            elif cut is not None and nodes[v][2] in cut or nodes[v][2] != ROOT and nodes[v][2] not in here:
                 lost.append(v)
-        got = reattach(nodes, near, lost + sorted(heads) if closure else lost, fresh, closure)
-        return pd.DataFrame({"cid": int(one["cid"].iloc[0]), "v": list(got), "first": [x[0] for x in got.values()], "last": [x[1] for x in got.values()], "parent": [x[2] for x in got.values()]})
+        return reattach(nodes, near, lost + sorted(heads) if closure else lost, fresh, closure)
 
-    again = rows.groupBy("cid").applyInPandas(run, VALID)
+    again = _by_component(rows.select("cid", "v", "old_cid", "first", "last", "parent", "near", "cut", "put"), run, VALID)
     rest = was.join(hit, "cid", "left_anti").join(alive, "v", "left_semi").join(named.select("v"), "v", "left_anti")
     state = written(rest.select("cid", "v", "first", "last", "parent").unionByName(again), "dfs-state")
     m = Metrics(rounds=1, step_s=time.perf_counter() - began)

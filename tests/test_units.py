@@ -142,3 +142,24 @@ def test_groups_too_large_for_a_task_go_by_the_driver(inputs, monkeypatch):
     want = _rows(by_groups(lambda: units.Least(False), cc.batch, _never, g, few).state, "v", "x")
     monkeypatch.setattr(units, "GROUP_ROWS", 10)
     assert _rows(by_groups(lambda: units.Least(False), cc.batch, cc.incremental, g, few).state, "v", "x") == want
+
+
+def test_forests_of_many_components_take_no_group_each(spark):
+    n = 40
+    edges = [(3 * i + a, 3 * i + b) for i in range(n) for a, b in ((0, 1), (1, 2), (2, 0))] + [(1000 + i, 1001 + i) for i in range(30)]
+    ids = [*range(3 * n), *range(1000, 1031), *range(5000, 5000 + n)]
+    g = PropertyGraph.of(spark.createDataFrame([(v,) for v in ids], "id long"), spark.createDataFrame(edges, "src long, dst long"))
+    plan = dfs._forest(dfs.weak(g).join(dfs._adjacent(g), "v", "left").select("cid", "v", "near"))._jdf.queryExecution().toString()
+    assert "MapInArrow" in plan and "FlatMapGroups" not in plan
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 2)  # components go through several batches
+    try:
+        got = dfs.batch(g)
+        new = dfs.valid(g, got, UpdateBatch.of(spark.createDataFrame([("-", 0, 1), ("+", 2, 4), ("+", 1010, 5001)], "op string, src long, dst long")))
+        state, bad = _rows(got.state, "cid", "v", "first", "last", "parent"), dfs.check(new.graph, new).where("violations > 0").collect()
+        assert new.state.count() == len(ids)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    chain = {(1000, 1000 + i, i + 1, 62 - i, 999 + i if i else -1) for i in range(31)}
+    rings = {r for i in range(n) for r in ((3 * i, 3 * i, 1, 6, -1), (3 * i, 3 * i + 1, 2, 5, 3 * i), (3 * i, 3 * i + 2, 3, 4, 3 * i + 1))}
+    assert state == chain | rings | {(v, v, 1, 2, -1) for v in ids if v >= 5000}
+    assert not bad
