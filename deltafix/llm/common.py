@@ -20,6 +20,7 @@ CHUNK_BYTES = 4 << 20
 
 
 _owner: list = []
+_returns = False
 
 
 def own_memory(name: str, forget) -> None:
@@ -42,6 +43,18 @@ def give_back() -> None:
         pass
 
 
+def return_arrays() -> None:
+    """Let arrays of a megabyte or more go back to the system as soon as they are
+    freed. By default the allocator keeps ever larger ones, 32 MB at most, in its heap."""
+    global _returns
+    if not _returns:
+        _returns = True
+        try:
+            ctypes.CDLL(None).mallopt(-3, 1 << 20)  # M_MMAP_THRESHOLD
+        except (AttributeError, OSError):
+            pass
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

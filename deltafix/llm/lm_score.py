@@ -52,6 +52,7 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     from xxhash import xxh64_digest
 
     common.own_memory("lm_score", _memo.clear)
+    common.return_arrays()
     # each distinct word of these texts is hashed or looked up once
     parts = pc.utf8_split_whitespace(pa.array([t.lower() for t in texts], pa.large_string()))
     coded = parts.values.dictionary_encode()
@@ -61,7 +62,7 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         if x is None:
             w = words[i]
             got[i] = _memo[w] = xxh64_digest(w.strip(_EDGES).encode("utf-8", "surrogatepass"))[::-1]
-    if len(_memo) > 400_000:
+    if len(_memo) > 200_000:
         _memo.clear()
     hashes = np.frombuffer(b"".join(got), "<i8")
     # white space at a text's ends leaves empty pieces, which are no words
@@ -132,6 +133,8 @@ def starts_of(counts: np.ndarray) -> np.ndarray:
 START = np.uint64(2**64 - 1)
 #: Tokens of a slice, and tokens of the corpus for each hash partition.
 SLICE_TOKENS, PART_TOKENS = 1_500_000, 500_000
+#: Tokens whose losses are computed at once.
+LOSS_TOKENS = 1 << 17
 WORDS, PAIRS = 0, 1
 _WIDTH = {WORDS: 4, PAIRS: 2}  # of all and of target documents: itself, for words also as the word before
 
@@ -214,21 +217,28 @@ class Slice:
     def __init__(self, row: dict):
         self.at = row["slice"]
         self.words, self.ids = np.frombuffer(row["words"], np.uint64), np.frombuffer(row["ids"], np.int64)
-        self.tokens, self.lengths = unpacked(row["tokens"], "<i4").astype(np.int64), np.frombuffer(row["lengths"], "<i4").astype(np.int64)
+        self.tokens, self.lengths = unpacked(row["tokens"], "<i4"), np.frombuffer(row["lengths"], "<i4").astype(np.int64)
         self.named, self.wanted = np.frombuffer(row["named"], bool), np.frombuffer(row["wanted"], bool)
         # sorted: START is the last
         self.contexts = np.append(self.words, START)
-        self.before = np.concatenate([[len(self.words)], self.tokens])[:-1]
+        self.before = np.concatenate([np.array([len(self.words)], "<i4"), self.tokens])[:-1]
         self.before[starts_of(self.lengths)] = len(self.words)
 
     def pairs(self) -> tuple[np.ndarray, np.ndarray]:
         """(sorted keys, each token's place among them)."""
         n = len(self.contexts)
-        codes, place = np.unique(self.before * n + self.tokens, return_inverse=True)
+        # as np.unique with its inverse does it, in half the memory
+        codes = self.before.astype(np.int64) * n + self.tokens
+        order = np.argsort(codes)
+        codes = codes[order]
+        new = np.ones(len(codes), bool)
+        new[1:] = codes[1:] != codes[:-1]
+        codes, place = codes[new], np.empty(len(order), np.int32)
+        place[order] = np.cumsum(new, dtype=np.int32) - 1
         keys = mixed(self.contexts[codes // n], self.contexts[codes % n])
         order = np.argsort(keys)
-        rank = np.empty(len(order), np.int64)
-        rank[order] = np.arange(len(order))
+        rank = np.empty(len(order), np.int32)
+        rank[order] = np.arange(len(order), dtype=np.int32)
         return keys[order], rank[place]
 
     def counted(self, place: np.ndarray, size: int, some: np.ndarray | None = None) -> list[np.ndarray]:
@@ -242,6 +252,7 @@ class Slice:
 def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
     # what the worker remembered to make slices is not needed any more
     common.own_memory("lm_tables", lambda: None)
+    common.return_arrays()
     for batch in batches:
         for i in range(batch.num_rows):
             yield {n: batch.column(n)[i].as_py() for n in batch.schema.names}
@@ -447,14 +458,22 @@ def _losses(models: Models):
     tokens, words, back_off, every_pair = models.tokens, models.words, models.back_off, models.every_pair
 
     def use(s: Slice, got: dict[int, np.ndarray]) -> Iterator[pa.RecordBatch]:
-        owner, mean = np.repeat(np.arange(len(s.lengths)), s.lengths), [np.zeros(len(s.lengths))] * 2
+        mean = [np.zeros(len(s.lengths))] * 2
         if len(s.tokens):
             place, pairs, mean = s.pairs()[1], got[PAIRS], []
+            owner = np.repeat(np.arange(len(s.lengths), dtype=np.int32), s.lengths)
             for which in (1, 0):
                 explicit = pairs[which] if every_pair else np.where(pairs[1] > 0, pairs[which], 0)
                 p = (got[WORDS][which] + 1) / (tokens[which] + words + 1)
-                loss = np.log2(got[WORDS][2 + which] + back_off)[s.before] - np.log2(explicit[place] + back_off * p[s.tokens])
-                mean.append(np.bincount(owner, weights=loss, minlength=len(s.lengths)) / np.maximum(s.lengths, 1))
+                rest, total = np.log2(got[WORDS][2 + which] + back_off), np.zeros(len(s.lengths))
+                # in parts, as a slice's arrays of doubles would take most of a worker's memory
+                for at in range(0, len(s.tokens), LOSS_TOKENS):
+                    few = slice(at, at + LOSS_TOKENS)
+                    loss = rest[s.before[few]] - np.log2(explicit[place[few]] + back_off * p[s.tokens[few]])
+                    first = int(owner[at])
+                    some = np.bincount(owner[few] - first, weights=loss)
+                    total[first : first + len(some)] += some
+                mean.append(total / np.maximum(s.lengths, 1))
         none = s.lengths == 0
         yield pa.RecordBatch.from_arrays([pa.array(s.ids, mask=~s.named), pa.array(s.lengths), *(pa.array(x, pa.float64(), mask=none) for x in (*mean, mean[0] - mean[1]))], schema=_OUT)
 

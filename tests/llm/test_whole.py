@@ -157,3 +157,31 @@ def test_vectors_without_ids_and_of_any_length_link(spark):
     got = embedding_dedup.near_duplicates(spark.createDataFrame(rows, "vec_id long, label string, embedding array<double>")).collect()
     want = [(None, 3, 5, False), (5, 3, 5, True), (7, 3, 5, False), (8, 3, 5, False), (9, 0, 9, True), (None, 1, None, True), (None, 1, None, True), (12, 0, 12, True)]
     assert sorted(map(str, (tuple(r) for r in got))) == sorted(map(str, want))
+
+
+def test_losses_of_a_slice_take_little_memory():
+    import tracemalloc
+
+    import numpy as np
+
+    rng, n = np.random.default_rng(1), 400_000
+    words = np.sort(rng.integers(1, 2**63, 20_000, dtype=np.uint64))
+    tokens = (20_000 * rng.random(n) ** 3).astype("<i4")
+    flags, lengths, ids = np.ones(n // 100, bool).tobytes(), np.full(n // 100, 100, "<i4"), np.arange(n // 100)
+    row = {"slice": 0, "words": words.tobytes(), "tokens": lm_score.packed(tokens), "lengths": lengths.tobytes(), "ids": ids.tobytes(), "named": flags, "wanted": flags}
+    s = lm_score.Slice(row)
+    keys, place = s.pairs()
+    codes = s.before.astype(np.int64) * (len(words) + 1) + s.tokens
+    assert (keys[place] == lm_score.mixed(s.contexts[s.before], s.contexts[s.tokens])).all() and len(keys) == len(np.unique(codes))
+    got = {lm_score.PAIRS: np.stack(s.counted(place, len(keys))), lm_score.WORDS: np.stack(s.counted(s.tokens, len(s.contexts)) + s.counted(s.before, len(s.contexts)))}
+    of_all, of_before, of_pair = got[lm_score.WORDS][0], got[lm_score.WORDS][2], got[lm_score.PAIRS][0]
+    loss = np.log2(of_before + 50.0)[s.before] - np.log2(of_pair[place] + 50.0 * ((of_all + 1) / (n + 20_001))[s.tokens])
+    want = loss.reshape(-1, 100).mean(axis=1)
+    del s, keys, place, codes, loss
+    use = lm_score._losses(lm_score.Models(None, 1, (n, n), 20_000, 50.0, True))
+    tracemalloc.start()
+    out = list(use(lm_score.Slice(row), got))
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert np.allclose(out[0].column("ce_background").to_numpy(), want, rtol=1e-12)
+    assert most < 60 * n
