@@ -24,8 +24,7 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     """Of each group of documents linked by a similarity of 0.8 or more of their
     five-word shingles one row stays: that of the least doc_id (null is the last),
     and of the least row key among rows of one doc_id."""
-    # written, so that all reads see the same keys
-    keyed = common.written(docs.withColumn(ROW, F.monotonically_increasing_id()), "rows")
+    keyed = common.row_keys(docs, ROW)
     named = simhash.similar(keyed.select(F.col(ROW).alias("row"), F.col("text").cast("string").alias("text")), words=5, similarity=0.8).select(F.col("row").alias(ROW), "component")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", ROW)).alias("first")
     stay = named.join(keyed.select(ROW, "doc_id"), ROW).groupBy("component").agg(first).select(F.col(f"first.{ROW}").alias(ROW))

@@ -59,6 +59,23 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def row_keys(docs: DataFrame, name: str) -> DataFrame:
+    """`docs` with a unique long `name`, the same in all reads: the place in its file
+    of a row of a Parquet table as it was read; other rows are written with theirs."""
+    plan = docs._jdf.queryExecution().analyzed()
+    taken = {"_metadata", "_path", "_file"} & {c.lower() for c in docs.columns}
+    if not taken and plan.getClass().getSimpleName() == "LogicalRelation" and "parquet" in plan.relation().toString().lower():
+        place = docs.select(F.col("_metadata.file_path").alias("path"), F.col("_metadata.row_index").alias("place"))
+        files = sorted(place.groupBy("path").agg(F.count("*"), F.max("place")).collect())
+        # a file that was read twice has more rows than places
+        if all(n == most + 1 and n < 1 << 40 for _, n, most in files):
+            number = docs.sparkSession.createDataFrame([(p, i) for i, (p, *_) in enumerate(files)], "_path string, _file long")
+            keyed = docs.withColumn("_path", F.col("_metadata.file_path")).withColumn(name, F.col("_metadata.row_index"))
+            key = F.shiftleft("_file", 40) + F.col(name)
+            return keyed.join(F.broadcast(number), "_path").withColumn(name, key).select(*docs.columns, name)
+    return written(docs.withColumn(name, F.monotonically_increasing_id()), "rows")
+
+
 def fold(column: str, folds: int):
     """crc32 of a column's text, modulo `folds`; null counts as the text ''."""
     return F.pmod(F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")), F.lit(folds))

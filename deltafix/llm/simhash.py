@@ -31,6 +31,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from deltafix.graph.components import components
 
@@ -269,9 +270,9 @@ def _spread(h: np.ndarray, factor: int) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-def marks(text: str, words: int) -> tuple[bytes, list[int], bytes]:
+def marks(text: str, words: int) -> tuple[bytes, list[int], bytes, int]:
     """(digest of the set of shingles, block values of the SimHash of the set of
-    words, a byte of each of some minima over the shingles)."""
+    words, a byte of each of some minima over the shingles, their number)."""
     from hashlib import blake2b
 
     from xxhash import xxh64_intdigest
@@ -279,19 +280,19 @@ def marks(text: str, words: int) -> tuple[bytes, list[int], bytes]:
     some = np.unique(np.array(shingle_hashes(text, words), "<u8"))
     digest = blake2b(some.tobytes(), digest_size=16).digest()
     if not len(some):
-        return digest, [0] * _BLOCKS, bytes(_SKETCH)
+        return digest, [0] * _BLOCKS, bytes(_SKETCH), 0
     each = np.array([xxh64_intdigest(w, 42) for w in set(text.encode("utf-8").lower().split())], np.uint64)
     prints = [fingerprint(_spread(each, f)) for f in _FACTORS]
     blocks = [p >> shift & (1 << 23) - 1 for p in prints for shift in (0, 23)]
     odd = np.arange(1, 2 * _SKETCH, 2, dtype=np.uint64) * np.uint64(_FACTORS[0]) | np.uint64(1)
     least = np.concatenate([(some[a : a + 4096, None] * odd).min(axis=0)[None] for a in range(0, len(some), 256)]).min(axis=0)
-    return digest, blocks, (_spread(least, _FACTORS[1]) >> np.uint64(56)).astype(np.uint8).tobytes()
+    return digest, blocks, (_spread(least, _FACTORS[1]) >> np.uint64(56)).astype(np.uint8).tobytes(), len(some)
 
 
 def _marked(docs: DataFrame, words: int) -> DataFrame:
-    """(row, digest, blocks, sketch)."""
+    """(row, digest, blocks, sketch, shingles)."""
     common.ship(docs.sparkSession)
-    out = pa.schema([("row", pa.int64()), ("digest", pa.binary()), ("blocks", pa.list_(pa.int32())), ("sketch", pa.binary())])
+    out = pa.schema([("row", pa.int64()), ("digest", pa.binary()), ("blocks", pa.list_(pa.int32())), ("sketch", pa.binary()), ("shingles", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         common.own_memory("simhash", lambda: None)
@@ -300,7 +301,7 @@ def _marked(docs: DataFrame, words: int) -> DataFrame:
                 got = [marks(t, words) for t in common.texts_of(part, "text")]
                 yield pa.RecordBatch.from_arrays([part.column("row"), *(pa.array(c, f.type) for c, f in zip(zip(*got, strict=True), list(out)[1:], strict=True))], schema=out)
 
-    return docs.select("row", "text").mapInArrow(run, "row long, digest binary, blocks array<int>, sketch binary")
+    return docs.select("row", "text").mapInArrow(run, "row long, digest binary, blocks array<int>, sketch binary, shingles long")
 
 
 def _at_anchors(classes: DataFrame) -> DataFrame:
@@ -360,18 +361,19 @@ def _likely(cell: pa.Table, least: int) -> Iterator[tuple[int, int]]:
 
 
 def _sets(rows: DataFrame, docs: DataFrame, words: int) -> DataFrame:
-    """(row, hashes): the sorted set of shingles of some rows, written."""
-    out = pa.schema([("row", pa.int64()), ("hashes", pa.binary())])
+    """Some rows (row and other columns), with the sorted set of shingles of each."""
+    kind = T.StructType([*rows.schema.fields, T.StructField("hashes", T.BinaryType())])
+    out = pa.schema([(f.name, common.arrow_type(f.dataType)) for f in kind])
 
     def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in common.slices(batch, "text"):
                 sets = [np.unique(np.array(shingle_hashes(t, words), "<u8")).tobytes() for t in common.texts_of(part, "text")]
-                yield pa.RecordBatch.from_arrays([part.column("row"), pa.array(sets, pa.binary())], schema=out)
+                yield pa.RecordBatch.from_arrays([*(part.column(n) for n in out.names[:-1]), pa.array(sets, pa.binary())], schema=out)
 
-    # the ids go to the texts as long as they fit
-    few = F.broadcast(rows) if rows.count() <= 5_000_000 else rows
-    return common.written(docs.select("row", "text").join(few, "row", "left_semi").mapInArrow(listed, "row long, hashes binary"), "near-sets")
+    # the rows go to the texts as long as they fit
+    few = F.broadcast(rows) if rows.count() <= 1_000_000 else rows
+    return docs.select("row", "text").join(few, "row").select(*rows.columns, "text").mapInArrow(listed, kind)
 
 
 def _alike(x: pa.Scalar, y: pa.Scalar, similarity: float) -> bool:
@@ -394,21 +396,26 @@ def _checked(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     return common.written(both.select("u", "v", "a", "b").mapInArrow(compared, "u long, v long, ok boolean"), "near-pairs")
 
 
-def _tiled(members: DataFrame, tile: tuple[int, int]) -> DataFrame:
-    """Members (cell, rep, root, sketch, hashes) of groups, cut into tiles of about
-    `tile` rows or bytes, at every pair of tiles of their group: `side` is 0 for the
-    first tile of a pair, 1 for the second, 2 where both are one."""
-    size = members.groupBy("cell").agg(F.count("*").alias("n"), F.sum(F.octet_length("hashes")).alias("bytes"))
+def _tiles(members: DataFrame, tile: tuple[int, int]) -> DataFrame:
+    """Members (cell, row, shingles, ...) of groups, and in how many tiles of about
+    `tile` rows or bytes their group is cut."""
+    size = members.groupBy("cell").agg(F.count("*").alias("n"), (F.sum("shingles") * 8).alias("bytes"))
     tiles = F.greatest(F.ceil(F.col("n") / tile[0]), F.ceil(F.col("bytes") / tile[1]), F.lit(1)).cast("int")
-    of = members.join(size.select("cell", tiles.alias("tiles")), "cell").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("tiles").cast("long")).cast("int"))
+    return members.join(size.select("cell", tiles.alias("tiles")), "cell").drop("shingles")
+
+
+def _tiled(members: DataFrame) -> DataFrame:
+    """Members with their sets at every pair of tiles of their group: `side` is 0 for
+    the first tile of a pair, 1 for the second, 2 where both are one."""
+    of = members.withColumn("own", F.pmod(F.xxhash64("row"), F.col("tiles").cast("long")).cast("int"))
     met = of.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
     low, high = F.least("own", "other"), F.greatest("own", "other")
     side = F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1)
-    dealt = met.select("cell", (low.cast("long") * F.col("tiles") + high).alias("share"), side.alias("side"), "rep", "root", "sketch", "hashes")
+    dealt = met.select("cell", (low.cast("long") * F.col("tiles") + high).alias("share"), side.alias("side"), F.col("row").alias("rep"), "root", "sketch", "hashes")
     return dealt.repartition("cell", "share").sortWithinPartitions("cell", "share")
 
 
-def _solved(members: DataFrame, similarity: float, least: int, tile: tuple[int, int]) -> DataFrame:
+def _solved(members: DataFrame, similarity: float, least: int) -> DataFrame:
     """(u, v): links of each group that join all of it which is similar. Pairs that
     agree in `least` bytes of their sketches are compared exactly, but for those which
     links already found (`root`), or found in the same pair of tiles, have joined."""
@@ -427,7 +434,7 @@ def _solved(members: DataFrame, similarity: float, least: int, tile: tuple[int,
                     known.join(a, b)
                     yield min(rep[i], rep[k]), max(rep[i], rep[k])
 
-    return _tiled(members, tile).mapInArrow(lambda batches: _found(_cells(batches), pairs), "u long, v long")
+    return _tiled(members).mapInArrow(lambda batches: _found(_cells(batches), pairs), "u long, v long")
 
 
 def similar(docs: DataFrame, words: int = 5, similarity: float = 0.8, cell_rows: int = 1 << 14, tile: tuple[int, int] = (2048, 16 << 20)) -> DataFrame:
@@ -439,30 +446,39 @@ def similar(docs: DataFrame, words: int = 5, similarity: float = 0.8, cell_rows:
     taken of the set of words, three times 64 bits, as of two documents with much
     the same shingles it differs in few bits; what meets at an anchor of one of six
     blocks of 23 bits and has at most one bit there that differs is a candidate. A
-    cell gives a spanning forest of its candidates, whose pairs are then compared
-    exactly. All candidates of a row are in its group; where all pairs of a group's
-    forests hold, the group is a class. In the other groups all pairs that are not
-    joined yet are compared, by pairs of tiles of at most about `tile` rows and bytes.
+    cell gives a spanning forest of its candidates; all candidates of a row are in its
+    group. A group of one tile (at most `tile` rows and bytes) goes to a task with its
+    sets, which compares all pairs that are not joined yet, exactly. Of a larger group
+    the forests' pairs are compared first; where all of them hold, the group is a class,
+    and in the others all pairs not joined yet are compared, by pairs of tiles.
     A pair is lost only if no block, or not enough of the sketch, brings it together.
     """
     marked = common.written(_marked(docs, words), "marks")
-    classes = common.written(marked.groupBy("digest").agg(F.min_by(F.struct("blocks", "sketch"), "row").alias("m"), F.min("row").alias("rep")).select("digest", "rep", "m.blocks", "m.sketch"), "mark-classes")
+    classes = common.written(marked.groupBy("digest").agg(F.min_by(F.struct("blocks", "sketch", "shingles"), "row").alias("m"), F.min("row").alias("rep")).select("digest", "rep", "m.*"), "mark-classes")
     # a minimum is shared with the probability of the similarity; three deviations less
     least = max(1, int(_SKETCH * similarity - 3 * (_SKETCH * similarity * (1 - similarity)) ** 0.5))
     near = _dealt(_at_anchors(classes), cell_rows).mapInArrow(lambda batches: _found(_cells(batches), lambda c: _likely(c, least)), "u long, v long")
     near = common.written(near.distinct(), "near-candidates")
-    sets = _sets(common.written(near.select(F.explode(F.array("u", "v")).alias("row")).distinct(), "near-rows"), docs, words)
-    checked = _checked(near, sets, similarity)
-    held = checked.where("ok").select("u", "v")
-    joined = components(held, "u", "v")
-    bad = checked.where("NOT ok")
-    if bad.limit(1).count():
-        groups = components(checked, "u", "v")
-        hit = bad.join(groups, F.col("u") == F.col("node")).select("component").distinct()
-        of = groups.join(hit, "component", "left_semi").select(F.col("component").alias("cell"), F.col("node").alias("rep"))
-        of = of.join(joined.select(F.col("node").alias("rep"), F.col("component").alias("root")), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
-        whole = of.join(classes.select("rep", "sketch"), "rep").join(sets.withColumnRenamed("row", "rep"), "rep")
-        found = _solved(common.written(whole.select("cell", "rep", "root", "sketch", "hashes"), "near-members"), similarity, least, tile)
-        joined = components(held.union(common.written(found, "near-solved")), "u", "v")
+    groups = components(near, "u", "v").select(F.col("component").alias("cell"), F.col("node").alias("row"))
+    of = common.written(_tiles(groups.join(classes.select(F.col("rep").alias("row"), "sketch", "shingles"), "row"), tile), "near-groups")
+    alone = F.col("row").alias("root")
+    small = of.where("tiles = 1").select("*", alone)
+    # each set travels once
+    found = common.written(_solved(_sets(small, docs, words), similarity, least), "near-solved")
+    made = [near, of]
+    if of.where("tiles > 1").limit(1).count():
+        large = of.where("tiles > 1")
+        sets = common.written(_sets(large.select("row"), docs, words), "near-sets")
+        checked = _checked(near.join(large.select(F.col("row").alias("u")), "u"), sets, similarity)
+        held = common.written(checked.where("ok").select("u", "v"), "near-held")
+        made += [sets, checked]
+        found = found.union(held)
+        hit = checked.where("NOT ok").join(large.select(F.col("row").alias("u"), "cell"), "u").select("cell").distinct()
+        joined = components(held, "u", "v").select(F.col("node").alias("row"), F.col("component").alias("root"))
+        rest = large.join(hit, "cell", "left_semi").join(joined, "row", "left").withColumn("root", F.coalesce("root", "row"))
+        found = found.union(common.written(_solved(rest.join(sets, "row"), similarity, least), "near-solved"))
+    joined = components(found, "u", "v")
+    for table in made:
+        common.discard(table)
     named = classes.join(joined, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("component", "rep").alias("component"))
     return marked.select("row", "digest").join(named, "digest").select("row", "component")

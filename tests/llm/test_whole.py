@@ -185,3 +185,21 @@ def test_losses_of_a_slice_take_little_memory():
     tracemalloc.stop()
     assert np.allclose(out[0].column("ce_background").to_numpy(), want, rtol=1e-12)
     assert most < 60 * n
+
+
+def test_near_copies_write_no_texts_and_no_sets_of_small_groups(spark, tmp_path, monkeypatch):
+    import corpus_pipeline
+    from deltafix.llm import common
+
+    base = [f"w{k}" for k in range(60)]
+    rows = [(3, " ".join(base)), (1, " ".join([*base[:-1], "x"])), (2, "other words stand here in a row"), (None, " ".join(base))]
+    spark.createDataFrame(rows, "doc_id long, text string").repartition(3).write.parquet(f"{tmp_path}/docs")
+    docs = spark.read.parquet(f"{tmp_path}/docs")
+    names, written = [], common.written
+    monkeypatch.setattr(common, "written", lambda df, name: names.append(name) or written(df, name))
+    kept = corpus_pipeline.drop_near_copies(spark, docs, "")
+    assert kept.columns == docs.columns and sorted(r.doc_id for r in kept.collect()) == [1, 2]
+    assert not {"rows", "near-sets", "near-pairs", "near-members"} & set(names)
+    # a file that is read twice has no unique places, so its rows are written with their keys
+    twice = common.row_keys(spark.read.parquet(f"{tmp_path}/docs", f"{tmp_path}/docs"), "_row_key")
+    assert "rows" in names and twice.count() == 8 and twice.select("_row_key").distinct().count() == 8
