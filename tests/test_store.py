@@ -130,3 +130,25 @@ def test_the_worked_forest():
     assert {v: got[v][2] for v in (3, 6, 7)} == {3: 5, 6: 4, 7: 6}
     assert {v: got[v] for v in kept} == kept
     assert 9 < got[6][0] < got[7][0] < got[7][1] < got[6][1] < 12
+
+
+def test_a_table_of_few_bytes_and_many_rows_is_not_broadcast_unmeasured(spark, tmp_path):
+    from deltafix.session import measured
+
+    name = "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(name)
+    spark.range(1_000_000).select(F.col("id").alias("v"), F.lit(1).alias("x")).write.parquet(f"{tmp_path}/state")
+    state = spark.read.parquet(f"{tmp_path}/state")
+    plan = lambda: spark.range(5_000_000).withColumnRenamed("id", "v").join(state, "v", "left")._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan()
+    with measured(spark):
+        assert "BroadcastHashJoin" not in plan()
+    assert spark.conf.get(name) == before and "BroadcastHashJoin" in plan()
+    seen = []
+    held_rows = store.held(spark.range(10).select(F.col("id").alias("v")), "some", 0)[1]
+    real, store._written = store._written, lambda df, n: seen.append(int(spark.conf.get(name))) or df
+    try:
+        store.written(state, "state")
+    finally:
+        store._written = real
+    assert held_rows == 10 and seen == [1 << 20]
