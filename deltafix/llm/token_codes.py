@@ -119,7 +119,9 @@ def write(docs: DataFrame, tokenizer: str, path: str, end_id: int = 1, segment_t
     end = np.array([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        code = wordcache.encoder(file)
+        common.return_arrays()
+        # beside a sort of texts there is less memory for pieces than in a mere scan
+        code = wordcache.encoder(file, repeats=True)
         shard, segment, start = TaskContext.get().partitionId(), 0, 0
         ids: list[bytes] = []
         names: list[int | None] = []
@@ -148,16 +150,17 @@ def write(docs: DataFrame, tokenizer: str, path: str, end_id: int = 1, segment_t
         if names:
             yield flush()
 
-    (
-        docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-        .repartitionByRange("doc_id")
-        .sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
-        .mapInArrow(run, SEGMENT_SCHEMA)
-        # a payload lies in the file as it is: no page is unpacked to find a token
-        .write.option("compression", "none")
-        .option("parquet.enable.dictionary#payload", "false")
-        .parquet(path)
-    )
+    with common.small_batches(docs.sparkSession):
+        (
+            docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+            .repartitionByRange("doc_id")
+            .sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
+            .mapInArrow(run, SEGMENT_SCHEMA)
+            # a payload lies in the file as it is: no page is unpacked to find a token
+            .write.option("compression", "none")
+            .option("parquet.enable.dictionary#payload", "false")
+            .parquet(path)
+        )
 
 
 _ARROW = pa.schema([("shard", pa.int32()), ("segment", pa.int64()), ("start_in_shard", pa.int64()), ("n_tokens", pa.int64()), ("first_doc", pa.int64()), ("last_doc", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("lengths", pa.list_(pa.int64())), ("payload", pa.binary())])

@@ -47,9 +47,11 @@ class PieceEncoder:
     A text that holds an added token of the tokenizer goes to the library whole, as
     it cuts there. `limit` bounds the
     number of cached pieces (about 200 bytes each); beyond it the cache starts anew.
+    repeats: only pieces that were met in texts before are cached, which saves memory
+    where most occur once, and encodes the others twice.
     """
 
-    def __init__(self, path: str, limit: int = 1_200_000):
+    def __init__(self, path: str, limit: int = 1_200_000, repeats: bool = False):
         from tokenizers import Tokenizer
 
         with open(path, encoding="utf-8") as f:
@@ -63,6 +65,12 @@ class PieceEncoder:
         # a character that all of them have is looked for first
         self.sign = min(set.intersection(*map(set, added)) - set("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ_ "), default="") if added else ""
         self.limit, self.cache = limit, {}
+        # by hash: whether a piece was met; one of the same hash is only cached earlier
+        self.repeats, self.met = repeats, bytearray(1 << 22 if repeats else 0)
+        # what is encoded is new, so the library's own cache of words only costs time
+        resize = getattr(self.plain.model, "_resize_cache", None)
+        if resize:
+            resize(0)
         # a piece that is one token and ends any other: pieces are joined by it to be encoded
         self.mark, self.between = {"lead": ("\n", "\n"), "drop": ("\x01", " \x01 ")}.get(self.shape, ("", ""))
         if self.shape:
@@ -133,6 +141,14 @@ class PieceEncoder:
                 self.cache[keys[i]] = buf[at:end]
                 at = end + 4
 
+    def _drop_first(self, keys: list[str]) -> None:
+        met, mask = self.met, len(self.met) - 1
+        for k in keys:
+            h = hash(k) & mask
+            if not met[h]:
+                met[h] = 1
+                del self.cache[k]
+
     def encode(self, texts: list[str]) -> list[bytes]:
         special = [i for i, t in enumerate(texts) if self._special(t)]
         if special:
@@ -169,6 +185,8 @@ class PieceEncoder:
             self._learn([pieces[i] for i in gaps])
             for i in gaps:
                 ids[i] = self.cache[pieces[i]]
+            if self.repeats:
+                self._drop_first([pieces[i] for i in gaps])
         each = np.frombuffer(b"".join(ids), "<u4")
         size = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
         start = np.cumsum(size) - size
@@ -191,14 +209,14 @@ class PieceEncoder:
 _held: dict[str, PieceEncoder] = {}
 
 
-def encoder(path: str, limit: int = 1_200_000) -> PieceEncoder:
+def encoder(path: str, limit: int = 1_200_000, repeats: bool = False) -> PieceEncoder:
     """The worker process's encoder for a tokenizer file; it keeps one at a time."""
     common.own_memory(f"encoder {path}", _held.clear)
-    if path not in _held:
+    if path not in _held or _held[path].repeats != repeats:
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        _held[path] = PieceEncoder(path)
+        _held[path] = PieceEncoder(path, limit, repeats)
     _held[path].limit = limit
     return _held[path]
 

@@ -217,3 +217,17 @@ def test_warc_round_trip():
     rows = [{"record_id": "<urn:1>", "kind": "response", "url": "http://a/", "ts": "2024-01-01T00:00:00Z", "status": 200, "headers": {"etag": '"x"'}, "payload": b"abc\r\n\r\nWARC/1.0"}, {"record_id": "<urn:2>", "kind": "revisit", "url": "http://a/", "ts": "2024-01-02T00:00:00Z", "status": 304, "headers": {}, "payload": b""}]
     assert list(warc.parse(warc.serialise(rows))) == rows
     assert zlib.crc32(b"") == 0
+
+
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_pieces_met_once_are_not_held(name):
+    every, some = (wordcache.PieceEncoder(wordcache.tokenizer_file(name), repeats=r) for r in (False, True))
+    texts = [f"the word{i} and  x{i}y" for i in range(500)] + ["the word3 and", "a \n b"]
+    for part in (texts[:200], texts[200:], texts):
+        assert every.encode(part) == some.encode(part) == some._direct(part)
+    once = [f"q{i}z" for i in range(1000)]
+    held = len(some.cache)
+    assert some.encode([" ".join(once)]) == some._direct([" ".join(once)])
+    assert len(some.cache) < held + 20
+    some.encode([" ".join(once)])
+    assert len(some.cache) >= held + 1000
