@@ -28,7 +28,7 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     named = simhash.similar(keyed.select(F.col(ROW).alias("row"), F.col("text").cast("string").alias("text")), words=5, similarity=0.8).select(F.col("row").alias(ROW), "component")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", ROW)).alias("first")
     stay = named.join(keyed.select(ROW, "doc_id"), ROW).groupBy("component").agg(first).select(F.col(f"first.{ROW}").alias(ROW))
-    return keyed.join(common.written(stay, "near-copies"), ROW, "left_semi").select(*docs.columns)
+    return common.among(keyed, common.written(stay, "near-copies"), ROW).select(*docs.columns)
 
 
 def decontaminate_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -90,6 +90,17 @@ def row_keys(docs: DataFrame, name: str) -> DataFrame:
     return written(docs.withColumn(name, F.monotonically_increasing_id()), "rows")
 
 
+def among(df: DataFrame, rows: DataFrame, key: str, most_words: int = 1 << 21) -> DataFrame:
+    """Rows of `df` whose long `key` is in `rows`. Keys of `row_keys` lie close together,
+    so they travel as bits, 64 to a row, and `df` through no shuffle; only if even these
+    are too many for the driver do both meet by key."""
+    word, bit = F.shiftright(key, 6), f"CAST(`{key}` & 63 AS INT)"
+    bits = written(rows.where(F.col(key).isNotNull()).groupBy(word.alias("_key_word")).agg(F.bit_or(F.expr(f"shiftleft(1L, {bit})")).alias("_key_bits")), "key-bits")
+    if bits.count() > most_words:
+        return df.join(rows.select(key), key, "left_semi").select(*df.columns)
+    return df.withColumn("_key_word", word).join(F.broadcast(bits), "_key_word").where(F.expr(f"getbit(_key_bits, {bit}) = 1")).select(*df.columns)
+
+
 def fold(column: str, folds: int):
     """crc32 of a column's text, modulo `folds`; null counts as the text ''."""
     return F.pmod(F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")), F.lit(folds))

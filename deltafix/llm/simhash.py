@@ -224,12 +224,13 @@ def _cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
 
 
 _LINK = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+_NEAR = pa.schema([*_LINK, ("alike", pa.int32())])
 
 
-def _found(cells: Iterator[pa.Table], pairs) -> Iterator[pa.RecordBatch]:
+def _found(cells: Iterator[pa.Table], pairs, schema: pa.Schema = _LINK) -> Iterator[pa.RecordBatch]:
     """What `pairs` gives for each cell, many in a batch."""
-    found: list[tuple[int, int]] = []
-    batch = lambda: pa.RecordBatch.from_arrays([pa.array([x for x, _ in found], pa.int64()), pa.array([x for _, x in found], pa.int64())], schema=_LINK)
+    found: list[tuple] = []
+    batch = lambda: pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*found, strict=True), schema, strict=True)], schema=schema)
     for cell in cells:
         found += pairs(cell)
         if len(found) > 50_000:
@@ -340,9 +341,10 @@ def _sketches(table: pa.Table) -> np.ndarray:
     return np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint8).reshape(-1, _SKETCH)
 
 
-def _likely(cell: pa.Table, least: int) -> Iterator[tuple[int, int]]:
+def _likely(cell: pa.Table, least: int) -> Iterator[tuple[int, int, int]]:
     """A spanning forest of the pairs in a cell that differ in at most one bit of its
-    block and agree in `least` bytes of their sketches, the most alike first."""
+    block and agree in `least` bytes of their sketches, with the number of these, the
+    most alike first."""
     value, rep = cell.column("value").to_numpy(), cell.column("rep").to_numpy()
     home = np.flatnonzero(cell.column("home").to_numpy(zero_copy_only=False))
     sketch, known = _sketches(cell), _Roots()
@@ -355,9 +357,36 @@ def _likely(cell: pa.Table, least: int) -> Iterator[tuple[int, int]]:
         same = (sketch[i] == sketch[j]).sum(axis=1)
         order = np.argsort(-same, kind="stable")
         order = order[same[order] >= least]
-        for a, b in zip(rep[i[order]].tolist(), rep[j[order]].tolist(), strict=True):
+        for a, b, n in zip(rep[i[order]].tolist(), rep[j[order]].tolist(), same[order].tolist(), strict=True):
             if known.join(a, b):
-                yield (a, b) if a < b else (b, a)
+                yield min(a, b), max(a, b), n
+
+
+def _candidates(cell: pa.Table, least: int) -> Iterator[tuple[int, int, int | None]]:
+    """The pairs of `_likely`, and each class of them as a star: (hub, member, null), the
+    hub its least. Cells that hold much the same rows have the same hubs."""
+    known = _Roots()
+    for a, b, n in _likely(cell, least):
+        known.join(a, b)
+        yield a, b, n
+    for x in list(known):
+        if known.root(x) != x:
+            yield known.root(x), x, None
+
+
+def _grouped(near: DataFrame) -> DataFrame:
+    """(u, v): links that join what the stars of `near` join, about one for each member:
+    of the hubs of a member the least stays with it, the others hang on that one."""
+    hubs = near.where("alike IS NULL").groupBy("v").agg(F.array_sort(F.collect_set("u")).alias("hubs"))
+    hung = hubs.select(F.expr("hubs[0]").alias("u"), F.explode(F.expr("concat(array(v), slice(hubs, 2, size(hubs)))")).alias("v"))
+    return hung.where("u <> v").distinct()
+
+
+def _likeliest(near: DataFrame) -> DataFrame:
+    """(u, v): of the pairs in `near` that which is the most alike for each u and each v."""
+    pairs = near.where("alike IS NOT NULL")
+    best = lambda own, other: pairs.groupBy(own).agg(F.max_by(other, F.struct("alike", other)).alias(other)).select("u", "v")
+    return best("u", "v").union(best("v", "u")).distinct()
 
 
 def _sets(rows: DataFrame, docs: DataFrame, words: int) -> DataFrame:
@@ -371,9 +400,13 @@ def _sets(rows: DataFrame, docs: DataFrame, words: int) -> DataFrame:
                 sets = [np.unique(np.array(shingle_hashes(t, words), "<u8")).tobytes() for t in common.texts_of(part, "text")]
                 yield pa.RecordBatch.from_arrays([*(part.column(n) for n in out.names[:-1]), pa.array(sets, pa.binary())], schema=out)
 
-    # the rows go to the texts as long as they fit
-    few = F.broadcast(rows) if rows.count() <= 1_000_000 else rows
-    return docs.select("row", "text").join(few, "row").select(*rows.columns, "text").mapInArrow(listed, kind)
+    # the rows go to the texts as long as they fit; else no text but theirs is shuffled
+    texts = docs.select("row", "text")
+    if rows.count() <= 250_000:
+        rows = F.broadcast(rows)
+    else:
+        texts = common.among(texts, rows, "row")
+    return texts.join(rows, "row").select(*rows.columns, "text").mapInArrow(listed, kind)
 
 
 def _alike(x: pa.Scalar, y: pa.Scalar, similarity: float) -> bool:
@@ -449,17 +482,17 @@ def similar(docs: DataFrame, words: int = 5, similarity: float = 0.8, cell_rows:
     cell gives a spanning forest of its candidates; all candidates of a row are in its
     group. A group of one tile (at most `tile` rows and bytes) goes to a task with its
     sets, which compares all pairs that are not joined yet, exactly. Of a larger group
-    the forests' pairs are compared first; where all of them hold, the group is a class,
-    and in the others all pairs not joined yet are compared, by pairs of tiles.
+    each row's likeliest pairs are compared first; where those that hold join it all, the
+    group is a class, and in the others all pairs not joined yet are compared, by pairs of tiles.
     A pair is lost only if no block, or not enough of the sketch, brings it together.
     """
     marked = common.written(_marked(docs, words), "marks")
     classes = common.written(marked.groupBy("digest").agg(F.min_by(F.struct("blocks", "sketch", "shingles"), "row").alias("m"), F.min("row").alias("rep")).select("digest", "rep", "m.*"), "mark-classes")
     # a minimum is shared with the probability of the similarity; three deviations less
     least = max(1, int(_SKETCH * similarity - 3 * (_SKETCH * similarity * (1 - similarity)) ** 0.5))
-    near = _dealt(_at_anchors(classes), cell_rows).mapInArrow(lambda batches: _found(_cells(batches), lambda c: _likely(c, least)), "u long, v long")
-    near = common.written(near.distinct(), "near-candidates")
-    groups = components(near, "u", "v").select(F.col("component").alias("cell"), F.col("node").alias("row"))
+    near = _dealt(_at_anchors(classes), cell_rows).mapInArrow(lambda batches: _found(_cells(batches), lambda c: _candidates(c, least), _NEAR), "u long, v long, alike int")
+    near = common.written(near, "near-candidates")
+    groups = components(_grouped(near), "u", "v").select(F.col("component").alias("cell"), F.col("node").alias("row"))
     of = common.written(_tiles(groups.join(classes.select(F.col("rep").alias("row"), "sketch", "shingles"), "row"), tile), "near-groups")
     alone = F.col("row").alias("root")
     small = of.where("tiles = 1").select("*", alone)
@@ -469,13 +502,15 @@ def similar(docs: DataFrame, words: int = 5, similarity: float = 0.8, cell_rows:
     if of.where("tiles > 1").limit(1).count():
         large = of.where("tiles > 1")
         sets = common.written(_sets(large.select("row"), docs, words), "near-sets")
-        checked = _checked(near.join(large.select(F.col("row").alias("u")), "u"), sets, similarity)
+        checked = _checked(_likeliest(near.join(large.select(F.col("row").alias("u")), "u")), sets, similarity)
         held = common.written(checked.where("ok").select("u", "v"), "near-held")
         made += [sets, checked]
         found = found.union(held)
-        hit = checked.where("NOT ok").join(large.select(F.col("row").alias("u"), "cell"), "u").select("cell").distinct()
         joined = components(held, "u", "v").select(F.col("node").alias("row"), F.col("component").alias("root"))
-        rest = large.join(hit, "cell", "left_semi").join(joined, "row", "left").withColumn("root", F.coalesce("root", "row"))
+        rooted = common.written(large.join(joined, "row", "left").withColumn("root", F.coalesce("root", "row")), "near-rooted")
+        made.append(rooted)
+        apart = rooted.groupBy("cell").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
+        rest = rooted.join(apart.select("cell"), "cell", "left_semi")
         found = found.union(common.written(_solved(rest.join(sets, "row"), similarity, least), "near-solved"))
     joined = components(found, "u", "v")
     for table in made:

@@ -203,3 +203,38 @@ def test_near_copies_write_no_texts_and_no_sets_of_small_groups(spark, tmp_path,
     # a file that is read twice has no unique places, so its rows are written with their keys
     twice = common.row_keys(spark.read.parquet(f"{tmp_path}/docs", f"{tmp_path}/docs"), "_row_key")
     assert "rows" in names and twice.count() == 8 and twice.select("_row_key").distinct().count() == 8
+
+
+def test_kept_rows_are_told_by_bits_and_texts_go_through_no_shuffle(spark):
+    from deltafix.llm import common
+
+    rows = spark.range(0, 300, 1, 3).selectExpr("id AS doc_id", "concat('text ', id % 100, ' of a few words more') AS text")
+    name = "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(name)
+    spark.conf.set(name, "-1")
+    try:
+        kept = corpus_pipeline.drop_near_copies(spark, rows, "")
+        assert "SortMergeJoin" not in kept._jdf.queryExecution().executedPlan().toString()
+        assert sorted(r.doc_id for r in kept.collect()) == list(range(100))
+    finally:
+        spark.conf.set(name, before)
+    keys = [0, 1, 63, 64, 65, 1 << 40, (1 << 40) + 63, (3 << 33) + 7]
+    some = spark.createDataFrame([(k, str(k)) for k in [*keys, 2, 62, 127, (1 << 40) + 1]], "k long, t string")
+    chosen = spark.createDataFrame([(k,) for k in keys], "k long")
+    for most in (1 << 21, 0):
+        got = common.among(some, chosen, "k", most)
+        assert got.columns == ["k", "t"] and sorted(map(tuple, got.collect())) == sorted((k, str(k)) for k in keys)
+
+
+def test_links_of_a_group_are_about_one_for_each_member(spark):
+    from deltafix.graph.components import components
+    from deltafix.llm import simhash
+
+    # cells that hold much the same rows, each with its own least row
+    cells = [(0, range(1, 200)), (1, range(2, 200)), (5, range(6, 200)), (300, range(301, 310))]
+    near = spark.createDataFrame([(h, x, None) for h, some in cells for x in some] + [(7, 8, 9)], "u long, v long, alike int")
+    got = simhash._grouped(near)
+    assert got.count() <= 199 + 9 + 3
+    assert {r.node: r.component for r in components(got).collect()} == dict.fromkeys(range(200), 0) | dict.fromkeys(range(300, 310), 300)
+    pairs = spark.createDataFrame([(1, 2, 9), (1, 3, 12), (2, 3, 8), (4, 5, 8), (1, 5, None)], "u long, v long, alike int")
+    assert sorted(map(tuple, simhash._likeliest(pairs).collect())) == [(1, 2), (1, 3), (2, 3), (4, 5)]
