@@ -12,15 +12,16 @@ State: (cid, v, first, last, parent), parent -1 at roots.
 from __future__ import annotations
 
 import time
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from deltafix.fixpoint.engine import FixpointResult, Metrics
 from deltafix.functions.prefix import running_total
-from deltafix.graph.components import components
+from deltafix.graph.components import merged
 from deltafix.graph.delta import apply_updates, difference, net
 from deltafix.graph.model import PropertyGraph, UpdateBatch
 from deltafix.graph.store import as_local, held, local_rows
@@ -29,6 +30,8 @@ from deltafix.session import ship, written
 ROOT = -1
 #: Rows after which a task passes on what it has.
 OUT_ROWS = 100_000
+#: Rows of a component from which it is held in arrays and not in Python objects.
+LARGE = 20_000
 STATE = "cid long, v long, first long, last long, parent long"
 
 
@@ -72,7 +75,7 @@ def weak(graph: PropertyGraph, few: bool = False) -> DataFrame:
     arcs = graph.edges.select("src", "dst")
     held_arcs = held(arcs, "weak", 0)[0] if few else arcs
     if local_rows(held_arcs) is None:
-        named = components(held_arcs, "src", "dst")
+        named = merged(held_arcs, "src", "dst")
     else:
         rows = held_arcs.toArrow()
         root: dict[int, int] = {}
@@ -101,50 +104,205 @@ def _adjacent(graph: PropertyGraph, rank: DataFrame | None = None) -> DataFrame:
     return pairs.groupBy("v").agg(F.transform(listed, lambda x: x["dst"]).alias("near"))
 
 
-def _by_component(rows: DataFrame, run: Callable[[dict[str, list]], dict[int, list]], schema: str) -> DataFrame:
+class Large:
+    """A component in arrays: `v` its vertices in ascending order, whose places stand for
+    them from there on, `rows` their other columns, and their neighbours by place."""
+
+    def __init__(self, batches: list[pa.RecordBatch]):
+        self.rows = pa.Table.from_batches(batches)
+        self.v = self.rows.column("v").to_numpy()
+        n = len(self.v)
+        self.dst: list[np.ndarray] = []
+        self.part, self.start, self.end = np.zeros(n, np.int32), np.zeros(n, np.int32), np.zeros(n, np.int32)
+
+    def places(self, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Places of vertices, and which of them are here."""
+        at = np.minimum(np.searchsorted(self.v, v), len(self.v) - 1)
+        return at, self.v[at] == v
+
+    def add(self, b: pa.RecordBatch) -> None:
+        """Rows of v and its neighbours; some may not be here."""
+        at = self.places(b.column("v").to_numpy())[0]
+        near = b.column("near")
+        off = near.offsets.to_numpy()
+        dst, here = self.places(near.flatten().to_numpy())
+        kept = np.concatenate([[0], np.cumsum(here)])[off - off[0]]
+        self.part[at], self.start[at], self.end[at] = len(self.dst), kept[:-1], kept[1:]
+        self.dst.append(dst[here].astype(np.int32))
+
+    def near(self, i: int) -> np.ndarray | tuple:
+        a, b = self.start[i], self.end[i]
+        return self.dst[self.part[i]][a:b] if b > a else ()
+
+    def floats(self, name: str) -> np.ndarray:
+        """A column with nan for null."""
+        return self.rows.column(name).cast(pa.float64()).to_numpy()
+
+    def lists(self, name: str) -> Iterator[tuple[int, list[int]]]:
+        """(place, list) of the rows where a column has one."""
+        column = self.rows.column(name)
+        some = np.flatnonzero(column.is_valid().to_numpy())
+        return zip(some.tolist(), column.take(pa.array(some)).to_pylist(), strict=True)
+
+
+def _by_component(rows: DataFrame, run: Callable[[dict[str, list]], dict[int, list]], large: Callable[[Large], tuple], schema: str) -> DataFrame:
     """`run` on the rows of each component (by cid), given as lists by column; it gives
     v -> [first, last, parent]. A task takes many components: most are tiny, and a
-    Python group for each would cost more than its search."""
+    Python group for each would cost more than its search. One of at least `LARGE` rows
+    goes to `large` in arrays, which gives (first, last, parent) of its vertices; their
+    neighbours come after its other rows, so they are numbered as they come."""
     ship(rows.sparkSession)
     names = rows.columns
     kind = pa.float64() if "double" in schema else pa.int64()
+    kinds = [pa.int64(), pa.int64(), kind, kind, pa.int64()]
+    fields = ["cid", "v", "first", "last", "parent"]
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        open_rows: dict[str, list] = {c: [] for c in names}
+        cid: int | None = None
+        parts: list[pa.RecordBatch] = []  # of the component that may go on
+        size, whole = 0, None  # its vertices and arcs; itself, once it is large and arcs come
         done: list[tuple] = []
 
+        def mere(b: pa.RecordBatch) -> int:
+            """How many rows stand before those of neighbours."""
+            return b.num_rows - int(np.count_nonzero(b.column("_near").to_numpy(zero_copy_only=False)))
+
+        def listed(some: list[pa.RecordBatch]) -> dict[str, list]:
+            out: dict[str, list] = {c: [] for c in names}
+            heads: dict[int, list[int]] = {}
+            for b in some:
+                at = mere(b)
+                for c in names:
+                    if c != "near":
+                        out[c] += b.column(c).slice(0, at).to_pylist()
+                heads.update(zip(b.column("v").slice(at).to_pylist(), b.column("near").slice(at).to_pylist(), strict=True))
+            out["near"] = [heads.get(v) for v in out["v"]]
+            return out
+
         def finish(some: dict[str, list]) -> None:
             cid = some["cid"][0]
             done.extend((cid, v, *x) for v, x in run(some).items())
 
         def packed() -> pa.RecordBatch:
-            kinds = [pa.int64(), pa.int64(), kind, kind, pa.int64()]
             out = [pa.array(c, k) for c, k in zip(zip(*done, strict=True), kinds, strict=True)]
             done.clear()
-            return pa.RecordBatch.from_arrays(out, ["cid", "v", "first", "last", "parent"])
+            return pa.RecordBatch.from_arrays(out, fields)
+
+        def ended() -> Iterator[pa.RecordBatch]:
+            nonlocal parts, size, whole
+            if whole is None and size < LARGE:
+                if parts:
+                    finish(listed(parts))
+            else:
+                whole = Large(parts) if whole is None else whole
+                first, last, parent = large(whole)
+                for at in range(0, len(whole.v), OUT_ROWS):
+                    cut = slice(at, at + OUT_ROWS)
+                    n = len(whole.v[cut])
+                    out = [np.full(n, cid), whole.v[cut], first[cut], last[cut], parent[cut]]
+                    yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, kinds, strict=True)], fields)
+            parts, size, whole = [], 0, None
+
+        def take(b: pa.RecordBatch) -> None:
+            nonlocal size, whole
+            at = mere(b)
+            size += at + len(b.column("near").slice(at).flatten())
+            if size < LARGE or whole is None and at == b.num_rows:
+                parts.append(b)
+                return
+            if whole is None:
+                # its vertices are all here; what came of neighbours was below `LARGE`
+                early = [(p, mere(p)) for p in parts]
+                whole = Large([p.slice(0, n) for p, n in early] + [b.slice(0, at)])
+                for p, n in early:
+                    if n < p.num_rows:
+                        whole.add(p.slice(n))
+                parts.clear()
+            if at < b.num_rows:
+                whole.add(b.slice(at))
 
         for b in batches:
-            part = {c: b.column(c).to_pylist() for c in names}
-            cids = part["cid"]
-            at = 0
-            while at < len(cids):
-                if open_rows["cid"] and open_rows["cid"][0] != cids[at]:
-                    finish(open_rows)
-                    open_rows = {c: [] for c in names}
-                end = at + 1
-                while end < len(cids) and cids[end] == cids[at]:
-                    end += 1
-                for c in names:
-                    open_rows[c] += part[c][at:end]
-                at = end
+            cids = b.column("cid").to_numpy()
+            cuts = np.flatnonzero(cids[1:] != cids[:-1]) + 1
+            head = int(cuts[0]) if len(cuts) else b.num_rows
+            if cid is not None and cids[0] != cid:
+                yield from ended()
+            cid = int(cids[0])
+            take(b.slice(0, head))
+            if len(cuts):
+                yield from ended()
+                tail = int(cuts[-1])
+                if tail > head:
+                    # whole components, mostly tiny: as lists all at once
+                    part = {c: b.column(c).slice(head, tail - head).to_pylist() for c in [*names, "_near"]}
+                    edge = [0, *(cuts[1:] - head).tolist()]
+                    for x, y in zip(edge, edge[1:], strict=False):
+                        z = x + 1
+                        while z < y and not part["_near"][z]:
+                            z += 1
+                        some = {c: part[c][x:z] for c in names}
+                        if y > z:
+                            heads = dict(zip(part["v"][z:y], part["near"][z:y], strict=True))
+                            some["near"] = [heads.get(v) for v in some["v"]]
+                        finish(some)
+                cid = int(cids[tail])
+                take(b.slice(tail))
             if len(done) >= OUT_ROWS:
                 yield packed()
-        if open_rows["cid"]:
-            finish(open_rows)
+        yield from ended()
         if done:
             yield packed()
 
-    return rows.repartition("cid").sortWithinPartitions("cid").mapInArrow(each, schema)
+    # a vertex's neighbours are a row of their own behind all the vertices of its component
+    twice = rows.withColumn("_near", F.explode(F.array(F.lit(False), F.lit(True)))).where("NOT _near OR near IS NOT NULL")
+    only = [F.when(F.col("_near") == F.lit(c == "near"), F.col(c)).alias(c) if c not in ("cid", "v") else F.col(c) for c in names]
+    return twice.select(*only, "_near").repartition("cid").sortWithinPartitions("cid", "_near", "v").mapInArrow(each, schema)
+
+
+def _open(x: np.ndarray | tuple, test: np.ndarray) -> list[int]:
+    """Of some places those where a test holds."""
+    return x[test[x]].tolist() if len(x) else []
+
+
+def _searched(whole: Large) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """`search` of a large component."""
+    n = len(whole.v)
+    first, last, parent = np.zeros(n, np.int64), np.zeros(n, np.int64), np.full(n, ROOT, np.int64)
+    free = np.ones(n, bool)
+    now, stack = 0, []
+    if "tick" in whole.rows.column_names and not whole.rows.column("tick").null_count and not whole.rows.column("first").null_count:
+        tick = int(whole.rows.column("tick")[0].as_py())
+        a, b, p = (whole.rows.column(c).to_numpy() for c in ("first", "last", "parent"))
+        kept = a < tick
+        first[kept], last[kept], parent[kept] = a[kept], b[kept], p[kept]
+        free[kept] = False
+        now = tick - 1
+        going = np.flatnonzero(kept & (b >= tick))
+        stack = [(int(v), iter(_open(whole.near(v), free))) for v in going[np.argsort(a[going])]]
+    first_, last_, parent_, free_ = memoryview(first), memoryview(last), memoryview(parent), memoryview(free)
+    ids = whole.v
+    root = 0
+    while True:
+        if not stack:
+            while root < n and not free_[root]:
+                root += 1
+            if root == n:
+                return first, last, parent
+            now += 1
+            first_[root], free_[root] = now, False
+            stack.append((root, iter(_open(whole.near(root), free))))
+        v, it = stack[-1]
+        for child in it:
+            if free_[child]:
+                break
+        else:
+            now += 1
+            last_[v] = now
+            stack.pop()
+            continue
+        now += 1
+        first_[child], free_[child], parent_[child] = now, False, ids[v]
+        stack.append((child, iter(_open(whole.near(child), free))))
 
 
 def _forest(rows: DataFrame) -> DataFrame:
@@ -160,7 +318,7 @@ def _forest(rows: DataFrame) -> DataFrame:
             kept = {v: (a, b, p) for v, a, b, p in zip(part["v"], part["first"], part["last"], part["parent"], strict=True)}
         return search(near, sorted(part["v"]), kept, tick)
 
-    return _by_component(rows, run, STATE)
+    return _by_component(rows, run, _searched, STATE)
 
 
 def batch(graph: PropertyGraph, rank: DataFrame | None = None) -> FixpointResult:
@@ -243,6 +401,20 @@ VALID = "cid long, v long, first double, last double, parent long"
 
 def reattach(nodes: dict[int, list], near: dict[int, list[int]], lost: list[int], put: list[tuple[int, int]], closure: bool = False) -> dict[int, list]:
     """A valid forest of changed arcs from that before: nodes: v -> [first, last, parent].
+    See `_reattached`."""
+    ids = sorted(nodes)
+    place = {v: i for i, v in enumerate(ids)}
+    local = [np.array(sorted(place[x] for x in near.get(v, ())), np.int32) for v in ids]
+    first, last = (np.array([nodes[v][k] for v in ids], np.float64) for k in (0, 1))
+    parent = np.array([nodes[v][2] for v in ids], np.int64)
+    _reattached(np.array(ids, np.int64), first, last, parent, local.__getitem__, [place[v] for v in lost], [(place[u], place[v]) for u, v in put], closure)
+    nodes.update({v: [a, b, p] for v, a, b, p in zip(ids, first.tolist(), last.tolist(), parent.tolist(), strict=True)})
+    return nodes
+
+
+def _reattached(ids: np.ndarray, first: np.ndarray, last: np.ndarray, parent: np.ndarray, near: Callable[[int], np.ndarray], lost: Iterable[int], put: Iterable[tuple[int, int]], closure: bool) -> None:
+    """first, last and parent (an id) of vertices by place, made valid for arcs changed
+    since; neighbours in ascending order.
 
     Withdrawn is whoever lost its arc from the parent, or became the head of an arc
     from a vertex that is left before it is entered, with all below it (closure:
@@ -251,86 +423,116 @@ def reattach(nodes: dict[int, list], near: dict[int, list[int]], lost: list[int]
     has none is a root behind all. Who thereby stands after an out-neighbour's
     tail is withdrawn in turn. Others keep their intervals; new ones lie in gaps,
     and all are numbered anew if a gap is used up.
+
+    Who is left first is found in one walk: a vertex just placed is left before all
+    that were not walked yet, and whoever is withdrawn meanwhile is entered after it.
+    So each vertex and arc is met a few times, and a gap is dealt out at once.
     """
-    import heapq
-
-    back: dict[int, list[int]] = {}
-    for v, some in near.items():
-        for x in some:
-            back.setdefault(x, []).append(v)
-    kids: dict[int, set[int]] = {}
-    for v, (_, _, p) in nodes.items():
-        kids.setdefault(p, set()).add(v)
-    out: set[int] = set()
-    heap: list[tuple[float, int, int]] = []
-
-    def offer(v: int) -> None:
-        for u in back.get(v, ()):
-            if u not in out and u != v:
-                heapq.heappush(heap, (nodes[u][1], v, u))
+    n = len(ids)
+    settled, gone = np.ones(n, bool), np.zeros(n, bool)
+    settled_, gone_, last_, parent_ = memoryview(settled), memoryview(gone), memoryview(last), memoryview(parent)
+    # a subtree is a stretch of the vertices by first; `skip` leads over those withdrawn
+    by_first = np.argsort(first, kind="stable")
+    rank = np.empty(n, np.int64)
+    rank[by_first] = np.arange(n)
+    end = np.maximum(np.searchsorted(first[by_first], last), rank + 1)
+    skip = list(range(n + 1))
+    rank_, end_, by_first_ = memoryview(rank), memoryview(end), memoryview(by_first)
 
     def withdraw(v: int) -> None:
-        stack, fresh = [v], []
-        while stack:
-            x = stack.pop()
-            if x in out:
-                continue
-            out.add(x)
-            fresh.append(x)
-            kids.get(nodes[x][2], set()).discard(x)
-            stack += kids.get(x, ())
-            if closure:
-                stack += near.get(x, ())
-        for x in fresh:
-            offer(x)
-
-    top = max((n[1] for n in nodes.values()), default=0.0)
-
-    def place(v: int, p: int) -> None:
-        nonlocal top
-        if p == ROOT:
-            low, high = top, top + 3
-        else:
-            high = nodes[p][1]
-            low = max([nodes[c][1] for c in kids.get(p, ())], default=nodes[p][0])
-        third = (high - low) / 3
-        if third <= abs(high) * 1e-12:
-            renumber()
-            return place(v, p)
-        nodes[v] = [low + third, high - third, p]
-        top = max(top, high - third)
-        kids.setdefault(p, set()).add(v)
-        out.discard(v)
-
-    def renumber() -> None:
-        nonlocal top
-        ends = sorted((x, v, k) for v, n in nodes.items() if v not in out for k, x in enumerate(n[:2]))
-        for i, (_, v, k) in enumerate(ends, 1):
-            nodes[v][k] = float(i)
-        top = float(len(ends) + 1)
-        heap.clear()
-        for v in out:
-            offer(v)
+        todo = [v]
+        while todo:
+            x = todo.pop()
+            i, stop = rank_[x], end_[x]
+            while True:
+                while skip[i] != i:
+                    skip[i] = i = skip[skip[i]]
+                if i >= stop:
+                    break
+                y = by_first_[i]
+                skip[i] = i + 1
+                settled_[y], gone_[y] = False, True
+                if closure:
+                    todo += _open(near(y), settled)
 
     for v in lost:
-        withdraw(v)
+        if settled_[v]:
+            withdraw(v)
     for u, v in put:
-        if u not in out and v not in out and nodes[u][1] < nodes[v][0]:
+        if settled_[u] and settled_[v] and last_[u] < first[v]:
             withdraw(v)
-    while out:
-        p, v = ROOT, None
-        while heap and v is None:
-            at, x, u = heapq.heappop(heap)
-            if x in out and u not in out and nodes[u][1] == at:
-                p, v = u, x
-        v = min(out) if v is None else v
-        place(v, p)
-        for y in near.get(v, ()):
-            if y in out:
-                heapq.heappush(heap, (nodes[v][1], y, v))
-            elif y != v and nodes[v][1] < nodes[y][0]:
-                withdraw(y)
-    return nodes
+
+    up = np.searchsorted(ids, parent)  # of those that stay
+    low = first.copy()  # where the gap behind a vertex's children begins
+    low_, up_ = memoryview(low), memoryview(up)
+    tours: list[tuple[int, list[int]]] = []
+
+    def toured(v: int, p: int, after: float) -> list[int]:
+        """v and what it takes in, placed below p: places as entered, ~place as left."""
+        out, stack, place = [], [], (v, p)
+        while True:
+            if place:
+                v, p = place
+                gone_[v] = False
+                parent_[v] = p
+                out.append(v)
+                some = near(v)
+                if after < np.inf and len(some):
+                    late = some[settled[some]]
+                    for y in late[first[late] > after].tolist():
+                        if settled_[y]:
+                            withdraw(y)
+                stack.append((v, iter(_open(some, gone))))
+            v, it = stack[-1]
+            place = next(((x, ids[v]) for x in it if gone_[x]), None)
+            if place is None:
+                out.append(~v)
+                stack.pop()
+                if not stack:
+                    return out
+
+    for u in np.argsort(last, kind="stable").tolist():
+        if not settled_[u]:
+            continue
+        tour: list[int] = []
+        for v in _open(near(u), gone):
+            if gone_[v]:
+                tour += toured(v, ids[u], last_[u])
+        if tour:
+            tours.append((u, tour))
+        if parent_[u] != ROOT:
+            p = up_[u]
+            low_[p] = max(low_[p], last_[u])
+    roots: list[int] = []
+    for v in range(n):
+        if gone_[v]:
+            roots += toured(v, ROOT, np.inf)
+
+    tight = False
+    keep = settled.copy()
+    top = last[keep].max() if keep.any() else 0.0
+    for u, tour in tours:
+        tour = np.array(tour)
+        step = (last[u] - low[u]) / (len(tour) + 1)
+        tight |= bool(step <= abs(last[u]) * 1e-12)
+        _numbered(first, last, tour, low[u] + step * np.arange(1, len(tour) + 1))
+    if roots:
+        _numbered(first, last, np.array(roots), top + np.arange(1, len(roots) + 1))
+    if tight:
+        # kept ends in order, each tour before the end of its vertex
+        kept = np.flatnonzero(keep)
+        ends = np.concatenate([kept, ~kept, *(t for _, t in tours)]).astype(np.int64)
+        when = np.concatenate([first[kept], last[kept], *(np.full(len(t), last[u]) for u, t in tours)])
+        behind = np.concatenate([np.full(2 * len(kept), n * 2 + 1), *(np.arange(len(t)) for _, t in tours)])
+        ends = np.concatenate([ends[np.lexsort((behind, when))], np.array(roots, np.int64)])
+        _numbered(first, last, ends, np.arange(1.0, len(ends) + 1))
+
+
+def _numbered(first: np.ndarray, last: np.ndarray, tour: np.ndarray, at: np.ndarray) -> None:
+    """Ticks of a tour: places as entered, ~place as left."""
+    enter = tour >= 0
+    first[tour[enter]] = at[enter]
+    last[~tour[~enter]] = at[~enter]
 
 
 def valid(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, closure: bool = False) -> FixpointResult:
@@ -386,7 +588,39 @@ def valid(graph: PropertyGraph, old: FixpointResult, batch: UpdateBatch, closure
                 lost.append(v)
         return reattach(nodes, near, lost + sorted(heads) if closure else lost, fresh, closure)
 
-    again = _by_component(rows.select("cid", "v", "old_cid", "first", "last", "parent", "near", "cut", "put"), run, VALID)
+    def large(whole: Large) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        old_cid, first, last, parent = (whole.floats(c) if c in ("first", "last") else whole.rows.column(c).fill_null(ROOT).to_numpy() for c in ("old_cid", "first", "last", "parent"))
+        new = np.isnan(first)
+        kinds, tree = np.unique(old_cid[~new], return_inverse=True)
+        first, last, parent = first.copy(), last.copy(), parent.copy()
+        if len(kinds):
+            # trees of several old components stand one after the other
+            tops = np.zeros(len(kinds))
+            np.maximum.at(tops, tree, last[~new])
+            base = np.zeros(len(kinds))
+            for i in range(1, len(kinds)):
+                base[i] = tops[i - 1] + base[i - 1] + 1
+            first[~new] += base[tree]
+            last[~new] += base[tree]
+        first[new] = last[new] = 0.0
+        parent[new] = ROOT
+        gone = np.zeros(len(whole.v), bool)
+        gone[new] = True
+        held_by = whole.places(parent)[1]
+        gone |= (parent != ROOT) & ~held_by
+        heads, fresh = set(), []
+        for i, cut in whole.lists("cut"):
+            heads.add(i)
+            gone[i] |= bool(parent[i] in cut)
+        for i, put in whole.lists("put"):
+            at, here = whole.places(np.array(put, np.int64))
+            fresh += [(i, x) for x in at[here].tolist()]
+            heads.update(at[here].tolist())
+        lost = np.flatnonzero(gone).tolist()
+        _reattached(whole.v, first, last, parent, whole.near, lost + sorted(heads) if closure else lost, fresh, closure)
+        return first, last, parent
+
+    again = _by_component(rows.select("cid", "v", "old_cid", "first", "last", "parent", "near", "cut", "put"), run, large, VALID)
     rest = was.join(hit, "cid", "left_anti").join(alive, "v", "left_semi").join(named.select("v"), "v", "left_anti")
     state = written(rest.select("cid", "v", "first", "last", "parent").unionByName(again), "dfs-state")
     m = Metrics(rounds=1, step_s=time.perf_counter() - began)
